@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from .line_dedup import op10_line_dedup
 from .ngram_join import op5_ngram_jaccard_join
 
+from .substring_dedup import op8_substring_dedup
+
 QUERIES = {
+    "op8_substring_dedup": op8_substring_dedup,
+    "op10_line_dedup": op10_line_dedup,
     "op5_ngram_jaccard_join": op5_ngram_jaccard_join,
 }
 ORACLE_SQL: dict[str, str] = {}

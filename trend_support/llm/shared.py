@@ -107,7 +107,7 @@ def slot(hashes: np.ndarray, bits: int = SKETCH_BITS) -> np.ndarray:
 def key_bitmap(keys: DataFrame, key: str, bits: int) -> np.ndarray:
     """A bitmap with 2**bits bits of the keys' top bits; built by bit_or in the JVM, never larger than 2**bits / 8 bytes."""
     at = F.shiftrightunsigned(F.col(key), 64 - bits)
-    words = keys.select((at / 64).cast("int").alias("word"), F.shiftleft(F.lit(1).cast("long"), (at % 64).cast("int")).alias("bit"))
+    words = keys.select(at.alias("at")).selectExpr("cast(shiftright(at, 6) as int) as word", "shiftleft(1L, cast(at & 63L as int)) as bit")
     rows = words.groupBy("word").agg(F.bit_or("bit").alias("bit")).toArrow()
     out = np.zeros(1 << (bits - 6), np.uint64)
     if rows.num_rows:
