@@ -2,14 +2,27 @@
 
 from __future__ import annotations
 
+from .chat_rotation import OP4_SQL, op4_chat_rotation
+from .curve_search import OP9_SQL, op9_curve_neighbours
+from .embedding_dedup import OP2_SQL, op2_embedding_near_dedup
 from .line_dedup import op10_line_dedup
 from .ngram_join import op5_ngram_jaccard_join
 
+from .source_mixing import OP3_SQL, op3_source_mixing
 from .substring_dedup import op8_substring_dedup
 
 QUERIES = {
+    "op3_source_mixing": op3_source_mixing,
+    "op4_chat_rotation": op4_chat_rotation,
+    "op2_embedding_near_dedup": op2_embedding_near_dedup,
+    "op9_curve_neighbours": op9_curve_neighbours,
     "op8_substring_dedup": op8_substring_dedup,
     "op10_line_dedup": op10_line_dedup,
     "op5_ngram_jaccard_join": op5_ngram_jaccard_join,
 }
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op3_source_mixing": OP3_SQL,
+    "op4_chat_rotation": OP4_SQL,
+    "op2_embedding_near_dedup": OP2_SQL,
+    "op9_curve_neighbours": OP9_SQL,
+}
