@@ -11,7 +11,10 @@ from .ngram_join import op5_ngram_jaccard_join
 from .source_mixing import OP3_SQL, op3_source_mixing
 from .substring_dedup import op8_substring_dedup
 
+from .toxicity import op1_toxicity_crf
+
 QUERIES = {
+    "op1_toxicity_crf": op1_toxicity_crf,
     "op3_source_mixing": op3_source_mixing,
     "op4_chat_rotation": op4_chat_rotation,
     "op2_embedding_near_dedup": op2_embedding_near_dedup,
