@@ -91,8 +91,8 @@ def repeated_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id")
     # sets of up to three words match equal sets only; an emptied prefix matches nothing else either
     wide = sets.where("lead and n > 3 and size(tokens) > 0")
     reps = wide.join(leads.select(F.col("rep").alias("id"), F.col("rep_line").alias("line")), ["id", "line"], "left_semi")
-    rows = reps.select("id", F.col("line").alias("sub"), "n", "bits", F.explode(F.arrays_zip("tokens", "places")).alias("t"))
-    rows = rows.select(F.col("t.tokens").alias("token"), "id", "sub", "n", F.col("t.places").alias("pos"), "bits")
+    rows = reps.select("id", F.col("line").alias("sub"), "n", "bits", "bits2", F.explode(F.arrays_zip("tokens", "places")).alias("t"))
+    rows = rows.select(F.col("t.tokens").alias("token"), "id", "sub", "n", F.col("t.places").alias("pos"), "bits", "bits2")
     found = stored(rows.repartition("token").sortWithinPartitions("token", "pos", "id", "sub").mapInArrow(candidate_kernel(True), PAIR_SCHEMA), "pairs")
     pairs = stored(found.where("kind = 0").select("id", "sub", "id2", "sub2").distinct(), "direct")
     close = stored(_verified(pairs, docs), "close")
@@ -109,10 +109,10 @@ def repeated_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id")
 def _open_pairs(rows: DataFrame, close: DataFrame, seen: DataFrame) -> DataFrame:
     """Pairs of open groups whose later line no verified pair has settled."""
     todo = rows.join(close.toDF("id", "sub"), ["id", "sub"], "left_anti")
-    early = rows.select("token", F.col("id").alias("id0"), F.col("sub").alias("sub0"), F.col("n").alias("n0"), F.col("pos").alias("p0"), F.col("bits").alias("b0"))
+    early = rows.select("token", F.col("id").alias("id0"), F.col("sub").alias("sub0"), F.col("n").alias("n0"), F.col("pos").alias("p0"), F.col("bits").alias("b0"), F.col("bits2").alias("c0"))
     need = F.ceil((F.col("n") + F.col("n0")) * 80 / 180)
     most = F.lit(1) + F.least(F.col("n") - F.col("pos") - 1, F.col("n0") - F.col("p0") - 1)
-    apart = F.bit_count(F.col("bits").bitwiseXOR(F.col("b0")))
+    apart = F.bit_count(F.col("bits").bitwiseXOR(F.col("b0"))) + F.bit_count(F.col("bits2").bitwiseXOR(F.col("c0")))
     fits = (most >= need) & (80 * F.greatest("n", "n0") <= 100 * F.least("n", "n0")) & (F.col("n") + F.col("n0") - apart >= 2 * need)
     earlier = (F.col("id0") < F.col("id")) | ((F.col("id0") == F.col("id")) & (F.col("sub0") < F.col("sub")))
     pairs = todo.join(early, "token").where(earlier & fits).select(F.col("id0").alias("id"), F.col("sub0").alias("sub"), F.col("id").alias("id2"), F.col("sub").alias("sub2"))

@@ -81,8 +81,8 @@ def linked_documents(docs: DataFrame, text: str = "text", doc_id: str = "doc_id"
     classes = usable.groupBy("h1", "h2", "n").agg(F.min("id").alias("rep"))
     copies = usable.join(classes, ["h1", "h2", "n"]).where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     reps = usable.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi")
-    rows = reps.select("id", F.lit(0).alias("sub"), "n", F.lit(0).cast("long").alias("bits"), F.explode(F.arrays_zip("tokens", "places")).alias("t"))
-    rows = rows.select(F.col("t.tokens").alias("token"), "id", "sub", "n", F.col("t.places").alias("pos"), "bits")
+    rows = reps.select("id", F.lit(0).alias("sub"), "n", F.lit(0).cast("long").alias("bits"), F.lit(0).cast("long").alias("bits2"), F.explode(F.arrays_zip("tokens", "places")).alias("t"))
+    rows = rows.select(F.col("t.tokens").alias("token"), "id", "sub", "n", F.col("t.places").alias("pos"), "bits", "bits2")
     found = stored(rows.repartition("token").sortWithinPartitions("token", "pos", "id").mapInArrow(candidate_kernel(False), PAIR_SCHEMA), "pairs")
     direct = found.where("kind = 0").select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct()
     known = docs.where("id is not null")

@@ -99,24 +99,24 @@ def set_columns(keys: np.ndarray, first: np.ndarray, drop_single: bool) -> dict[
         "h2": pa.array(signed(per_segment(np.add, mix(spread ^ U64(0x5BD1E995)), first))),
         "tokens": list_array(signed(keys[chosen]), start, pa.int64()),
         "places": list_array(pos[chosen].astype(np.int32), start, pa.int32()),
-        "bits": pa.array(signed(per_segment(np.bitwise_xor, U64(1) << (spread & U64(63)), first))),
+        **{name: pa.array(signed(per_segment(np.bitwise_xor, np.where(spread & U64(64) == half, U64(1) << (spread & U64(63)), U64(0)), first))) for name, half in (("bits", U64(0)), ("bits2", U64(64)))},
     }
 
 
-SET_SCHEMA = "n int, h1 long, h2 long, tokens array<long>, places array<int>, bits long"
+SET_SCHEMA = "n int, h1 long, h2 long, tokens array<long>, places array<int>, bits long, bits2 long"
 
 
 # --- candidate pairs under one token ------------------------------------------
 
 
 class _Rows:
-    """Rows (token, id, sub, n, pos, bits) sorted by token, then position, then id."""
+    """Rows (token, id, sub, n, pos, two halves of the parity bitmap) sorted by token, then position, then id."""
 
-    NAMES = ("token", "id", "sub", "n", "pos", "bits")
+    NAMES = ("token", "id", "sub", "n", "pos", "bits", "bits2")
 
     def __init__(self, columns: list[np.ndarray]):
         self.columns = columns
-        self.token, self.id, self.sub, self.n, self.pos, self.bits = columns
+        self.token, self.id, self.sub, self.n, self.pos, self.bits, self.bits2 = columns
 
     def __len__(self) -> int:
         return len(self.token)
@@ -124,17 +124,23 @@ class _Rows:
     def part(self, sel) -> _Rows:
         return _Rows([c[sel] for c in self.columns])
 
+    def shape(self, sel, axis=slice(None)) -> tuple:
+        """Size, position and bitmap of chosen rows."""
+        return tuple(c[sel][axis] for c in self.columns[3:])
 
-def bounds_hold(n1, p1, b1, n2, p2, b2) -> np.ndarray:
+
+def bounds_hold(one: tuple, two: tuple) -> np.ndarray:
     """Size, position and parity bounds of a pair that shares a token at positions p1 and p2.
 
     The position bound assumes that the token is the pair's first common one; a
     linked pair's first common token never fails it.
     """
+    (n1, p1, b1, c1), (n2, p2, b2, c2) = one, two
     need = needed_overlap(n1, n2)
     most = 1 + np.minimum(n1 - p1 - 1, n2 - p2 - 1)
     ok = (most >= need) & (NUM * np.maximum(n1, n2) <= DEN * np.minimum(n1, n2))
-    return ok & ((n1 + n2 - np.bitwise_count(b1 ^ b2).astype(n1.dtype)) // 2 >= need)
+    apart = np.bitwise_count(b1 ^ b2).astype(n1.dtype) + np.bitwise_count(c1 ^ c2)
+    return ok & ((n1 + n2 - apart) // 2 >= need)
 
 
 def _small_groups(r: _Rows, later_first: bool) -> tuple[np.ndarray, np.ndarray]:
@@ -147,7 +153,7 @@ def _small_groups(r: _Rows, later_first: bool) -> tuple[np.ndarray, np.ndarray]:
         if not len(alive):
             break
         i, j = alive, alive + d
-        ok = bounds_hold(r.n[i], r.pos[i], r.bits[i], r.n[j], r.pos[j], r.bits[j])
+        ok = bounds_hold(r.shape(i), r.shape(j))
         i, j = i[ok], j[ok]
         if later_first:
             swap = (r.id[i] > r.id[j]) | ((r.id[i] == r.id[j]) & (r.sub[i] > r.sub[j]))
@@ -168,7 +174,7 @@ def _large_group(r: _Rows, a: int, b: int, later_first: bool) -> tuple[np.ndarra
         found = np.zeros(len(j), int)
         for i0 in range(a, b if later_first else j[-1] + 1, 2048):
             i = np.arange(i0, min(b, i0 + 2048))
-            ok = bounds_hold(r.n[i][:, None], r.pos[i][:, None], r.bits[i][:, None], r.n[j][None], r.pos[j][None], r.bits[j][None])
+            ok = bounds_hold(r.shape(i, (slice(None), None)), r.shape(j, (None, slice(None))))
             if later_first:
                 ok &= (r.id[i][:, None] < r.id[j][None]) | ((r.id[i][:, None] == r.id[j][None]) & (r.sub[i][:, None] < r.sub[j][None]))
             else:
@@ -183,7 +189,7 @@ def _large_group(r: _Rows, a: int, b: int, later_first: bool) -> tuple[np.ndarra
     return np.concatenate(left), np.concatenate(right)
 
 
-PAIR_SCHEMA = "kind int, token long, id long, sub int, n int, pos int, bits long, id2 long, sub2 int"
+PAIR_SCHEMA = "kind int, token long, id long, sub int, n int, pos int, bits long, bits2 long, id2 long, sub2 int"
 
 
 def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
@@ -229,9 +235,9 @@ def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
         yield pa.record_batch(
             [
                 pa.array(kind[e]), pa.array(r.token[s]), pa.array(r.id[s]), pa.array(r.sub[s].astype(np.int32)), pa.array(r.n[s].astype(np.int32)), pa.array(r.pos[s].astype(np.int32)),
-                pa.array(signed(r.bits[s])), pa.array(id2[e]), pa.array(sub2[e].astype(np.int32)),
+                pa.array(signed(r.bits[s])), pa.array(signed(r.bits2[s])), pa.array(id2[e]), pa.array(sub2[e].astype(np.int32)),
             ],
-            names=["kind", "token", "id", "sub", "n", "pos", "bits", "id2", "sub2"],
+            names=["kind", "token", "id", "sub", "n", "pos", "bits", "bits2", "id2", "sub2"],
         )
 
 
@@ -247,7 +253,7 @@ def candidate_kernel(later_first: bool):
         size = 0
         for batch in batches:
             cols = [batch[n].to_numpy(zero_copy_only=False).astype(np.int64) for n in _Rows.NAMES]
-            cols[-1] = unsigned(cols[-1])
+            cols[-2:] = [unsigned(c) for c in cols[-2:]]
             if not len(cols[0]):
                 continue
             held.append(_Rows(cols))
