@@ -116,25 +116,24 @@ class Lattices:
             s, e = char[at[plain]], char[at[plain] + 1]
             self.id[plain, 0] = -2 - s
             weight[plain, 0] = (e - s) * voc.byte_weight
-        beta = np.zeros(n)
+        beta = np.zeros(n + REACH, np.float32)
+        ahead = np.lib.stride_tricks.sliding_window_view(beta[1:], REACH)[:n]  # beta of the nodes 1 .. REACH characters on
         order = np.argsort(np.minimum(left, 32767).astype(np.int16), kind="stable") if left.max(initial=0) < 32767 else np.argsort(left, kind="stable")
         steps = np.searchsorted(left[order], np.arange(1, int(left.max(initial=0)) + 2))
         for r in range(1, len(steps)):
             node = order[steps[r - 1] : steps[r]]
             if len(node):
                 k = min(r, REACH)
-                x = weight[node, :k] + beta[node[:, None] + np.arange(1, k + 1)]
+                x = weight[node, :k]
+                x += ahead[node, :k]
                 top = x.max(axis=1)
-                beta[node] = top + np.log(np.exp(x - top[:, None]).sum(axis=1))
-        self.beta = beta
-        span = np.minimum(np.arange(n)[:, None] + np.arange(1, REACH + 1), n - 1)
-        with np.errstate(invalid="ignore"):
-            self.log_p = (weight + beta[span] - beta[:, None]).astype(np.float32)
-        self.log_p[np.isnan(self.log_p)] = -np.inf
+                x -= top[:, None]
+                beta[node] = top + np.log(np.exp(x, out=x).sum(axis=1))
+        self.log_p = weight
+        self.log_p += ahead
+        self.log_p -= beta[:n, None]
         self.cdf = np.cumsum(np.exp(self.log_p), axis=1, dtype=np.float32)
-        last = REACH - 1 - np.argmax(np.isfinite(self.log_p[:, ::-1]), axis=1)
-        self.cdf[np.arange(REACH) >= last[:, None]] = 2
-        self.end = (left == 0)
+        self.end = left == 0
 
     def sample(self, start: np.ndarray, base: np.ndarray):
         """Walks from the nodes `start`: (walk number, step, id) of every arc, and each walk's log probability."""
@@ -142,8 +141,9 @@ class Lattices:
         log_p = np.zeros(len(start))
         walks, steps, ids, t = [], [], [], 0
         while len(walk):
-            u = (mix(base[walk] + U64(t) * _STEP) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
-            k = (self.cdf[node] <= u[:, None]).sum(axis=1)
+            u = (mix(base[walk] + (np.full(1, t, np.uint64) * _STEP)) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
+            row = self.cdf[node]
+            k = (row <= (u * row[:, -1])[:, None]).sum(axis=1)
             walks.append(walk)
             steps.append(np.full(len(walk), t, np.int32))
             ids.append(self.id[node, k])
