@@ -35,7 +35,7 @@ from .textkernel import U64, _TABLES, mix, powers, row_chunks, string_buffers
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 REACH = 16  # characters of the longest piece, checked on loading
-CHUNK = 1 << 20
+CHUNK = 1 << 21
 _WORD, _STEP, _ROUND = U64(0x9E3779B97F4A7C15), U64(0xC2B2AE3D27D4EB4F), U64(0x165667B19E3779F9)
 
 
@@ -69,6 +69,8 @@ class Vocabulary:
                     ranks.append(-score)
         up = powers(64)[0]
         hashed = np.array([mix((_TABLES[False][np.frombuffer(k, np.uint8)] * up[: len(k)]).sum(dtype=np.uint64)[None])[0] for k in keys], np.uint64)
+        self.size = np.array([len(b) for b in self.bytes])
+        self.poly = np.array([(_TABLES[False][np.frombuffer(b, np.uint8)] * up[: len(b)]).sum(dtype=np.uint64) for b in self.bytes], np.uint64)
         order = np.argsort(hashed)
         self.hash, self.id = hashed[order], np.array(ids, np.int32)[order]
         self.weight = (-alpha * np.log(2 + np.array(ranks)))[order].astype(np.float32)
@@ -87,70 +89,76 @@ def vocabulary(model: bytes, alpha: float) -> Vocabulary:
 
 
 class Lattices:
-    """Lattices of the distinct words of a chunk; a dense row of REACH arcs for each character node."""
+    """Lattices of the distinct words of a chunk; equal rests of words share one node, a dense row of REACH arcs."""
 
-    def __init__(self, data: np.ndarray, prefix: np.ndarray, char: np.ndarray, lo: np.ndarray, hi: np.ndarray, voc: Vocabulary):
+    def __init__(self, prefix: np.ndarray, char: np.ndarray, lo: np.ndarray, hi: np.ndarray, voc: Vocabulary):
         """char: byte offset of each character and the end; lo, hi: character ranges of the distinct words."""
         size = hi - lo
-        self.root = np.concatenate([[0], np.cumsum(size + 1)])[:-1]
-        n = int((size + 1).sum())
+        self.root = np.concatenate([[0], np.cumsum(size + 1)])[:-1]  # a place is a character of a distinct word, or its end
         word = np.repeat(np.arange(len(size)), size + 1)
-        inside = np.arange(n) - self.root[word]
+        inside = np.arange(len(word)) - self.root[word]
+        at = lo[word] + inside
         left = size[word] - inside
-        at = np.minimum(lo[word] + inside, len(char) - 1)
+        self.end = left == 0
+        down = powers(len(prefix))[1]
+        stop = char[hi][word]
+        rest = mix((prefix[stop] - prefix[char[at]]) * down[char[at]])
+        _, first, self.node = np.unique(rest, return_index=True, return_inverse=True)
+        n, at, left, place = len(first), at[first], left[first], first
         self.id = np.full((n, REACH), -1, np.int32)
         weight = np.full((n, REACH), -np.inf, np.float32)
-        down = powers(len(prefix))[1]
+        node = np.flatnonzero(left > 0)
+        begin = char[at[node]]
+        low, scale, spot = prefix[begin], down[begin], at[node]
         for k in range(1, min(REACH, int(left.max(initial=0))) + 1):
-            node = np.flatnonzero(left >= k)
-            s, e = char[at[node]], char[at[node] + k]
-            h = mix((prefix[e] - prefix[s]) * down[s])
+            if k > 1:
+                long = left[node] >= k
+                node, low, scale, spot = node[long], low[long], scale[long], spot[long]
+            h = mix((prefix[char[spot + k]] - low) * scale)
             maybe = np.flatnonzero(voc.sieve[(h >> U64(44)).astype(np.int64)])
             pos = np.minimum(np.searchsorted(voc.hash, h[maybe]), len(voc.hash) - 1)
             real = voc.hash[pos] == h[maybe]
-            node, pos = node[maybe[real]], pos[real]
-            self.id[node, k - 1] = voc.id[pos]
-            weight[node, k - 1] = voc.weight[pos]
+            hit, pos = node[maybe[real]], pos[real]
+            self.id[hit, k - 1] = voc.id[pos]
+            weight[hit, k - 1] = voc.weight[pos]
         plain = np.flatnonzero((left > 0) & (self.id[:, 0] < 0))
         if len(plain):  # characters of bytes only: code -2 - byte offset
             s, e = char[at[plain]], char[at[plain] + 1]
             self.id[plain, 0] = -2 - s
             weight[plain, 0] = (e - s) * voc.byte_weight
-        beta = np.zeros(n + REACH, np.float32)
-        ahead = np.lib.stride_tricks.sliding_window_view(beta[1:], REACH)[:n]  # beta of the nodes 1 .. REACH characters on
+        beta = np.zeros(n, np.float32)
         order = np.argsort(np.minimum(left, 32767).astype(np.int16), kind="stable") if left.max(initial=0) < 32767 else np.argsort(left, kind="stable")
         steps = np.searchsorted(left[order], np.arange(1, int(left.max(initial=0)) + 2))
         for r in range(1, len(steps)):
             node = order[steps[r - 1] : steps[r]]
             if len(node):
                 k = min(r, REACH)
-                x = weight[node, :k]
-                x += ahead[node, :k]
+                x = weight[node, :k] + beta[self.node[place[node][:, None] + np.arange(1, k + 1)]]
+                weight[node, :k] = x
                 top = x.max(axis=1)
                 x -= top[:, None]
                 beta[node] = top + np.log(np.exp(x, out=x).sum(axis=1))
         self.log_p = weight
-        self.log_p += ahead
-        self.log_p -= beta[:n, None]
+        self.log_p -= beta[:, None]
         self.cdf = np.cumsum(np.exp(self.log_p), axis=1, dtype=np.float32)
-        self.end = left == 0
 
     def sample(self, start: np.ndarray, base: np.ndarray):
-        """Walks from the nodes `start`: (walk number, step, id) of every arc, and each walk's log probability."""
-        walk, node = np.arange(len(start)), start.copy()
+        """Walks from the places `start`: (walk number, step, id) of every arc, and each walk's log probability."""
+        walk, place = np.arange(len(start)), start.copy()
         log_p = np.zeros(len(start))
         walks, steps, ids, t = [], [], [], 0
         while len(walk):
             u = (mix(base[walk] + (np.full(1, t, np.uint64) * _STEP)) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
+            node = self.node[place]
             row = self.cdf[node]
             k = (row <= (u * row[:, -1])[:, None]).sum(axis=1)
             walks.append(walk)
             steps.append(np.full(len(walk), t, np.int32))
             ids.append(self.id[node, k])
             log_p[walk] += self.log_p[node, k]
-            node = node + k + 1
-            go = ~self.end[node]
-            walk, node, t = walk[go], node[go], t + 1
+            place = place + k + 1
+            go = ~self.end[place]
+            walk, place, t = walk[go], place[go], t + 1
         cat = lambda x, kind: np.concatenate(x) if x else np.zeros(0, kind)
         return cat(walks, np.int64), cat(steps, np.int32), cat(ids, np.int32), log_p
 
@@ -159,18 +167,18 @@ class Lattices:
         node, path, log_p = root, (), 0.0
         alive = [(x, self._log_path(root, x)) for x in excluded]
         while not self.end[node]:
-            p = np.exp(self.log_p[node].astype(float))
+            p = np.exp(self.log_p[self.node[node]].astype(float))
             for x, lp in alive:
                 p[x[len(path)] - 1] -= np.exp(lp)
-            p = np.where(np.isfinite(self.log_p[node]), np.maximum(p, 0), 0)
+            p = np.where(np.isfinite(self.log_p[self.node[node]]), np.maximum(p, 0), 0)
             for k in np.flatnonzero(p):  # rounding may leave a trace of an arc whose only continuations are excluded
                 if p[k] < 1e-9 and any(x[len(path)] == k + 1 for x, _ in alive) and not self._other_below(node + k + 1, [x[len(path) + 1 :] for x, _ in alive if x[len(path)] == k + 1]):
                     p[k] = 0
             total = p.sum()
             k = int(np.searchsorted(np.cumsum(p), rng.random() * total, side="right"))
-            k = min(k, int(np.flatnonzero(p)[-1])) if total > 0 else int(np.argmax(self.log_p[node]))
-            alive = [(x, lp - float(self.log_p[node, k])) for x, lp in alive if x[len(path)] == k + 1 and len(x) > len(path) + 1]
-            log_p += float(self.log_p[node, k])
+            k = min(k, int(np.flatnonzero(p)[-1])) if total > 0 else int(np.argmax(self.log_p[self.node[node]]))
+            alive = [(x, lp - float(self.log_p[self.node[node], k])) for x, lp in alive if x[len(path)] == k + 1 and len(x) > len(path) + 1]
+            log_p += float(self.log_p[self.node[node], k])
             path += (k + 1,)
             node += k + 1
         return path, log_p
@@ -178,7 +186,7 @@ class Lattices:
     def _log_path(self, node: int, path: tuple) -> float:
         total = 0.0
         for k in path:
-            total += float(self.log_p[node, k - 1])
+            total += float(self.log_p[self.node[node], k - 1])
             node += k
         return total
 
@@ -186,7 +194,7 @@ class Lattices:
         """Whether the node has a continuation that is none of the given ones."""
         if self.end[node]:
             return () not in paths
-        for k in np.flatnonzero(np.isfinite(self.log_p[node])):
+        for k in np.flatnonzero(np.isfinite(self.log_p[self.node[node]])):
             if self._other_below(node + k + 1, [p[1:] for p in paths if p and p[0] == k + 1]):
                 return True
         return False
@@ -194,7 +202,7 @@ class Lattices:
     def arcs(self, root: int, path: tuple) -> list[int]:
         out, node = [], root
         for k in path:
-            out.append(int(self.id[node, k - 1]))
+            out.append(int(self.id[self.node[node], k - 1]))
             node += k
         return out
 
@@ -230,9 +238,21 @@ class _Chunk:
         h = mix((self.prefix[self.finish] - self.prefix[self.start]) * down[self.start])
         _, first, self.kind = np.unique(h, return_index=True, return_inverse=True)
         char = np.flatnonzero((raw & 0xC0) != 0x80)
-        self.lattices = Lattices(raw, self.prefix, np.append(char, n), np.searchsorted(char, self.start[first]), np.searchsorted(char, self.finish[first]), voc)
+        self.lattices = Lattices(self.prefix, np.append(char, n), np.searchsorted(char, self.start[first]), np.searchsorted(char, self.finish[first]), voc)
         self.first = np.searchsorted(self.doc, np.arange(len(offsets)))
 
+    def decodes(self, pieces: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """Whether the pieces of each text, put together, have its length and the 64-bit hash of its bytes."""
+        size = np.concatenate([[0], np.cumsum(self.voc.size[pieces])])
+        up = powers(len(self.data) + 1)[0]
+        n = size[ends[1:]] - size[ends[:-1]]
+        same = n == np.diff(self.bounds)
+        doc = np.repeat(np.arange(len(n)), np.diff(ends))
+        at = size[:-1] - size[ends[:-1]][doc] + self.bounds[:-1][doc]
+        at[~same[doc]] = 0
+        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.voc.poly[pieces] * up[at])])
+        return same & (total[ends[1:]] - total[ends[:-1]] == self.prefix[self.bounds[1:]] - self.prefix[self.bounds[:-1]])
+
     def expand(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Arc codes -> piece ids (byte arcs become their bytes) and the number of pieces of each arc."""
         count = np.ones(len(ids), np.int64)
@@ -376,7 +396,7 @@ def _lengths(lat: Lattices, root: int, codes: np.ndarray) -> tuple:
     """The arc lengths of a word's path given its arc codes."""
     out, node = (), root
     for code in codes.tolist():
-        k = int(np.flatnonzero(lat.id[node] == code)[0]) if code >= 0 else 0
+        k = int(np.flatnonzero(lat.id[lat.node[node]] == code)[0]) if code >= 0 else 0
         out += (k + 1,)
         node += k + 1
     return out
@@ -417,9 +437,7 @@ def _encode_rows(ids, raw, offsets, keys, k, voc):
         # texts that aren't sampled in this round have no arcs in it
         with np.errstate(over="ignore"):
             inclusion = np.where(np.isneginf(limit), 1.0, -np.expm1(-np.exp(log_p - limit)))
-        table = voc.bytes
-        flat = pieces.tolist()
-        ok = np.array([b"".join([table[i] for i in flat[ends[d] : ends[d + 1]]]) == raw[offsets[d] : offsets[d + 1]].tobytes() for d in rows.tolist()], bool)
+        ok = c.decodes(pieces, ends)[rows]
         size = np.diff(ends)[rows]
         lists = np.concatenate([[0], np.cumsum(size)])
         yield _batch(ids.take(pa.array(rows)), r + 1, pieces[_ranges(ends[:-1][rows], size)], lists, log_p[rows], np.where(empty[rows], 0.0, top[rows]), np.where(empty[rows], 1.0, inclusion[rows]), ok)
