@@ -13,7 +13,12 @@ from .substring_dedup import op8_substring_dedup
 
 from .toxicity import op1_toxicity_crf
 
+from .wrappers import op6_html_wrappers
+from .piece_sampling import op7_piece_sampling
+
 QUERIES = {
+    "op6_html_wrappers": op6_html_wrappers,
+    "op7_piece_sampling": op7_piece_sampling,
     "op1_toxicity_crf": op1_toxicity_crf,
     "op3_source_mixing": op3_source_mixing,
     "op4_chat_rotation": op4_chat_rotation,
@@ -29,3 +34,12 @@ ORACLE_SQL: dict[str, str] = {
     "op2_embedding_near_dedup": OP2_SQL,
     "op9_curve_neighbours": OP9_SQL,
 }
+
+
+def _pipeline(spark, sf_dir: str):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES["pipeline"] = _pipeline

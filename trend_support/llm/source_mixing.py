@@ -7,8 +7,8 @@ inverting the Poisson distribution with that mean at a uniform number hashed fro
 by a hash of (seed, doc_id, copy), a global shuffle that a rerun repeats exactly.
 
 The uniform number is 52 bits of an MD5 digest, which SQL engines share. The inversion is
-one built-in expression: the number of k with CDF(k) <= u, where the CDF runs over
-TERMS terms; a mean above MAX_MEAN is refused rather than cut.
+one built-in expression: the number of k with CDF(k) <= u, where k runs to 12
+standard deviations and 25 beyond the mean; a mean above MAX_MEAN is refused rather than cut.
 
 Defined results: documents without source form one source of their own (null). A null doc_id
 hashes like the text 'null'. Sources without a given weight share what the given
@@ -24,7 +24,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-MAX_MEAN, TERMS = 30.0, 120
+MAX_MEAN = 600.0  # exp(-mean) stays a normal double
 
 
 def uniform(*parts: Column) -> Column:
@@ -41,7 +41,7 @@ def poisson_count(mean: Column, u: Column) -> Column:
         p = s["p"] * mean / k
         return F.struct(p.alias("p"), (s["cdf"] + p).alias("cdf"), (s["n"] + (s["cdf"] <= u).cast("int")).alias("n"))
 
-    return F.aggregate(F.sequence(F.lit(1), F.lit(TERMS)), start, step, lambda s: s["n"])
+    return F.aggregate(F.sequence(F.lit(1), F.ceil(mean + 12 * F.sqrt(mean) + 25).cast("int")), start, step, lambda s: s["n"])
 
 
 def repetition_rates(docs: DataFrame, weights: dict[str, float] | None = None, source: str = "source") -> DataFrame:
@@ -93,7 +93,7 @@ rates AS (
 ), terms AS (
   SELECT source, 0 AS k, exp(-rate) AS p, exp(-rate) AS cdf, rate FROM rates
   UNION ALL
-  SELECT source, k + 1, p * rate / (k + 1), cdf + p * rate / (k + 1), rate FROM terms WHERE k < {TERMS - 1}
+  SELECT source, k + 1, p * rate / (k + 1), cdf + p * rate / (k + 1), rate FROM terms WHERE k < ceil(rate + 12 * sqrt(rate) + 25) - 1
 ), drawn AS (
   SELECT doc_id, source, lang, text, (('0x' || substr(md5('7:' || coalesce(doc_id::VARCHAR, 'null')), 1, 13))::BIGINT)::DOUBLE / {float(1 << 52)!r} AS u FROM documents
 ), counts AS (

@@ -310,6 +310,21 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, text: str = "text", doc_
     return docs.mapInArrow(score_kernel(model), "id long, score double, span_starts array<long>, span_ends array<long>, span_scores array<double>")
 
 
+def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """The rows of docs, as they are, whose text scores below the threshold; scored and filtered in one pass, without a join."""
+    sample = clash_free(docs, [doc_id, text]).toDF("id", "text").withColumn("id", F.col("id").cast("long")).withColumn("text", F.col("text").cast("string"))
+    model = docs.sparkSession.sparkContext.broadcast(fit(training_sample(sample, labels)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b, w in batches_of_text(batch[text]):
+                stats = _score_chunk(w, model.value)[0]
+                keep = 1 / (1 + np.exp(-np.clip(stats @ model.value.document, -60, 60))) < threshold
+                yield batch.slice(a, b - a).filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op1_toxicity_crf(spark, sf_dir: str) -> DataFrame:
     out = toxicity_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return out.select(F.col("id").alias("doc_id"), held_out(F.col("id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("span_starts").alias("n_spans"))
