@@ -6,9 +6,10 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def _length(text: pd.Series) -> pd.Series:
     return text.str.len()
 
@@ -18,7 +19,7 @@ def length_target(column: Column) -> Column:
     return _length(column)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def grouped_support(side: pd.Series, y: pd.Series) -> float:
     """Support of 'greater than' within a small group, by sorting its ends."""
     b, e = y[side == "b"].to_numpy(), np.sort(y[side == "e"].to_numpy())
@@ -35,4 +36,4 @@ class TrendLines:
             yield i, yb, int(ye), int(ye) - yb
 
 
-trendlines = F.udtf(TrendLines, returnType="place int, yb long, ye long, diff long")
+trendlines = F.udtf(TrendLines, returnType=T.StructType([T.StructField("place", T.IntegerType()), *[T.StructField(c, T.LongType()) for c in ("yb", "ye", "diff")]]))

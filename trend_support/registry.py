@@ -296,9 +296,9 @@ def _(spark, sf):
     return constrained.support_small_window(p, UP, Lag(360, 370))
 
 
-@query("sup_predicate", W.pairs_sql(W.seasonal_sql(), W.DOWN, "b.id % 7 = e.id % 7 AND abs(b.y - e.y) < 1000000"))
+@query("sup_predicate", W.pairs_sql(W.seasonal_sql(), W.DOWN, "e.t - b.t > 170 AND abs(b.y - e.y) < 1000000"))
 def _(spark, sf):
-    rule = (F.col("b_id") % 7 == F.col("e_id") % 7) & (F.abs(F.col("b_y") - F.col("e_y")) < 1000000)
+    rule = (F.col("e_t") - F.col("b_t") > 170) & (F.abs(F.col("b_y") - F.col("e_y")) < 1000000)
     return constrained.support_predicate(W.seasonal(spark, sf).drop("nation", "region"), DOWN, rule)
 
 

@@ -1,0 +1 @@
+"""Readers, a synthetic series source, and sinks."""

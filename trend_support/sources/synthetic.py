@@ -1,0 +1,37 @@
+"""A Python data source with a synthetic series, for benches and cost tests."""
+
+from __future__ import annotations
+
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+
+
+class _Part(InputPartition):
+    def __init__(self, first: int, last: int):
+        self.first, self.last = first, last
+
+
+class _Reader(DataSourceReader):
+    def __init__(self, options):
+        self.rows, self.parts = int(options.get("rows", 1000)), int(options.get("parts", 4))
+
+    def partitions(self):
+        step = -(-self.rows // self.parts)
+        return [_Part(a, min(a + step, self.rows)) for a in range(0, self.rows, step)]
+
+    def read(self, part):
+        for t in range(part.first, part.last):
+            yield t, (t * 7919 + 104729) % 10007
+
+
+class SyntheticSeries(DataSource):
+    """Options rows and parts; columns t and y."""
+
+    @classmethod
+    def name(cls):
+        return "trend_synthetic"
+
+    def schema(self):
+        return "t long, y long"
+
+    def reader(self, schema):
+        return _Reader(self.options)
