@@ -29,9 +29,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .shared import clash_free
-from .textkernel import U64, row_chunks, string_buffers, words_of
+from .textkernel import U64, row_chunks, string_buffers, trimmed, words_of
 
-TRAIN_TOXIC, TRAIN_CLEAN = 3000, 6000
+TRAIN_TOXIC, TRAIN_CLEAN = 2000, 4000
 PREFIXES = (4, 5, 6, 7)
 MIN_RATIO = 40.0
 WINDOW = 6
@@ -198,26 +198,20 @@ def fit(sample: pa.Table) -> Model:
     empty = Model(np.zeros(1, np.uint64), np.zeros(1), -8.0, np.zeros((2, 2)), np.array([-50.0, 0, 0, 0]), np.zeros(1 << 16, bool))
     if not nt or not nc:
         return empty
-    pairs = []  # distinct (feature, document)
-    chunks = list(batches_of_text(sample["text"]))
-    for a, _, w in chunks:
-        for at, h in _feature_hashes(w):
-            pairs.append(_distinct_pairs(h, a + w.text[at]))
-    h, d = (np.concatenate(x) for x in zip(*pairs, strict=True))
-    order = np.argsort(h, kind="stable")
-    h, d = h[order], d[order]
-    cut = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
-    ct = np.add.reduceat(toxic[d], cut).astype(float)
-    cc = np.diff(np.concatenate([cut, [len(h)]])) - ct
+    h, ct, cc = np.zeros(0, np.uint64), np.zeros(0), np.zeros(0)
+    for a, _, w in batches_of_text(sample["text"]):  # counts of documents by feature, merged chunk by chunk
+        for at, found in _feature_hashes(w):
+            f, d = _distinct_pairs(found, a + w.text[at])
+            h, ct, cc = _merged(np.concatenate([h, f]), np.concatenate([ct, toxic[d]]), np.concatenate([cc, 1 - toxic[d]]))
     expected = (ct + cc) * nt / (nt + nc)
     ratio = 2 * (ct * np.log(np.maximum(ct, 1e-9) / expected) + cc * np.log(np.maximum(cc, 1e-9) / np.maximum(ct + cc - expected, 1e-9)))
     strong = (ratio >= MIN_RATIO) & ((ct + 0.5) / nt >= 8 * (cc + 0.5) / nc)
-    features = h[cut[strong]]
+    features = h[strong]
     if not len(features):
         return empty
     model = Model(features, np.ones(len(features)), 0.0, np.zeros((2, 2)), np.zeros(4), _sieve(features))
     events, clean = [], []
-    for a, _, w in chunks:
+    for a, _, w in batches_of_text(sample["text"]):
         lists: dict[int, list[int]] = {}
         for at, hh in _feature_hashes(w):
             maybe = np.flatnonzero(model.sieve[(hh >> U64(48)).astype(np.int64)])
@@ -240,11 +234,18 @@ def fit(sample: pa.Table) -> Model:
                 hi = min(first[t + 1], lo + 2 * WINDOW + 1)
                 clean.append(([lists.get(j, []) for j in range(lo, hi)], [0] * (hi - lo)))
     model.weights, model.bias, model.transition = _fit_field(len(features), events[:20_000], clean)
-    stats = np.concatenate([_score_chunk(w, model)[0] for _, _, w in chunks])
+    stats = np.concatenate([_score_chunk(w, model)[0] for _, _, w in batches_of_text(sample["text"])])
     model.document = _logistic(stats, toxic)
     return model
 
 
+def _merged(h: np.ndarray, *counts: np.ndarray) -> tuple[np.ndarray, ...]:
+    order = np.argsort(h, kind="stable")
+    h = h[order]
+    cut = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]])) if len(h) else np.zeros(0, int)
+    return h[cut], *(np.add.reduceat(c[order].astype(float), cut) if len(h) else c for c in counts)
+
+
 def _distinct_pairs(h: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     order = np.lexsort((d, h))
     h, d = h[order], d[order]
@@ -282,6 +283,7 @@ def _score_chunk(w, model: Model):
 def score_kernel(shared_model):
     """(id, text) -> (id, score, span_starts, span_ends, span_scores)."""
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared_model.value
         for batch in batches:
@@ -315,6 +317,7 @@ def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, te
     sample = clash_free(docs, [doc_id, text]).toDF("id", "text").withColumn("id", F.col("id").cast("long")).withColumn("text", F.col("text").cast("string"))
     model = docs.sparkSession.sparkContext.broadcast(fit(training_sample(sample, labels)))
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a, b, w in batches_of_text(batch[text]):
