@@ -31,11 +31,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import clash_free
-from .textkernel import U64, _TABLES, mix, powers, row_chunks, string_buffers
+from .textkernel import U64, _TABLES, mix, powers, row_chunks, string_buffers, trimmed
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 REACH = 16  # characters of the longest piece, checked on loading
-CHUNK = 1 << 21
+CHUNK = 1 << 19
 _WORD, _STEP, _ROUND = U64(0x9E3779B97F4A7C15), U64(0xC2B2AE3D27D4EB4F), U64(0x165667B19E3779F9)
 
 
@@ -75,8 +75,21 @@ class Vocabulary:
         self.hash, self.id = hashed[order], np.array(ids, np.int32)[order]
         self.weight = (-alpha * np.log(2 + np.array(ranks)))[order].astype(np.float32)
         self.byte_weight = np.float32(-alpha * np.log(2 + n))
-        self.sieve = np.zeros(1 << 20, bool)
-        self.sieve[(self.hash >> U64(44)).astype(np.int64)] = True
+        top = (self.hash >> U64(44)).astype(np.int64)  # pieces by their top 20 bits: first place, and how many share them at most
+        self.place = np.searchsorted(top, np.arange(1 << 20)).astype(np.int32)
+        count = np.bincount(top, minlength=1 << 20)
+        self.sieve, self.shared = count > 0, int(count.max(initial=0))
+
+    def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(which of the hashes are pieces, their places)."""
+        top = (h >> U64(44)).astype(np.int64)
+        maybe = np.flatnonzero(self.sieve[top])
+        h, pos = h[maybe], self.place[top[maybe]]
+        for _ in range(self.shared - 1):
+            wrong = np.flatnonzero(self.hash[pos] != h)
+            pos[wrong] = np.minimum(pos[wrong] + 1, len(self.hash) - 1)
+        real = self.hash[pos] == h
+        return maybe[real], pos[real]
 
     def decode(self, ids) -> bytes:
         """The text's bytes; the space before the first word is the encoder's own."""
@@ -88,6 +101,23 @@ def vocabulary(model: bytes, alpha: float) -> Vocabulary:
     return Vocabulary(model, alpha)
 
 
+def distinct(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(first index of each distinct value, number of the value at each index): a plain sort of value and index packed in one word."""
+    n = len(h)
+    bits = max(1, (n - 1).bit_length()) if n else 1
+    low = U64((1 << bits) - 1)
+    packed = np.sort((h & ~low) | np.arange(n, dtype=np.uint64))
+    index = (packed & low).astype(np.int64)
+    new = np.ones(n, bool)
+    new[1:] = (packed[1:] & ~low) != (packed[:-1] & ~low)
+    first = index[new]
+    number = np.empty(n, np.int64)
+    number[index] = np.cumsum(new) - 1
+    if (h[first][number] != h).any():  # values that agree in the packed bits only
+        _, first, number = np.unique(h, return_index=True, return_inverse=True)
+    return first, number
+
+
 class Lattices:
     """Lattices of the distinct words of a chunk; equal rests of words share one node, a dense row of REACH arcs."""
 
@@ -103,7 +133,7 @@ class Lattices:
         down = powers(len(prefix))[1]
         stop = char[hi][word]
         rest = mix((prefix[stop] - prefix[char[at]]) * down[char[at]])
-        _, first, self.node = np.unique(rest, return_index=True, return_inverse=True)
+        first, self.node = distinct(rest)
         n, at, left, place = len(first), at[first], left[first], first
         self.id = np.full((n, REACH), -1, np.int32)
         weight = np.full((n, REACH), -np.inf, np.float32)
@@ -115,10 +145,8 @@ class Lattices:
                 long = left[node] >= k
                 node, low, scale, spot = node[long], low[long], scale[long], spot[long]
             h = mix((prefix[char[spot + k]] - low) * scale)
-            maybe = np.flatnonzero(voc.sieve[(h >> U64(44)).astype(np.int64)])
-            pos = np.minimum(np.searchsorted(voc.hash, h[maybe]), len(voc.hash) - 1)
-            real = voc.hash[pos] == h[maybe]
-            hit, pos = node[maybe[real]], pos[real]
+            which, pos = voc.find(h)
+            hit = node[which]
             self.id[hit, k - 1] = voc.id[pos]
             weight[hit, k - 1] = voc.weight[pos]
         plain = np.flatnonzero((left > 0) & (self.id[:, 0] < 0))
@@ -151,7 +179,8 @@ class Lattices:
             u = (mix(base[walk] + (np.full(1, t, np.uint64) * _STEP)) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
             node = self.node[place]
             row = self.cdf[node]
-            k = (row <= (u * row[:, -1])[:, None]).sum(axis=1)
+            below = (row <= (u * row[:, -1])[:, None]).view(np.uint64)  # REACH flags of a byte each
+            k = (np.bitwise_count(below[:, 0]) + np.bitwise_count(below[:, 1])).astype(np.int64)
             walks.append(walk)
             steps.append(np.full(len(walk), t, np.int32))
             ids.append(self.id[node, k])
@@ -236,7 +265,7 @@ class _Chunk:
         up, down = powers(n + 1)
         np.cumsum(_TABLES[False][raw] * up[:n], out=self.prefix[1:])
         h = mix((self.prefix[self.finish] - self.prefix[self.start]) * down[self.start])
-        _, first, self.kind = np.unique(h, return_index=True, return_inverse=True)
+        first, self.kind = distinct(h)
         char = np.flatnonzero((raw & 0xC0) != 0x80)
         self.lattices = Lattices(self.prefix, np.append(char, n), np.searchsorted(char, self.start[first]), np.searchsorted(char, self.finish[first]), voc)
         self.first = np.searchsorted(self.doc, np.arange(len(offsets)))
@@ -295,7 +324,7 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
     spawn = np.zeros(n_docs, np.int64)  # word of each text at which this round's path leaves its parent
     paths: list[_Path] = []
     value: list[np.ndarray] = []  # Gumbel values of the nodes left open at each word by each round
-    barred: list[dict[int, list[tuple]]] = []  # by round and text: segmentations excluded at the spawning word
+    barred: list = []  # by round: text -> segmentations excluded at the spawning word
     out = []
     alive = np.diff(c.first) > 0
     parent = np.zeros(n_docs, np.int64)
@@ -304,7 +333,7 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
         if r == 0:
             w, s, ids, log_p = lat.sample(root, base)
             codes, first = _ordered(w, s, ids, n_words)
-            bars: dict[int, list[tuple]] = {}
+            bars: dict = {}
         else:
             redo = alive[c.doc] & (place > spawn[c.doc])
             again = np.flatnonzero(redo)
@@ -312,18 +341,10 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
             fresh, fresh_first = _ordered(w, s, ids, len(again))
             log_p = np.zeros(n_words)
             count = np.zeros(n_words, np.int64)
-            bars, single = {}, {}
-            for d in np.flatnonzero(alive).tolist():
-                q, word = int(parent[d]), int(c.first[d] + spawn[d])
-                rt = int(root[word])
-                old = paths[q]
-                excluded = list(barred[q].get(d, [])) if spawn_of[q][d] == spawn[d] else []
-                excluded.append(_lengths(lat, rt, old.codes[old.first[word] : old.first[word + 1]]))
-                rng = np.random.Generator(np.random.PCG64(int(base[word])))
-                path, lp1 = lat.sample_other(rt, excluded, rng)
-                bars[d] = excluded
-                single[word] = lat.arcs(rt, path)
-                log_p[word], count[word] = lp1, len(path)
+            bars = {}
+            at_words, at_codes, at_first, at_lp = _other_segmentations(c, root, base, paths, barred, spawn_of, parent, spawn, alive, bars)
+            log_p[at_words] = at_lp
+            count[at_words] = np.diff(at_first)
             log_p[again] = lp
             count[again] = np.diff(fresh_first)
             keep = alive[c.doc] & (place < spawn[c.doc])
@@ -337,10 +358,9 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
             for q in range(r):
                 sel = np.flatnonzero(keep & (parent[c.doc] == q))
                 codes[_ranges(first[sel], count[sel])] = paths[q].codes[_ranges(paths[q].first[sel], count[sel])]
-            for word, arcs in single.items():
-                codes[first[word] : first[word + 1]] = arcs
+            codes[_ranges(first[at_words], np.diff(at_first))] = at_codes
         paths.append(_Path(codes, first, log_p))
-        barred.append(bars)
+        barred.append(bars["paths"] if r else (lambda d: []))
         if r == 0:
             spawn_of = [spawn.copy()]
             spawn_of[0][:] = -1
@@ -351,13 +371,16 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
         with np.errstate(divide="ignore", invalid="ignore"):
             rest = np.log1p(-np.minimum(np.exp(log_p), 1.0))
             rest[log_p > -1e-7] = -np.inf
-            for d, ex in bars.items():
-                word = int(c.first[d] + spawn[d])
-                rt = int(root[word])
-                mass = sum(np.exp(lat._log_path(rt, x)) for x in ex) + np.exp(log_p[word])  # noqa: SLF001
-                mine = _lengths(lat, rt, codes[first[word] : first[word + 1]])
-                rest[word] = np.log(max(1e-12, 1 - mass)) if lat._other_below(rt, [*ex, mine]) else -np.inf  # noqa: SLF001
-            phi = lead + rest
+            if r:
+                mass = np.exp(log_p[at_words]) + bars["mass"]
+                rest[at_words] = np.log(np.maximum(1e-12, 1 - mass))
+                for i in np.flatnonzero(mass > 1 - 1e-5).tolist():  # is anything left, or is the rest rounding?
+                    word = int(at_words[i])
+                    rt = int(root[word])
+                    seen = [*bars["paths"](int(c.doc[word])), _lengths(lat, rt, codes[first[word] : first[word + 1]])]
+                    if not lat._other_below(rt, seen):  # noqa: SLF001
+                        rest[word] = -np.inf
+        phi = lead + rest
         # nodes before the spawning word stay with the parent's round
         phi[(place < spawn[c.doc]) if r else np.zeros(n_words, bool)] = -np.inf
         phi[~alive[c.doc]] = -np.inf
@@ -382,9 +405,75 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
             sel = alive & (who == q)
             v[c.first[:-1][sel] + spot[sel]] = -np.inf
         top, spawn, parent = best, spot, who
+    barred.clear()  # its closures hold the chunk
     return [*out, top]
 
 
+def _path_hash(walks: np.ndarray, steps: np.ndarray, ids: np.ndarray, n: int) -> np.ndarray:
+    out = np.zeros(n, np.uint64)
+    np.add.at(out, walks, mix(ids.astype(np.int64).view(np.uint64) + mix(steps.astype(np.uint64) + U64(1))))
+    return out
+
+
+TRIES = 8
+
+
+def _other_segmentations(c, root, base, paths, barred, spawn_of, parent, spawn, alive, bars):
+    """For each text in play another segmentation of its spawning word: (words, codes, code starts, log probabilities).
+
+    Where one segmentation is excluded, draws are repeated until they differ (at most TRIES
+    times); the rest, and words with several exclusions, get the exact conditional draw.
+    """
+    lat = c.lattices
+    docs = np.flatnonzero(alive)
+    words = c.first[docs] + spawn[docs]
+    source = parent[docs]
+    nested = np.array([bool(spawn_of[q][d] == spawn[d]) for q, d in zip(source.tolist(), docs.tolist(), strict=True)], bool) if len(paths) > 1 else np.zeros(len(docs), bool)
+    old_hash, old_p = np.zeros(len(docs), np.uint64), np.zeros(len(docs))
+    for q, path in enumerate(paths):
+        sel = np.flatnonzero(source == q)
+        size = path.first[words[sel] + 1] - path.first[words[sel]]
+        walk = np.repeat(np.arange(len(sel)), size)
+        step = np.arange(len(walk)) - np.repeat(np.cumsum(size) - size, size)
+        old_hash[sel] = _path_hash(walk, step, path.codes[_ranges(path.first[words[sel]], size)], len(sel))
+        old_p[sel] = np.exp(path.log_p[words[sel]])
+
+    def excluded(d: int) -> list[tuple]:
+        q, word = int(parent_now[d]), int(c.first[d] + spawn_now[d])
+        own = _lengths(lat, int(root[word]), paths[q].codes[paths[q].first[word] : paths[q].first[word + 1]])
+        return [*(barred[q](d) if spawn_of[q][d] == spawn_now[d] else []), own]
+
+    parent_now, spawn_now = parent.copy(), spawn.copy()
+    bars["paths"] = excluded
+    mass = old_p.copy()
+    log_p = np.zeros(len(docs))
+    got_walk, got_codes = [], []
+    todo = np.flatnonzero(~nested)
+    for attempt in range(TRIES):
+        if not len(todo):
+            break
+        w, s, ids, lp = lat.sample(root[words[todo]], mix(base[words[todo]] + np.full(1, attempt + 1, np.uint64) * U64(0xD1B54A32D192ED03)))
+        fresh = _path_hash(w, s, ids, len(todo)) != old_hash[todo]
+        codes, first = _ordered(w, s, ids, len(todo))
+        good = np.flatnonzero(fresh)
+        size = np.diff(first)[good]
+        got_walk.append(np.repeat(todo[good], size))
+        got_codes.append(codes[_ranges(first[good], size)])
+        log_p[todo[good]] = lp[good]
+        todo = todo[~fresh]
+    for i in [*np.flatnonzero(nested).tolist(), *todo.tolist()]:
+        rt, ex = int(root[words[i]]), excluded(int(docs[i]))
+        path, log_p[i] = lat.sample_other(rt, ex, np.random.Generator(np.random.PCG64(int(base[words[i]]))))
+        mass[i] = sum(np.exp(lat._log_path(rt, x)) for x in ex)  # noqa: SLF001
+        got_walk.append(np.full(len(path), i))
+        got_codes.append(np.array(lat.arcs(rt, path), np.int32))
+    bars["mass"] = mass
+    walk = np.concatenate(got_walk) if got_walk else np.zeros(0, np.int64)
+    codes = np.concatenate(got_codes) if got_codes else np.zeros(0, np.int32)
+    order = np.argsort(walk, kind="stable")
+    return words, codes[order], np.concatenate([[0], np.cumsum(np.bincount(walk, minlength=len(docs)))]), log_p
+
+
 def _ranges(start: np.ndarray, count: np.ndarray) -> np.ndarray:
     """start[0] .. start[0] + count[0] - 1, start[1] .., in one array."""
     total = int(count.sum())
@@ -403,6 +492,7 @@ def _lengths(lat: Lattices, root: int, codes: np.ndarray) -> tuple:
 
 
 def encode_kernel(model: bytes, k: int, alpha: float, seed: int):
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import pyarrow.compute as pc
 
