@@ -24,6 +24,8 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import small_or_plain, stored
+
 MAX_MEAN = 600.0  # exp(-mean) stays a normal double
 
 
@@ -64,8 +66,8 @@ def repetition_rates(docs: DataFrame, weights: dict[str, float] | None = None, s
 
 def replicate(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 7, source: str = "source", doc_id: str = "doc_id", copy: str = "mix_copy", order: str = "mix_order") -> DataFrame:
     """docs, each row as often as drawn, with its copy number (from 1) and its place in the shuffle."""
-    rates = repetition_rates(docs, weights, source)
-    joined = docs.join(rates.select("mix_source", "rate"), F.col(f"`{source}`").eqNullSafe(F.col("mix_source")))
+    rates = stored(repetition_rates(docs, weights, source), "rates")
+    joined = docs.join(small_or_plain(rates.select("mix_source", "rate"), rates.count()), F.col(f"`{source}`").eqNullSafe(F.col("mix_source")))
     n = poisson_count(F.col("rate"), uniform(F.lit(seed), F.col(f"`{doc_id}`")))
     copies = joined.withColumn(copy, F.explode(F.when(n > 0, F.sequence(F.lit(1), n)))).drop("mix_source", "rate")
     key = F.md5(F.concat_ws(":", F.lit(str(seed)), F.lit("order"), F.coalesce(F.col(f"`{doc_id}`").cast("string"), F.lit("null")), F.col(copy).cast("string")))
