@@ -7,6 +7,8 @@ bucket gets a halo of what its windows need, so no window sees all differences.
 
 from __future__ import annotations
 
+import math
+from bisect import bisect_left
 from collections.abc import Sequence
 from decimal import Decimal
 
@@ -15,10 +17,11 @@ from pyspark.sql import functions as F
 
 from ..model import Statement
 from .diffs import pair_differences
-from .exact import ratio, support_batch, support_cumulative
-from .ranking import bucket_of, cuts
+from .exact import ratio, support_batch, support_cumulative, with_weight
+from .ranking import bucket_of, cuts, value_histogram
+from .sampling import pair_draws
 
-__all__ = ["pair_differences", "tightest_range", "best_range", "best_range_grid", "refine_tightest", "explain_claim"]
+__all__ = ["pair_differences", "tightest_range", "best_range", "best_range_grid", "refine_tightest", "approximate_tightest", "explain_claim"]
 
 
 def _cumulative(diffs: DataFrame, by: list[str], edges: list) -> DataFrame:
@@ -119,57 +122,79 @@ def count_at_most(points: DataFrame, at: list[int]) -> list[int]:
     return [r["hits"] for r in support_batch(points, stmts).orderBy("sid").collect()]
 
 
-def refine_tightest(points: DataFrame, s: float | str, cuts_per_round: int = 64, rounds: int = 5) -> DataFrame:
-    """The exact tightest range without the list of differences.
+def refine_tightest(points: DataFrame, s: float | str, cuts_per_round: int = 64, rounds: int = 5, budget: int = 1_000_000) -> DataFrame:
+    """The exact tightest range without the whole list of differences.
 
-    Exact counts at cut values bound the width of any range that starts between two cuts;
-    only starts that can still win are cut further, and differences are enumerated only near them. Driver
-    state is the cuts; each round is one batched sweep.
+    H(t), the exact number of differences up to t, is known at a few cuts (one batched
+    sweep a round). A range that starts in a cell between two cuts ends past the last cut that
+    can't hold enough, which bounds its width from below; the best range between cuts bounds the answer
+    from above. Cells that can't win are left out, the others are cut again, until at
+    most `budget` differences are left in cells of possible starts and ends (or rounds are over); only those are enumerated.
+    The driver holds the cuts, some hundreds of numbers.
     """
-    ends = points.groupBy().agg(*[F.expr(f"{f}(y) filter (where side = '{x}')").alias(f"{f}_{x}") for f in ("min", "max") for x in "be"], F.expr("count_if(side = 'b')").alias("nb"), F.expr("count_if(side = 'e')").alias("ne")).first()
+    ends = points.groupBy().agg(*[F.expr(f"{f}(y) filter (where side = '{x}')").alias(f"{f}_{x}") for f in ("min", "max") for x in "be"], F.expr("count(y) filter (where side = 'b')").alias("nb"), F.expr("count(y) filter (where side = 'e')").alias("ne")).first()
     m = ends["nb"] * ends["ne"]
-    need = -(-int(Decimal(str(s)) * m * 10**6) // 10**6)
+    if not m:
+        return tightest_range(pair_differences(points), s)
+    need = int((Decimal(str(s)) * m).to_integral_value("ROUND_CEILING"))
     low, high = ends["min_e"] - ends["max_b"] - 1, ends["max_e"] - ends["min_b"]
     at = {low: 0, high: m}
-
-    def add(values):
-        new = sorted({int(v) for v in values if low < v < high} - set(at))
+    wanted = {low + (high - low) * i // cuts_per_round for i in range(1, cuts_per_round)}
+    cells: set[tuple[int, int]] = set()
+    starts: set[tuple[int, int]] = set()
+    for _ in range(rounds):
+        new = sorted(v for v in wanted if low < v < high and v not in at)
+        if not new and cells:
+            break
         if new:
             at.update(zip(new, count_at_most(points, new), strict=True))
-
-    add(low + (high - low) * i // cuts_per_round for i in range(1, cuts_per_round))
-    keep: list[tuple[int, int, int]] = []
-    for _ in range(rounds):
         grid = sorted(at)
-        best, keep = high - low, []
-        for i, a in enumerate(grid):  # best cut-to-cut range (a, b] with enough pairs
-            b = next((x for x in grid[i:] if at[x] - at[a] >= need), None)
-            if b is not None:
-                best = min(best, b - a - 1)
-        for i, a in enumerate(grid[:-1]):  # a start in (a, a2] must reach past the last cut with too few pairs
-            a2 = grid[i + 1]
-            reach = [x for x in grid if at[x] < at[a] + need]
-            low_end = max(reach) + 1 if reach else low
-            if at[a] + need <= m and low_end - a2 <= best and at[a2] > at[a]:
-                top = next((x for x in grid if at[x] >= min(m, at[a2] + need)), high)
-                keep.append((a, a2, top))
-        before = len(at)
-        add(x for a, a2, _ in keep for x in (a + (a2 - a) * j // 8 for j in range(1, 8)))
-        add(x for a, a2, top in keep for x in {p for g, h in zip(grid[:-1], grid[1:], strict=True) if g < top and h > a2 and any(abs(g - t) <= h - g for t in (top,)) for p in (g + (h - g) * j // 8 for j in range(1, 8))})
-        if len(at) == before:
+        counts = [at[g] for g in grid]
+        best = high - low
+        spans = []
+        for i, a in enumerate(grid[:-1]):
+            j = bisect_left(counts, at[a] + need)  # first cut with enough pairs after a
+            if j < len(grid):
+                best = min(best, grid[j] - a - 1)
+                k = min(len(grid) - 1, bisect_left(counts, min(m, counts[i + 1] - 1 + need)))
+                if counts[i + 1] > counts[i]:
+                    spans.append((i, j - 1, k))  # starts in cell i, ends in cells j - 1 .. k - 1
+        keep = [(i, j, k) for i, j, k in spans if grid[j] + 1 - grid[i + 1] <= best]
+        starts = {(grid[i], grid[i + 1]) for i, _, _ in keep}
+        cells = starts | {(grid[x], grid[x + 1]) for _, j, k in keep for x in range(j, max(k, j + 1))}
+        if sum(at[h] - at[g] for g, h in cells) <= budget:
             break
-    start = F.lit(False)
-    for a, a2, _ in keep:
-        start = start | ((F.col("diff") > a) & (F.col("diff") <= a2))
-    spans = [(a, top) for a, _, top in keep]
-    near = F.lit(False)
-    for a, top in spans:
-        near = near | ((F.col("diff") > a) & (F.col("diff") <= top))
-    return tightest_range(pair_differences(points).where(near | start) if _covers(spans, low, high) else pair_differences(points), s)
-
-
-def _covers(spans: list[tuple[int, int]], low: int, high: int) -> bool:
-    return bool(spans) and min(a for a, _ in spans) == low and max(t for _, t in spans) == high
+        wanted = {g + (h - g) * x // 8 for g, h in cells for x in range(1, 8)}
+    return _tightest_in_cells(points, sorted(cells), starts, at, m, need)
+
+
+def _tightest_in_cells(points: DataFrame, cells: list[tuple[int, int]], starts: set[tuple[int, int]], at: dict[int, int], m: int, need: int) -> DataFrame:
+    spark = points.sparkSession
+    table = F.broadcast(spark.createDataFrame([(g, h, at[g], (g, h) in starts) for g, h in cells], "cell_lo long, cell_hi long, base long, start boolean"))  # some hundreds of cells
+    width = max(1, sorted(h - g for g, h in cells)[len(cells) // 2])
+    hist = value_histogram(with_weight(points), [])
+    b = hist.where("side = 'b'").select(F.col("y").alias("yb"), F.col("w").alias("wb")).crossJoin(table)
+    b = b.withColumn("bin", F.explode(F.sequence(F.floor((F.col("yb") + F.col("cell_lo") + 1) / width), F.floor((F.col("yb") + F.col("cell_hi")) / width))))
+    e = hist.where("side = 'e'").select(F.col("y").alias("ye"), F.col("w").alias("we"), F.floor(F.col("y") / width).alias("bin"))
+    diff = F.col("ye") - F.col("yb")
+    pairs = b.join(e, "bin").where((diff > F.col("cell_lo")) & (diff <= F.col("cell_hi")))
+    rows = pairs.groupBy("cell_lo", "base", "start", diff.alias("diff")).agg(F.sum(F.col("wb") * F.col("we")).alias("cnt"))
+    inside = Window.partitionBy("cell_lo").orderBy("diff").rowsBetween(Window.unboundedPreceding, 0)
+    c = rows.withColumn("c", F.col("base") + F.sum("cnt").over(inside))
+    asks = c.where("start").select((F.col("c") - F.col("cnt") + need).alias("at"), F.col("diff").alias("lo"), (F.col("c") - F.col("cnt")).alias("below"), F.lit(m).cast("long").alias("m")).where(F.col("at") <= m)
+    found = _next_at(asks, c.select(F.col("c").alias("at"), F.col("diff").alias("hi"), F.col("c").alias("c_hi")), [])
+    ranges = found.select("lo", "hi", (F.col("hi") - F.col("lo")).alias("width"), (F.col("c_hi") - F.col("below")).alias("hits"), F.col("m").alias("pairs"))
+    pick = ranges.agg(F.min(F.struct("width", "lo", "hi", "hits", "pairs")).alias("r")).where("r is not null")
+    return pick.select("r.lo", "r.hi", "r.width", "r.hits", "r.pairs", ratio("r.hits", "r.pairs").alias("support"))
+
+
+def approximate_tightest(points: DataFrame, s: float | str, n: int = 10_000, seed: int = 42, alpha: float = 0.05) -> DataFrame:
+    """The tightest range of n drawn differences, with a distribution-free bound on how far its true support may be off
+    (Dvoretzky-Kiefer-Wolfowitz, both ends of the range)."""
+    got = pair_draws(points, n, seed)
+    d = got.groupBy((F.col("ye") - F.col("yb")).alias("diff")).agg(F.count("*").alias("cnt"))
+    slack = 2 * math.sqrt(math.log(2 / alpha) / (2 * n))
+    return tightest_range(d, s).withColumn("slack", F.lit(slack))
 
 
 def explain_claim(points: DataFrame, stmt: Statement, s: float | str = "0.8", d: int | None = None) -> DataFrame:

@@ -93,7 +93,8 @@ def support_halo(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[str]
 
     schema = ", ".join([*(f"`{k}` {types[k]}" for k in by), "hits long, pairs long"])
     got = begins.unionByName(ends).groupBy(*by, "_chunk").applyInArrow(count, schema)
-    return support_row(got.groupBy(*by).agg(F.coalesce(F.sum("hits"), F.lit(0)).alias("hits"), F.coalesce(F.sum("pairs"), F.lit(0)).alias("pairs")), by)
+    out = got.groupBy(*by).agg(F.coalesce(F.sum("hits"), F.lit(0)).alias("hits"), F.coalesce(F.sum("pairs"), F.lit(0)).alias("pairs"))
+    return support_row(out.where("pairs > 0") if by else out, by)
 
 
 def window_ranks(points: DataFrame, lag: Lag, by: Sequence[str] = ()) -> tuple[DataFrame, DataFrame]:

@@ -35,10 +35,11 @@ def with_weight(points: DataFrame) -> DataFrame:
 
 
 def totals(points: DataFrame, by: Sequence[str]) -> DataFrame:
-    """Weight of both sides and their product."""
+    """Weight of both sides and their product; keys without a valid pair have no row."""
     side = lambda s: F.coalesce(F.sum(F.when(F.col("side") == s, F.col("w"))), F.lit(0)).cast(BIG)
     sums = points.where("y is not null").groupBy(*by).agg(side("b").alias("wb"), side("e").alias("we"))
-    return sums.withColumn("pairs", (F.col("wb") * F.col("we")).cast(BIG))
+    out = sums.withColumn("pairs", (F.col("wb") * F.col("we")).cast(BIG))
+    return out.where("pairs > 0") if by else out
 
 
 def support_all_pairs(points: DataFrame, stmt: Statement, by: Sequence[str] = (), condition: Column | None = None) -> DataFrame:

@@ -124,3 +124,25 @@ def support_point_sample(points: DataFrame, stmt: Statement, n: int, seed: int =
     if target is not None:
         got = got.withColumn("y", target(F.col("y")))
     return support_cumulative(got.select("side", "y"), stmt)
+
+
+def support_poisson_pairs(points: DataFrame, stmt: Statement, n: int, alpha: float = 0.05, seed: int = 42) -> DataFrame:
+    """Pair draws without a rank index: one scan, Poisson sampling with replacement on each side, trimmed to n at random.
+
+    Given their number, Poisson draws are independent and uniform; sampling without replacement would not be.
+    Only the drawn rows (about 1.2 n a side) meet in one task.
+    """
+    from pyspark.sql import Window
+
+    sizes = {r["side"]: r["count"] for r in points.groupBy("side").count().collect()}
+    if not sizes.get("b") or not sizes.get("e"):
+        return points.sparkSession.range(1).select(F.lit(None).cast("double").alias("support"), F.lit(None).cast("double").alias("err"), F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("oracle_calls"))
+    parts = {}
+    for i, side in enumerate("be"):
+        fraction = 1.2 * n / sizes[side] + 10 / sizes[side]
+        drawn = points.where(F.col("side") == side).select("y").sample(True, fraction, seed + i)
+        order = Window.partitionBy(F.lit(0)).orderBy(F.rand(seed + 10 + i))
+        parts[side] = drawn.withColumn("k", F.row_number().over(order)).where(F.col("k") <= n).select("k", F.col("y").alias(f"y{side}"))
+    pairs = parts["b"].join(parts["e"], "k")
+    got = pairs.agg(F.avg(stmt.holds(F.col("ye") - F.col("yb")).cast("double")).alias("support"), F.count("*").alias("n"))
+    return got.select("support", normal_error(F.col("support"), F.col("n"), alpha).alias("err"), "n", (F.col("n") * 2).alias("oracle_calls"))

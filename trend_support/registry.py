@@ -513,6 +513,18 @@ def _(spark, sf):
     return best.tightest_range(d, "0.8", variant="offset")
 
 
+@query("tightest_refined", _tight_sql(W.orders_sql(), "0.8"))
+def _(spark, sf):
+    return best.refine_tightest(W.orders(spark, sf), "0.8", budget=200_000)
+
+
+@query("tightest_approximate")
+def _(spark, sf):
+    p = W.orders(spark, sf)
+    about = best.approximate_tightest(p, "0.8", 5000, _SEED)
+    return about.select((F.col("support") >= 0.8).alias("enough_drawn"), (F.col("slack") < 0.06).alias("tight_bound"))
+
+
 @query("best_range", _best_sql(W.events_sql(kind="view"), 3000))
 def _(spark, sf):
     return best.best_range(diffs.pair_differences(W.events(spark, sf, kind="view").drop("event_type", "user_id")), 3000)
