@@ -23,20 +23,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .setjoin import PAIR_SCHEMA, SET_SCHEMA, candidate_kernel, chunks_of_lines, ordered_sets, set_columns, verify_kernel
-from .shared import clash_free, discard, frequency_levels, sketch_rows, slot, small_or_plain, stored
-from .textkernel import distinct_in_segments
+from .setjoin import LONG, SET_SCHEMA, chunks_of_lines, meet, ordered_sets, set_columns, verify_kernel
+from .shared import BROADCAST_ROWS, clash_free, discard, frequency_levels, only_ids, sketch_rows, slot, small_or_plain, split_by_ids, stored
+from .textkernel import distinct_in_segments, trimmed
 
 SKETCH_BITS = 24
 
 
+@trimmed
 def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    counts = np.zeros(1 << SKETCH_BITS, np.uint16)
+    counts = np.zeros(1 << SKETCH_BITS, np.uint32)
     for batch in batches:
         for _, w, _, _ in chunks_of_lines(batch["text"]):
             keys, _ = distinct_in_segments(w.hash.copy(), w.first_word())
-            np.add.at(counts, slot(keys, SKETCH_BITS), np.uint16(1))
-            np.minimum(counts, 60_000, out=counts)
+            np.add.at(counts, slot(keys, SKETCH_BITS), np.uint32(1))
     yield from sketch_rows(counts)
 
 
@@ -47,6 +47,7 @@ def word_levels(docs: DataFrame) -> np.ndarray:
 def line_sets(docs: DataFrame, levels) -> DataFrame:
     """(id, line, size, set hash, rarest words) of every line with words; first: no earlier line of its document has the same set."""
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = levels.value
         for batch in batches:
@@ -74,7 +75,7 @@ def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
         return pairs.select("id2", "sub2")
     spots = pairs.select("id", F.col("sub").alias("line")).unionAll(pairs.select("id2", "sub2")).distinct()
     ids = spots.select("id").distinct()
-    near = docs.join(small_or_plain(ids, 2 * n), "id", "left_semi").select("id", F.posexplode(F.split("text", "\n", -1)).alias("line", "words"))
+    near = only_ids(docs, ids, 2 * n).select("id", F.posexplode(F.split("text", "\n", -1)).alias("line", "words"))
     lines = near.join(small_or_plain(spots, 2 * n), ["id", "line"], "left_semi")
     rows = pairs.join(lines.toDF("id", "sub", "text1"), ["id", "sub"]).join(lines.toDF("id2", "sub2", "text2"), ["id2", "sub2"])
     return rows.select("id2", "sub2", "text1", "text2").mapInArrow(verify_kernel(False, ["id2", "sub2"]), "id2 long, sub2 int").distinct()
@@ -91,9 +92,8 @@ def repeated_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id")
     # sets of up to three words match equal sets only; an emptied prefix matches nothing else either
     wide = sets.where("lead and n > 3 and size(tokens) > 0")
     reps = wide.join(leads.select(F.col("rep").alias("id"), F.col("rep_line").alias("line")), ["id", "line"], "left_semi")
-    rows = reps.select("id", F.col("line").alias("sub"), "n", "bits", "bits2", F.explode(F.arrays_zip("tokens", "places")).alias("t"))
-    rows = rows.select(F.col("t.tokens").alias("token"), "id", "sub", "n", F.col("t.places").alias("pos"), "bits", "bits2")
-    found = stored(rows.repartition("token").sortWithinPartitions("token", "pos", "id", "sub").mapInArrow(candidate_kernel(True), PAIR_SCHEMA), "pairs")
+    rows = reps.select(F.explode("tokens").alias("token"), "id", F.col("line").alias("sub"), "bits", "bits2")
+    found = stored(meet(rows, True), "pairs")
     pairs = stored(found.where("kind = 0").select("id", "sub", "id2", "sub2").distinct(), "direct")
     close = stored(_verified(pairs, docs), "close")
     open_rows = found.where("kind = 1")
@@ -115,19 +115,33 @@ def _open_pairs(rows: DataFrame, close: DataFrame, seen: DataFrame) -> DataFrame
     apart = F.bit_count(F.col("bits").bitwiseXOR(F.col("b0"))) + F.bit_count(F.col("bits2").bitwiseXOR(F.col("c0")))
     fits = (most >= need) & (80 * F.greatest("n", "n0") <= 100 * F.least("n", "n0")) & (F.col("n") + F.col("n0") - apart >= 2 * need)
     earlier = (F.col("id0") < F.col("id")) | ((F.col("id0") == F.col("id")) & (F.col("sub0") < F.col("sub")))
-    pairs = todo.join(early, "token").where(earlier & fits).select(F.col("id0").alias("id"), F.col("sub0").alias("sub"), F.col("id").alias("id2"), F.col("sub").alias("sub2"))
+    pairs = todo.join(early, "token").where(earlier & (fits | (F.greatest("n", "n0") == LONG))).select(F.col("id0").alias("id"), F.col("sub0").alias("sub"), F.col("id").alias("id2"), F.col("sub").alias("sub2"))
     return pairs.distinct().join(seen, ["id", "sub", "id2", "sub2"], "left_anti")
 
 
 def dedup_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", prefix: str = "_line_dedup_") -> DataFrame:
-    """docs with repeated lines removed from `text`; adds {prefix}lines and {prefix}removed (counts)."""
-    gone = repeated_lines(docs, text, doc_id).groupBy("id").agg(F.collect_list("line").alias("gone"))
+    """docs with repeated lines removed from `text`; adds {prefix}lines and {prefix}removed (counts).
+
+    Decisions on few lines (BROADCAST_ROWS) are broadcast. Beyond that only rows that may lose a line (a
+    fixed-size bitmap of their ids tells) are shuffled to meet them; all others stay where they are.
+    """
+    gone = stored(repeated_lines(docs, text, doc_id).groupBy("id").agg(F.collect_list("line").alias("gone")), "gone")
     id_col, gone_col = f"{prefix}id", f"{prefix}gone"
-    joined = docs.join(gone.toDF(id_col, gone_col), F.col(f"`{doc_id}`").cast("long") == F.col(id_col), "left")
     lines = F.split(F.col(f"`{text}`"), "\n", -1)
+    n_lines = gone.agg(F.coalesce(F.sum(F.size("gone")), F.lit(0))).first()[0]
+    decisions = gone.toDF(id_col, gone_col)
+    if n_lines <= BROADCAST_ROWS:
+        touched, rest, decisions = docs, None, F.broadcast(decisions)
+    else:
+        touched, rest = split_by_ids(docs, doc_id, gone)
+    joined = touched.join(decisions, F.col(f"`{doc_id}`").cast("long") == F.col(id_col), "left")
     kept = F.filter(lines, lambda _, i: ~F.array_contains(F.col(gone_col), i))
     new = F.when(F.col(gone_col).isNull(), F.col(f"`{text}`")).otherwise(F.array_join(kept, "\n"))
-    return joined.withColumns({text: new, f"{prefix}lines": F.size(lines), f"{prefix}removed": F.coalesce(F.size(gone_col), F.lit(0))}).drop(id_col, gone_col)
+    n_removed = F.coalesce(F.when(F.col(gone_col).isNotNull(), F.size(gone_col)), F.lit(0))
+    changed = joined.withColumns({text: new, f"{prefix}lines": F.size(lines), f"{prefix}removed": n_removed}).drop(id_col, gone_col)
+    if rest is None:
+        return changed
+    return changed.unionByName(rest.withColumns({f"{prefix}lines": F.size(lines), f"{prefix}removed": F.lit(0)}))
 
 
 def op10_line_dedup(spark, sf_dir: str) -> DataFrame:

@@ -21,20 +21,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .setjoin import PAIR_SCHEMA, SET_SCHEMA, candidate_kernel, ordered_sets, set_columns, shingle_sets, verify_kernel
-from .shared import clash_free, connected_components, discard, frequency_levels, sketch_rows, slot, small_or_plain, stored
-from .textkernel import batches_of_words, distinct_in_segments
+from .setjoin import LONG, SET_SCHEMA, meet, ordered_sets, set_columns, shingle_sets, verify_kernel
+from .shared import clash_free, connected_components, discard, frequency_levels, only_ids, sketch_rows, slot, stored
+from .textkernel import batches_of_words, distinct_in_segments, trimmed
 
 SKETCH_BITS = 24
 
 
+@trimmed
 def _count_shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    counts = np.zeros(1 << SKETCH_BITS, np.uint16)
+    counts = np.zeros(1 << SKETCH_BITS, np.uint32)
     for batch in batches:
         for _, _, w in batches_of_words(batch["text"], lower=True):
             keys, _ = distinct_in_segments(*shingle_sets(w))
-            np.add.at(counts, slot(keys, SKETCH_BITS), np.uint16(1))
-            np.minimum(counts, 60_000, out=counts)
+            np.add.at(counts, slot(keys, SKETCH_BITS), np.uint32(1))
     yield from sketch_rows(counts)
 
 
@@ -45,6 +45,7 @@ def shingle_levels(docs: DataFrame) -> np.ndarray:
 def document_sets(docs: DataFrame, levels) -> DataFrame:
     """(id, size, set hash, prefix shingles) of each row."""
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = levels.value
         for batch in batches:
@@ -62,7 +63,7 @@ def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     if not n:
         return pairs
     ids = pairs.select(F.col("a").alias("id")).unionAll(pairs.select("b")).distinct()
-    texts = docs.join(small_or_plain(ids, 2 * n), "id", "left_semi")
+    texts = only_ids(docs, ids, 2 * n)
     rows = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("text1")), "a").join(texts.select(F.col("id").alias("b"), F.col("text").alias("text2")), "b")
     return rows.select("a", "b", "text1", "text2").mapInArrow(verify_kernel(True, ["a", "b"]), "a long, b long")
 
@@ -81,9 +82,9 @@ def linked_documents(docs: DataFrame, text: str = "text", doc_id: str = "doc_id"
     classes = usable.groupBy("h1", "h2", "n").agg(F.min("id").alias("rep"))
     copies = usable.join(classes, ["h1", "h2", "n"]).where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     reps = usable.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi")
-    rows = reps.select("id", F.lit(0).alias("sub"), "n", F.lit(0).cast("long").alias("bits"), F.lit(0).cast("long").alias("bits2"), F.explode(F.arrays_zip("tokens", "places")).alias("t"))
-    rows = rows.select(F.col("t.tokens").alias("token"), "id", "sub", "n", F.col("t.places").alias("pos"), "bits", "bits2")
-    found = stored(rows.repartition("token").sortWithinPartitions("token", "pos", "id").mapInArrow(candidate_kernel(False), PAIR_SCHEMA), "pairs")
+    zero = F.lit(0).cast("long")
+    rows = reps.select(F.explode("tokens").alias("token"), "id", F.lit(0).alias("sub"), zero.alias("bits"), zero.alias("bits2"))
+    found = stored(meet(rows, False), "pairs")
     direct = found.where("kind = 0").select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct()
     known = docs.where("id is not null")
     first = stored(_verified(stored(direct, "direct"), known).unionAll(copies), "links")
@@ -105,7 +106,7 @@ def _open_pairs(rows: DataFrame, part: DataFrame) -> DataFrame:
     other = named.select("token", F.col("id").alias("b"), F.col("n").alias("n2"), F.col("pos").alias("p2"), F.col("c").alias("c2"))
     most = F.lit(1) + F.least(F.col("n") - F.col("pos") - 1, F.col("n2") - F.col("p2") - 1)
     fits = (180 * most >= 80 * (F.col("n") + F.col("n2"))) & (80 * F.greatest("n", "n2") <= 100 * F.least("n", "n2"))
-    pairs = named.join(other, "token").where((F.col("id") < F.col("b")) & (F.col("c") != F.col("c2")) & fits)
+    pairs = named.join(other, "token").where((F.col("id") < F.col("b")) & (F.col("c") != F.col("c2")) & (fits | (F.greatest("n", "n2") == LONG)))
     return pairs.select(F.col("id").alias("a"), "b").distinct()
 
 

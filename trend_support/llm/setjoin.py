@@ -21,13 +21,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from .textkernel import U64, batches_of_words, distinct_in_segments, list_array, mix, row_chunks, run_hash, signed, string_buffers, unsigned, words_of
+from .textkernel import U64, batches_of_words, distinct_in_segments, list_array, mix, row_chunks, run_hash, signed, string_buffers, trimmed, unsigned, words_of
 
 NUM, DEN = 80, 100
 OFFERS = 3
 MATRIX_FROM = 256
 SHINGLE = 5
+LONG = (1 << 12) - 1
 _LOW58 = U64((1 << 58) - 1)
 
 
@@ -80,7 +83,11 @@ def per_segment(op, values: np.ndarray, first: np.ndarray) -> np.ndarray:
 
 
 def set_columns(keys: np.ndarray, first: np.ndarray, drop_single: bool) -> dict[str, pa.Array]:
-    """Columns of one unit each: size, 128-bit set hash, prefix tokens with positions, parity bitmap.
+    """Columns of one unit each: size, 128-bit set hash, prefix tokens, parity bitmap.
+
+    A prefix token is one long: 40 bits of hash, 12 of its position and 12 of the
+    unit's size (LONG: that or more, and no bound is applied). Tokens that share the
+    40 bits by chance meet as candidates and fail verification.
 
     drop_single leaves out prefix tokens of level 1: no other unit has them.
     """
@@ -93,30 +100,32 @@ def set_columns(keys: np.ndarray, first: np.ndarray, drop_single: bool) -> dict[
         chosen &= (keys >> U64(58)) > U64(1)
     start = np.searchsorted(unit[chosen], np.arange(len(n) + 1))
     spread = mix(keys & _LOW58)
+    short = np.minimum(n, LONG).astype(np.uint64)[unit[chosen]]
+    packed = (mix(keys[chosen]) & ~U64((1 << 24) - 1)) | (np.minimum(pos[chosen], LONG).astype(np.uint64) << U64(12)) | short
     return {
         "n": pa.array(n.astype(np.int32)),
         "h1": pa.array(signed(per_segment(np.add, spread, first))),
         "h2": pa.array(signed(per_segment(np.add, mix(spread ^ U64(0x5BD1E995)), first))),
-        "tokens": list_array(signed(keys[chosen]), start, pa.int64()),
-        "places": list_array(pos[chosen].astype(np.int32), start, pa.int32()),
+        "tokens": list_array(signed(packed), start, pa.int64()),
         **{name: pa.array(signed(per_segment(np.bitwise_xor, np.where(spread & U64(64) == half, U64(1) << (spread & U64(63)), U64(0)), first))) for name, half in (("bits", U64(0)), ("bits2", U64(64)))},
     }
 
 
-SET_SCHEMA = "n int, h1 long, h2 long, tokens array<long>, places array<int>, bits long, bits2 long"
+SET_SCHEMA = "n int, h1 long, h2 long, tokens array<long>, bits long, bits2 long"
 
 
 # --- candidate pairs under one token ------------------------------------------
 
 
 class _Rows:
-    """Rows (token, id, sub, n, pos, two halves of the parity bitmap) sorted by token, then position, then id."""
+    """Rows (packed token, id, sub, two halves of the parity bitmap) sorted by token, then position, then id."""
 
-    NAMES = ("token", "id", "sub", "n", "pos", "bits", "bits2")
+    NAMES = ("token", "id", "sub", "bits", "bits2")
 
     def __init__(self, columns: list[np.ndarray]):
         self.columns = columns
-        self.token, self.id, self.sub, self.n, self.pos, self.bits, self.bits2 = columns
+        packed, self.id, self.sub, self.bits, self.bits2 = columns
+        self.token, self.pos, self.n = packed >> 24, (packed >> 12) & LONG, packed & LONG
 
     def __len__(self) -> int:
         return len(self.token)
@@ -126,7 +135,7 @@ class _Rows:
 
     def shape(self, sel, axis=slice(None)) -> tuple:
         """Size, position and bitmap of chosen rows."""
-        return tuple(c[sel][axis] for c in self.columns[3:])
+        return tuple(c[sel][axis] for c in (self.n, self.pos, self.bits, self.bits2))
 
 
 def bounds_hold(one: tuple, two: tuple) -> np.ndarray:
@@ -140,7 +149,7 @@ def bounds_hold(one: tuple, two: tuple) -> np.ndarray:
     most = 1 + np.minimum(n1 - p1 - 1, n2 - p2 - 1)
     ok = (most >= need) & (NUM * np.maximum(n1, n2) <= DEN * np.minimum(n1, n2))
     apart = np.bitwise_count(b1 ^ b2).astype(n1.dtype) + np.bitwise_count(c1 ^ c2)
-    return ok & ((n1 + n2 - apart) // 2 >= need)
+    return (ok & ((n1 + n2 - apart) // 2 >= need)) | (np.maximum(n1, n2) == LONG)
 
 
 def _small_groups(r: _Rows, later_first: bool) -> tuple[np.ndarray, np.ndarray]:
@@ -248,6 +257,7 @@ def candidate_kernel(later_first: bool):
     earlier units only; otherwise links have no direction.
     """
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[_Rows] = []
         size = 0
@@ -258,7 +268,7 @@ def candidate_kernel(later_first: bool):
                 continue
             held.append(_Rows(cols))
             size += len(cols[0])
-            if size < 60_000 or held[0].token[0] == cols[0][-1]:
+            if size < 60_000 or held[0].token[0] == cols[0][-1] >> 24:
                 continue
             rows = _Rows([np.concatenate(c) for c in zip(*[h.columns for h in held], strict=True)])
             cut = int(np.searchsorted(rows.token, rows.token[-1]))  # the last group may go on
@@ -271,6 +281,11 @@ def candidate_kernel(later_first: bool):
     return run
 
 
+def meet(rows: DataFrame, later_first: bool) -> DataFrame:
+    """Rows (token, id, sub, bits, bits2) -> candidate pairs and open groups, one shuffle by token."""
+    return rows.repartition(F.shiftright("token", 24)).sortWithinPartitions("token", "id", "sub").mapInArrow(candidate_kernel(later_first), PAIR_SCHEMA)
+
+
 # --- verification on whole texts ----------------------------------------------
 
 
@@ -286,6 +301,7 @@ def text_sets(column: pa.Array, shingles: bool) -> list[np.ndarray]:
 def verify_kernel(shingles: bool, keep: list[str]):
     """For mapInArrow over rows with two texts (text1, text2): the `keep` columns of pairs that reach the threshold."""
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a in range(0, batch.num_rows, 512):

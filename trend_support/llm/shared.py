@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .textkernel import mix, signed, unsigned
+
 _own: dict[str, str] = {}
 
 
@@ -46,7 +48,7 @@ def discard(df: DataFrame) -> None:
         p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)  # noqa: SLF001
 
 
-BROADCAST_ROWS = 300_000
+BROADCAST_ROWS = 1_000_000
 
 
 def small_or_plain(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
@@ -62,11 +64,12 @@ _BLOCK = 4096
 
 def sketch_rows(counts: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Blocks of a task's counters that are not all zero, saturated at 255."""
-    small = np.minimum(counts, 255).astype(np.uint8).reshape(-1, _BLOCK)
-    used = np.flatnonzero(small.any(axis=1))
-    for part in np.array_split(used, max(1, len(used) // 512)):
-        if len(part):
-            yield pa.record_batch([pa.array(part.astype(np.int32)), pa.array([small[i].tobytes() for i in part], pa.binary())], names=["block", "counts"])
+    blocks = counts.reshape(-1, _BLOCK)
+    for first in range(0, len(blocks), 512):
+        small = np.minimum(blocks[first : first + 512], 255).astype(np.uint8)
+        used = np.flatnonzero(small.any(axis=1))
+        if len(used):
+            yield pa.record_batch([pa.array((first + used).astype(np.int32)), pa.array([small[i].tobytes() for i in used], pa.binary())], names=["block", "counts"])
 
 
 def _merge_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -120,6 +123,37 @@ def in_bitmap(bitmap: np.ndarray, hashes: np.ndarray, bits: int) -> np.ndarray:
     return (bitmap[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63))) & np.uint64(1) == 1
 
 
+def _bitmap_filter(bitmap, id_col: str, bits: int, inside: bool):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch[id_col].cast(pa.int64())
+            hit = in_bitmap(bitmap.value, mix(unsigned(ids.fill_null(0).to_numpy(zero_copy_only=False))), bits) & np.asarray(ids.is_valid())
+            yield batch.filter(pa.array(hit if inside else ~hit))
+
+    return run
+
+
+def _mixed_ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        yield pa.record_batch([pa.array(signed(mix(unsigned(batch["id"].to_numpy()))))], names=["h"])
+
+
+ID_BITS = 24
+
+
+def split_by_ids(df: DataFrame, id_col: str, ids: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(rows that may have one of the ids, rows that surely have none), by a fixed-size bitmap: neither is shuffled."""
+    bitmap = df.sparkSession.sparkContext.broadcast(key_bitmap(ids.select(F.col("id")).mapInArrow(_mixed_ids, "h long"), "h", ID_BITS))
+    return df.mapInArrow(_bitmap_filter(bitmap, id_col, ID_BITS, True), df.schema), df.mapInArrow(_bitmap_filter(bitmap, id_col, ID_BITS, False), df.schema)
+
+
+def only_ids(docs: DataFrame, ids: DataFrame, rows: int) -> DataFrame:
+    """docs (id, ..) with one of the ids; no other row's text is shuffled, whatever the number of ids."""
+    if rows <= BROADCAST_ROWS:
+        return docs.join(F.broadcast(ids), "id", "left_semi")
+    return split_by_ids(docs, "id", ids)[0].join(ids, "id", "left_semi")
+
+
 # --- connected components ----------------------------------------------------
 
 

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import clash_free, in_bitmap, key_bitmap, small_or_plain, stored
-from .textkernel import U64, batches_of_words, distinct_in_segments, list_array, mix, run_hash, signed
+from .textkernel import U64, batches_of_words, distinct_in_segments, list_array, mix, run_hash, signed, trimmed
 
 WINDOW = 50
 GRAM = 10
@@ -53,6 +53,7 @@ def _windows(w, window: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def index_kernel(window: int):
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a, b, w in batches_of_words(batch["text"], lower=False):
@@ -78,6 +79,7 @@ def index_kernel(window: int):
 def lookup_kernel(window: int, shared_blocks, bits: int):
     """(h1, h2, id, start) of every window whose block several documents share."""
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = shared_blocks.value
         for batch in batches:
@@ -96,6 +98,7 @@ def lookup_kernel(window: int, shared_blocks, bits: int):
     return run
 
 
+@trimmed
 def _found(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by (h1, h2, id): those with a smaller id before them under the same hash. Keeps one key in memory."""
     last = None
@@ -144,6 +147,7 @@ def factors(starts: np.ndarray, window: int = WINDOW) -> tuple[np.ndarray, np.nd
 def _cut(window: int, with_text: bool):
     names = ["id", "n_words", "n_removed", "kept_sha256"] + ["kept", "span_starts", "span_ends"] * with_text
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             n_words, n_removed, digest, kept, lows, highs = [], [], [], [], [], []

@@ -10,6 +10,8 @@ wraps at 2**64 and the base is odd, so positions divide out exactly).
 
 from __future__ import annotations
 
+import ctypes
+import functools
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -17,11 +19,32 @@ import numpy as np
 import pyarrow as pa
 
 U64 = np.uint64
-CHUNK_BYTES = 1 << 21
+CHUNK_BYTES = 1 << 19
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
 
 
+def trim() -> None:
+    """Give freed memory back to the system: Python workers stay alive between tasks."""
+    pa.default_memory_pool().release_unused()
+    trim_heap = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim_heap:
+        trim_heap(0)
+
+
+def trimmed(kernel):
+    """A kernel over Arrow batches that trims the worker's memory when it ends."""
+
+    @functools.wraps(kernel)
+    def run(batches):
+        try:
+            yield from kernel(batches)
+        finally:
+            trim()
+
+    return run
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective 64-bit finaliser; every output bit depends on every input bit."""
     x = x ^ (x >> U64(30))
