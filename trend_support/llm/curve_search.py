@@ -189,7 +189,7 @@ def _within(k: int):
         ids, qs, r = left["id"].to_numpy(), right["q"].to_numpy(), right["r"].to_numpy()
         d = nearest(matrix(right["v"]), matrix(left["v"]))
         d[qs[:, None] == ids[None]] = np.inf
-        i, j = np.nonzero(d <= ((r * (1 + 1e-9) + 1e-6) ** 2)[:, None])
+        i, j = np.nonzero((d <= ((r * (1 + 1e-9) + 1e-6) ** 2)[:, None]) & np.isfinite(d))
         return pa.table({"q": qs[i], "id": ids[j]})
 
     return run
@@ -206,7 +206,7 @@ def nearest_neighbours(df: DataFrame, is_query, k: int = 10, vector: str = "embe
         out = found if out is None else out.unionAll(found)
     if out is None:
         return good.select(F.col("id").alias("query_id"), F.lit(1).alias("rank"), F.col("id").alias("vec_id"), F.lit(0.0).alias("score")).where("false")
-    pair = out.distinct()
+    pair = out.where("q <> id").distinct()
     both = pair.join(good.where("query").select(F.col("id").alias("q"), F.col("v").alias("qv")), "q").join(good.select("id", "v"), "id").where(F.size("v") == F.size("qv"))
     score = F.sqrt(F.aggregate(F.zip_with("qv", "v", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, x: s + x))
     scored = both.select("q", "id", score.alias("score")).groupBy("q", "id").agg(F.min("score").alias("score"))
