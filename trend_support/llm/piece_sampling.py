@@ -22,6 +22,7 @@ inclusion 1. A null row key counts as key 0. Rows repeating a key and text repea
 
 from __future__ import annotations
 
+import copy
 import functools
 from collections.abc import Iterator
 
@@ -35,7 +36,8 @@ from .textkernel import U64, _TABLES, mix, powers, row_chunks, string_buffers, t
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 REACH = 16  # characters of the longest piece, checked on loading
-CHUNK = 1 << 19
+LATTICE_BYTES = 1 << 20  # text whose distinct words share one set of lattices
+CHUNK = 1 << 19  # text sampled at a time
 _WORD, _STEP, _ROUND = U64(0x9E3779B97F4A7C15), U64(0xC2B2AE3D27D4EB4F), U64(0x165667B19E3779F9)
 
 
@@ -83,13 +85,13 @@ class Vocabulary:
     def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(which of the hashes are pieces, their places)."""
         top = (h >> U64(44)).astype(np.int64)
-        maybe = np.flatnonzero(self.sieve[top])
-        h, pos = h[maybe], self.place[top[maybe]]
+        maybe = np.flatnonzero(self.sieve.take(top))
+        h, pos = h.take(maybe), self.place.take(top.take(maybe))
         for _ in range(self.shared - 1):
             wrong = np.flatnonzero(self.hash[pos] != h)
             pos[wrong] = np.minimum(pos[wrong] + 1, len(self.hash) - 1)
-        real = self.hash[pos] == h
-        return maybe[real], pos[real]
+        real = np.flatnonzero(self.hash.take(pos) == h)
+        return maybe.take(real), pos.take(real)
 
     def decode(self, ids) -> bytes:
         """The text's bytes; the space before the first word is the encoder's own."""
@@ -142,9 +144,9 @@ class Lattices:
         low, scale, spot = prefix[begin], down[begin], at[node]
         for k in range(1, min(REACH, int(left.max(initial=0))) + 1):
             if k > 1:
-                long = left[node] >= k
-                node, low, scale, spot = node[long], low[long], scale[long], spot[long]
-            h = mix((prefix[char[spot + k]] - low) * scale)
+                long = np.flatnonzero(left.take(node) >= k)
+                node, low, scale, spot = (x.take(long) for x in (node, low, scale, spot))
+            h = mix((prefix.take(char.take(spot + k)) - low) * scale)
             which, pos = voc.find(h)
             hit = node[which]
             self.id[hit, k - 1] = voc.id[pos]
@@ -161,7 +163,7 @@ class Lattices:
             node = order[steps[r - 1] : steps[r]]
             if len(node):
                 k = min(r, REACH)
-                x = weight[node, :k] + beta[self.node[place[node][:, None] + np.arange(1, k + 1)]]
+                x = weight[node, :k] + beta.take(self.node.take(place.take(node)[:, None] + np.arange(1, k + 1)))
                 weight[node, :k] = x
                 top = x.max(axis=1)
                 x -= top[:, None]
@@ -173,23 +175,26 @@ class Lattices:
     def sample(self, start: np.ndarray, base: np.ndarray):
         """Walks from the places `start`: (walk number, step, id) of every arc, and each walk's log probability."""
         walk, place = np.arange(len(start)), start.copy()
-        log_p = np.zeros(len(start))
-        walks, steps, ids, t = [], [], [], 0
+        flat_id, flat_p = self.id.ravel(), self.log_p.ravel()
+        walks, steps, ids, gains, t = [], [], [], [], 0
         while len(walk):
-            u = (mix(base[walk] + (np.full(1, t, np.uint64) * _STEP)) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
-            node = self.node[place]
-            row = self.cdf[node]
+            u = (mix(base + (np.full(1, t, np.uint64) * _STEP)) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
+            node = self.node.take(place)
+            row = self.cdf.take(node, axis=0)
             below = (row <= (u * row[:, -1])[:, None]).view(np.uint64)  # REACH flags of a byte each
             k = (np.bitwise_count(below[:, 0]) + np.bitwise_count(below[:, 1])).astype(np.int64)
+            arc = node * REACH + k
             walks.append(walk)
             steps.append(np.full(len(walk), t, np.int32))
-            ids.append(self.id[node, k])
-            log_p[walk] += self.log_p[node, k]
+            ids.append(flat_id.take(arc))
+            gains.append(flat_p.take(arc))
             place = place + k + 1
-            go = ~self.end[place]
-            walk, place, t = walk[go], place[go], t + 1
+            go = np.flatnonzero(~self.end.take(place))
+            walk, place, base, t = walk.take(go), place.take(go), base.take(go), t + 1
         cat = lambda x, kind: np.concatenate(x) if x else np.zeros(0, kind)
-        return cat(walks, np.int64), cat(steps, np.int32), cat(ids, np.int32), log_p
+        walks = cat(walks, np.int64)
+        log_p = np.bincount(walks, weights=cat(gains, np.float32), minlength=len(start)) if len(start) else np.zeros(0)
+        return walks, cat(steps, np.int32), cat(ids, np.int32), log_p
 
     def sample_other(self, root: int, excluded: list[tuple], rng: np.random.Generator) -> tuple[tuple, float]:
         """A segmentation of one word that is none of `excluded` (tuples of arc lengths), exactly in proportion."""
@@ -270,16 +275,25 @@ class _Chunk:
         self.lattices = Lattices(self.prefix, np.append(char, n), np.searchsorted(char, self.start[first]), np.searchsorted(char, self.finish[first]), voc)
         self.first = np.searchsorted(self.doc, np.arange(len(offsets)))
 
+    def part(self, a: int, b: int) -> _Chunk:
+        """Texts a .. b - 1 over the same lattices."""
+        out = copy.copy(self)
+        lo, hi = self.first[a], self.first[b]
+        out.bounds, out.start, out.kind = self.bounds[a : b + 1], self.start[lo:hi], self.kind[lo:hi]
+        out.doc, out.first = self.doc[lo:hi] - a, self.first[a : b + 1] - lo
+        return out
+
     def decodes(self, pieces: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Whether the pieces of each text, put together, have its length and the 64-bit hash of its bytes."""
-        size = np.concatenate([[0], np.cumsum(self.voc.size[pieces])])
+        size = np.concatenate([[0], np.cumsum(self.voc.size.take(pieces))])
         up = powers(len(self.data) + 1)[0]
         n = size[ends[1:]] - size[ends[:-1]]
         same = n == np.diff(self.bounds)
         doc = np.repeat(np.arange(len(n)), np.diff(ends))
-        at = size[:-1] - size[ends[:-1]][doc] + self.bounds[:-1][doc]
-        at[~same[doc]] = 0
-        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.voc.poly[pieces] * up[at])])
+        at = size[:-1] + (self.bounds[:-1] - size[ends[:-1]]).take(doc)
+        if not same.all():
+            at[~same[doc]] = 0
+        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.voc.poly.take(pieces) * up.take(at))])
         return same & (total[ends[1:]] - total[ends[:-1]] == self.prefix[self.bounds[1:]] - self.prefix[self.bounds[:-1]])
 
     def expand(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -502,7 +516,7 @@ def encode_kernel(model: bytes, k: int, alpha: float, seed: int):
             text = pc.if_else(pc.equal(text, ""), "", pc.binary_join_element_wise(" ", text, ""))
             keys = mix(pc.fill_null(batch["id"], 0).to_numpy(zero_copy_only=False).view(np.uint64) ^ mix(np.array([seed], np.uint64)))
             raw, offsets = string_buffers(text)
-            for a, b in row_chunks(offsets, CHUNK):
+            for a, b in row_chunks(offsets, LATTICE_BYTES):
                 yield from _encode_rows(batch["id"].slice(a, b - a), raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], keys[a:b], k, voc)
 
     return run
@@ -513,11 +527,16 @@ SCHEMA = "id long, sample int, ids array<int>, log_prob double, perturbed double
 
 
 def _encode_rows(ids, raw, offsets, keys, k, voc):
-    c = _Chunk(raw, offsets, voc) if len(raw) else None
-    if c is None:
+    if not len(raw):
         n = len(offsets) - 1
         yield _batch(ids, 1, np.zeros(0, np.int32), np.zeros(n + 1, np.int64), np.zeros(n), np.zeros(n), np.ones(n), np.ones(n, bool))
         return
+    whole = _Chunk(raw, offsets, voc)
+    for a, b in row_chunks(offsets, CHUNK):
+        yield from _encode_part(whole.part(a, b), ids.slice(a, b - a), keys[a:b], k)
+
+
+def _encode_part(c, ids, keys, k):
     *rounds, limit = sample_chunk(c, keys, k)
     empty = np.diff(c.first) == 0
     for r, (codes, first, alive, log_p, top) in enumerate(rounds):
