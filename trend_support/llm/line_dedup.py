@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .setjoin import LONG, SET_SCHEMA, chunks_of_lines, meet, ordered_sets, set_columns, verify_kernel
 from .shared import BROADCAST_ROWS, clash_free, discard, frequency_levels, only_ids, sketch_rows, slot, small_or_plain, split_by_ids, stored
-from .textkernel import distinct_in_segments, trimmed
+from .textkernel import trimmed
 
 SKETCH_BITS = 24
 
@@ -35,8 +35,7 @@ def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     counts = np.zeros(1 << SKETCH_BITS, np.uint32)
     for batch in batches:
         for _, w, _, _ in chunks_of_lines(batch["text"]):
-            keys, _ = distinct_in_segments(w.hash.copy(), w.first_word())
-            np.add.at(counts, slot(keys, SKETCH_BITS), np.uint32(1))
+            np.add.at(counts, slot(w.hash, SKETCH_BITS), np.uint32(1))  # occurrences: never fewer than lines
     yield from sketch_rows(counts)
 
 

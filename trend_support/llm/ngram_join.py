@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .setjoin import LONG, SET_SCHEMA, meet, ordered_sets, set_columns, shingle_sets, verify_kernel
 from .shared import clash_free, connected_components, discard, frequency_levels, only_ids, sketch_rows, slot, stored
-from .textkernel import batches_of_words, distinct_in_segments, trimmed
+from .textkernel import batches_of_words, trimmed
 
 SKETCH_BITS = 24
 
@@ -33,8 +33,7 @@ def _count_shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
     counts = np.zeros(1 << SKETCH_BITS, np.uint32)
     for batch in batches:
         for _, _, w in batches_of_words(batch["text"], lower=True):
-            keys, _ = distinct_in_segments(*shingle_sets(w))
-            np.add.at(counts, slot(keys, SKETCH_BITS), np.uint32(1))
+            np.add.at(counts, slot(shingle_sets(w)[0], SKETCH_BITS), np.uint32(1))  # occurrences: never fewer than documents
     yield from sketch_rows(counts)
 
 
