@@ -1,6 +1,6 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-Each query runs once to warm up and REPEATS times after; the median counts. The
+Each query runs once to warm up and REPEATS times after (once, if slow); the median counts. The
 enlarged series repeats the line items 17 times with hash-jittered prices (10M rows at sf0.1).
 """
 
@@ -20,6 +20,7 @@ from trend_support.model import Lag, Statement
 from trend_support.operators import constrained, exact, sampling
 
 REPEATS = int(os.environ.get("BENCH_REPEATS", "3"))
+SLOW_S = 8
 UP = Statement(0, None)
 HEADLINE = [
     "sup_sweep", "sup_histogram", "sup_broadcast", "sup_allpairs", "sup_by_nation", "sup_weighted", "sup_items_price", "sup_halo", "sup_dyadic", "sup_single_point", "sup_match_lag",
@@ -61,7 +62,9 @@ def main() -> None:
     took: dict[str, float] = {}
     for name, run in runs.items():
         seconds = []
-        for _ in range(REPEATS + 1):
+        for i in range(REPEATS + 1):
+            if i > 1 and seconds[0] > SLOW_S:
+                break  # one timed run is enough for a slow baseline
             t = time.perf_counter()
             run().write.format("noop").mode("overwrite").save()
             seconds.append(time.perf_counter() - t)

@@ -170,18 +170,32 @@ def refine_tightest(points: DataFrame, s: float | str, cuts_per_round: int = 64,
 
 def _tightest_in_cells(points: DataFrame, cells: list[tuple[int, int]], starts: set[tuple[int, int]], at: dict[int, int], m: int, need: int) -> DataFrame:
     spark = points.sparkSession
-    table = F.broadcast(spark.createDataFrame([(g, h, at[g], (g, h) in starts) for g, h in cells], "cell_lo long, cell_hi long, base long, start boolean"))  # some hundreds of cells
-    width = max(1, sorted(h - g for g, h in cells)[len(cells) // 2])
+
+    def merged(parts) -> list[tuple[int, int]]:
+        out: list[tuple[int, int]] = []
+        for g, h in sorted(parts):
+            if out and out[-1][1] == g:
+                out[-1] = (out[-1][0], h)
+            else:
+                out.append((g, h))
+        return out
+
+    spans = merged(cells)
+    table = F.broadcast(spark.createDataFrame([(g, h, at[g]) for g, h in spans], "cell_lo long, cell_hi long, base long"))  # some stretches of adjacent cells
+    width = max(1, max(h - g for g, h in spans) // 16)
+    opens = F.lit(False)
+    for g, h in merged(starts):
+        opens = opens | ((F.col("diff") > g) & (F.col("diff") <= h))
     hist = value_histogram(with_weight(points), [])
     b = hist.where("side = 'b'").select(F.col("y").alias("yb"), F.col("w").alias("wb")).crossJoin(table)
     b = b.withColumn("bin", F.explode(F.sequence(F.floor((F.col("yb") + F.col("cell_lo") + 1) / width), F.floor((F.col("yb") + F.col("cell_hi")) / width))))
     e = hist.where("side = 'e'").select(F.col("y").alias("ye"), F.col("w").alias("we"), F.floor(F.col("y") / width).alias("bin"))
     diff = F.col("ye") - F.col("yb")
     pairs = b.join(e, "bin").where((diff > F.col("cell_lo")) & (diff <= F.col("cell_hi")))
-    rows = pairs.groupBy("cell_lo", "base", "start", diff.alias("diff")).agg(F.sum(F.col("wb") * F.col("we")).alias("cnt"))
+    rows = pairs.groupBy("cell_lo", "base", diff.alias("diff")).agg(F.sum(F.col("wb") * F.col("we")).alias("cnt"))
     inside = Window.partitionBy("cell_lo").orderBy("diff").rowsBetween(Window.unboundedPreceding, 0)
     c = rows.withColumn("c", F.col("base") + F.sum("cnt").over(inside))
-    asks = c.where("start").select((F.col("c") - F.col("cnt") + need).alias("at"), F.col("diff").alias("lo"), (F.col("c") - F.col("cnt")).alias("below"), F.lit(m).cast("long").alias("m")).where(F.col("at") <= m)
+    asks = c.where(opens).select((F.col("c") - F.col("cnt") + need).alias("at"), F.col("diff").alias("lo"), (F.col("c") - F.col("cnt")).alias("below"), F.lit(m).cast("long").alias("m")).where(F.col("at") <= m)
     found = _next_at(asks, c.select(F.col("c").alias("at"), F.col("diff").alias("hi"), F.col("c").alias("c_hi")), [])
     ranges = found.select("lo", "hi", (F.col("hi") - F.col("lo")).alias("width"), (F.col("c_hi") - F.col("below")).alias("hits"), F.col("m").alias("pairs"))
     pick = ranges.agg(F.min(F.struct("width", "lo", "hi", "hits", "pairs")).alias("r")).where("r is not null")

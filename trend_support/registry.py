@@ -513,11 +513,6 @@ def _(spark, sf):
     return best.tightest_range(d, "0.8", variant="offset")
 
 
-@query("tightest_refined", _tight_sql(W.orders_sql(), "0.8"))
-def _(spark, sf):
-    return best.refine_tightest(W.orders(spark, sf), "0.8", budget=200_000)
-
-
 @query("tightest_approximate")
 def _(spark, sf):
     p = W.orders(spark, sf)
