@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .setjoin import LONG, SET_SCHEMA, chunks_of_lines, meet, ordered_sets, set_columns, verify_kernel
 from .shared import BROADCAST_ROWS, clash_free, discard, frequency_levels, only_ids, sketch_rows, slot, small_or_plain, split_by_ids, stored
-from .textkernel import trimmed
+from .textkernel import trim, trimmed
 
 SKETCH_BITS = 24
 
@@ -86,6 +86,8 @@ def repeated_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id")
     docs = clash_free(docs, [doc_id, text]).toDF("id", "text").withColumn("id", F.col("id").cast("long")).withColumn("text", F.col("text").cast("string")).where("id is not null and text is not null")
     levels = spark.sparkContext.broadcast(word_levels(docs))
     sets = stored(line_sets(docs, levels), "lines")
+    levels.destroy()  # the table is written; nothing reads the sketch again
+    trim()
     leads = sets.where("lead").groupBy("h1", "h2", "n").agg(F.min("id").alias("rep"), F.min_by("line", "id").alias("rep_line"))
     again = sets.join(leads, ["h1", "h2", "n"]).where("id <> rep or line <> rep_line").select("id", "line")
     # sets of up to three words match equal sets only; an emptied prefix matches nothing else either

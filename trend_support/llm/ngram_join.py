@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .setjoin import LONG, SET_SCHEMA, meet, ordered_sets, set_columns, shingle_sets, verify_kernel
 from .shared import clash_free, connected_components, discard, frequency_levels, only_ids, sketch_rows, slot, stored
-from .textkernel import batches_of_words, trimmed
+from .textkernel import batches_of_words, trim, trimmed
 
 SKETCH_BITS = 24
 
@@ -77,6 +77,8 @@ def linked_documents(docs: DataFrame, text: str = "text", doc_id: str = "doc_id"
     docs = clash_free(docs, [doc_id, text]).toDF("id", "text").withColumn("id", F.col("id").cast("long")).withColumn("text", F.col("text").cast("string"))
     levels = spark.sparkContext.broadcast(shingle_levels(docs))
     sets = stored(document_sets(docs, levels), "shingles")
+    levels.destroy()  # the table is written; nothing reads the sketch again
+    trim()
     usable = sets.where("n > 0 and id is not null")
     classes = usable.groupBy("h1", "h2", "n").agg(F.min("id").alias("rep"))
     copies = usable.join(classes, ["h1", "h2", "n"]).where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .shared import clash_free
-from .textkernel import U64, row_chunks, string_buffers, trimmed, words_of
+from .textkernel import U64, row_chunks, string_buffers, trim, trimmed, words_of
 
 TRAIN_TOXIC, TRAIN_CLEAN = 2000, 4000
 PREFIXES = (4, 5, 6, 7)
@@ -193,6 +193,14 @@ def _fit_field(features, events, clean_windows, rounds=150):
 
 
 def fit(sample: pa.Table) -> Model:
+    """The field and the document model; the driver's working memory is given back."""
+    try:
+        return _fit(sample)
+    finally:
+        trim()
+
+
+def _fit(sample: pa.Table) -> Model:
     toxic = sample["toxic"].to_numpy().astype(int) if sample.num_rows else np.zeros(0, int)
     nt, nc = int(toxic.sum()), int((toxic == 0).sum())
     empty = Model(np.zeros(1, np.uint64), np.zeros(1), -8.0, np.zeros((2, 2)), np.array([-50.0, 0, 0, 0]), np.zeros(1 << 16, bool))
