@@ -103,6 +103,19 @@ def test_wrapper_marks_optional_and_repeated_parts():
     assert "!div.ad?" in text and "li+" in text and "article" in text and "article?" not in text
 
 
+def _main_text(spark, pages, host="http://h.example/"):
+    out = wrappers.main_text(spark.createDataFrame([(i, f"{host}{i}", p) for i, p in enumerate(pages)], "page_id long, url string, html string"))
+    return [r.text for r in sorted(out.collect())]
+
+
+def test_pages_without_article_keep_their_text_on_mixed_hosts(spark):
+    div = '<body><div class="story"><p>Long text of this page, told at length</p></div>%s</body>'
+    pages = ["<body><nav>n</nav><article><p>A</p></article><div>other</div></body>", div % "", div % '<article class="comment">reader</article>', div % '<article class="teaser">more</article>', "<body><main><p>m</p></main><div>longer than main</div></body>"]
+    got = _main_text(spark, pages)
+    long = "Long text of this page, told at length"
+    assert got == ["A\nother", long, long, long + "\nmore", "m"]
+
+
 def _encode(texts, k, alpha=1.0, seed=1):
     model = open(P.MODEL, "rb").read()
     batch = pa.record_batch([pa.array(range(len(texts)), pa.int64()), pa.array(texts, pa.string())], names=["id", "text"])

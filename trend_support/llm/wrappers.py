@@ -4,9 +4,10 @@ A page is a stream of tags and texts. Adjacent equal stretches of the stream are
 one repeated group, and a host's distinct folded streams are aligned one after another: what they share stays
 required, what only some have becomes optional, a group that repeats somewhere becomes
 repeated, and texts are slots. The outcome is the host's wrapper. Its slots are then
-labelled by their place in it: content are slots in the article (or main) element that aren't inside a menu,
-header, footer, sidebar, notice, advert, form or comment list; hosts whose wrapper has neither element
-fall back on all of body with the same exclusions. Every page is read with its host's wrapper.
+labelled by their place in it: content are slots that aren't inside a menu, header, footer, sidebar, notice,
+advert, form or comment list. Each page for itself is narrowed to its main element where that has text, or to
+its articles where they hold most of the text; any other page falls back on all of body with the same exclusions.
+Every page is read with its host's wrapper.
 
 Alignment is hierarchical (SHARDS parts of a host's streams, then the parts), and takes in only distinct
 streams with their counts, so one host may hold most pages. No page is left out.
@@ -172,14 +173,13 @@ def expression(items: list[Item], n: int) -> str:
     return " ".join(s + ("+" if plus else "") + ("?" if count < n else "") for s, count, plus in items)
 
 
-def slot_labels(items: list[Item]) -> dict[str, bool]:
-    """Path of each text slot -> whether it is content."""
-    has_main = any(s.lstrip("!").split(".")[0] in ("article", "main") for s, _, _ in items)
-    labels: dict[str, bool] = {}
+def slot_labels(items: list[Item]) -> dict[str, int]:
+    """Path of each text slot -> its place, as place() gives it."""
+    labels: dict[str, int] = {}
     stack: list[str] = []
     for s, _, _ in items:
         if s == "#text":
-            labels[">".join(stack)] = is_content(tuple(stack), has_main)
+            labels[">".join(stack)] = place(tuple(stack))
         elif s.startswith("/"):
             names = [x.lstrip("!").split(".")[0] for x in stack]
             if s[1:] in names:
@@ -192,38 +192,50 @@ def slot_labels(items: list[Item]) -> dict[str, bool]:
     return labels
 
 
-def is_content(path: tuple[str, ...], has_main: bool) -> bool:
+def place(path: tuple[str, ...]) -> int:
+    """0: in furniture or a title; else 3: in a main element, 2: in an article, 1: elsewhere."""
     names = [x.lstrip("!").split(".")[0] for x in path]
-    inside = any(n in ("article", "main") for n in names) if has_main else True
-    first = next((i for i, n in enumerate(names) if n in ("article", "main")), 0) if has_main else 0
-    return inside and not any(x.startswith("!") for x in path[first:]) and not (has_main and any(x.startswith("!") for x in path[:first])) and "title" not in names
+    if "title" in names or any(x.startswith("!") for x in path):
+        return 0
+    return 3 if "main" in names else 2 if "article" in names else 1
 
 
-def extract(page: str, labels: dict[str, bool], has_main: bool) -> str:
+def chosen(blocks: list[tuple[int, str]]) -> list[str]:
+    """A page's content of its blocks (place, text): main if it has text, articles that hold most of the text, else all but furniture."""
+    size = [0] * 4
+    for at, text in blocks:
+        size[at] += len(text)
+    least = 3 if size[3] else 2 if size[2] > size[1] else 1
+    return [text for at, text in blocks if at >= least]
+
+
+def extract(page: str, labels: dict[str, int]) -> str:
     """Content blocks in page order, one a line; white space inside a block becomes one space."""
-    blocks: list[str] = []
+    blocks: list[tuple[int, str]] = []
     now: list[str] = []
+    at = 0
 
     def close():
         text = " ".join("".join(now).split())
         now.clear()
         if text:
-            blocks.append(text)
+            blocks.append((at, text))
 
     for event, _, path, text in walk(page):
         if event == "text":
             key = ">".join(path)
-            good = labels.get(key)
-            if good is None:
-                good = labels[key] = is_content(path, has_main)
-            if good:
+            found = labels.get(key)
+            if found is None:
+                found = labels[key] = place(path)
+            at = found
+            if at:
                 now.append(html_codec.unescape(text) if "&" in text else text)
         elif event == "break":
             now.append(" ")
         else:
             close()
     close()
-    return "\n".join(blocks)
+    return "\n".join(chosen(blocks))
 
 
 def _streams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -247,8 +259,7 @@ def _first_level(key, table):
 def _second_level(key, table):
     rows = sorted(zip(table["items"].to_pylist(), table["n"].to_pylist(), strict=True), key=lambda r: (-r[1], r[0]))
     items, n = merged([([tuple(x) for x in json.loads(t)], k) for t, k in rows])
-    main = any(s.lstrip("!").split(".")[0] in ("article", "main") for s, _, _ in items)
-    return pa.table({"host": [key[0].as_py()], "wrapper": [expression(items, n)], "labels": [json.dumps({"main": main, "slots": slot_labels(items)})], "pages": [n]})
+    return pa.table({"host": [key[0].as_py()], "wrapper": [expression(items, n)], "labels": [json.dumps(slot_labels(items))], "pages": [n]})
 
 
 def infer_wrappers(pages: DataFrame) -> DataFrame:
@@ -267,9 +278,8 @@ def _extract_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
             if labels not in known:
                 if len(known) > 4096:
                     known.clear()
-                known[labels] = json.loads(labels) if labels else {"main": False, "slots": {}}
-            w = known[labels]
-            texts.append(extract(page.as_py(), w["slots"], w["main"]) if page.is_valid else "")
+                known[labels] = json.loads(labels) if labels else {}
+            texts.append(extract(page.as_py(), known[labels]) if page.is_valid else "")
         text = pa.array(texts, pa.string())
         yield pa.record_batch([batch["page_id"], batch["url"], text, pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
