@@ -116,6 +116,20 @@ def test_pages_without_article_keep_their_text_on_mixed_hosts(spark):
     assert got == ["A\nother", long, long, long + "\nmore", "m"]
 
 
+def test_elements_end_as_in_html_and_compound_names_hide_nothing(spark):
+    pages = [
+        '<p>one <svg class="i"/> two</p><p>three</p>',
+        "<html><head><title>T</title><script>var t='<p>';</script><meta charset=x><body><p>body</p>",
+        "<head><title>T</title><p>body</p>",
+        '<p>a<iframe src="x"/>b</p><iframe src="y"></iframe><p>c<canvas/>d<object/>e<template/>f</p>',
+        "<p>a <button>b</p><p>c <svg><g><svg/></g>x</svg>d</p><script>e",
+        '<body class="modal"><article class="post has-comments"><h2 class="section-header">h</h2><p>t</p><div class="comments">c</div></article>',
+        '<main class="with-sidebar"><p>t</p><div class="cookie-banner">c</div></main>',
+        '<article class="widget"><p>only</p></article>',
+    ]
+    assert _main_text(spark, pages) == ["one two\nthree", "body", "body", "a b\nc d e f", "a\nc d", "h\nt", "t", "only"]
+
+
 def _encode(texts, k, alpha=1.0, seed=1):
     model = open(P.MODEL, "rb").read()
     batch = pa.record_batch([pa.array(range(len(texts)), pa.int64()), pa.array(texts, pa.string())], names=["id", "text"])

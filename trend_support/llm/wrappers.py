@@ -34,7 +34,17 @@ from .shared import clash_free, stored
 
 SHARDS = 64
 BROADCAST_BYTES = 4 << 20
-_DROP = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|iframe|select|button|textarea|object|canvas|head)\b.*?(?:</\1\s*>|\Z)|<[!?][^>]*>", re.S | re.I)
+_HIDDEN = re.compile(r"<!--|<(script|style|noscript|template|svg|iframe|select|button|textarea|object|canvas|head)(?=[\s/>])([^>]*)>|<[!?][^>]*>", re.I)
+_COMMENT = re.compile(r"<!--(?:-?>|.*?(?:--!?>|\Z))", re.S)
+_IN_HEAD = re.compile(
+    r"\s+|<!--.*?(?:-->|\Z)|<(title|script|style|noscript|template)(?=[\s/>])[^>]*>.*?</\1\s*>|<title[^>]*>[^<]*"
+    r"|<(?:meta|link|base|basefont|bgsound)(?=[\s/>])[^>]*>|</(?!(?:body|html|br)[\s>])[a-z][^>]*>",
+    re.S | re.I,
+)
+_BLOCK = re.compile(
+    r"</?(?:address|article|aside|blockquote|body|center|dd|details|div|dl|dt|fieldset|figcaption|figure|footer|form|h[1-6]|header|hr|html|li|main|menu|nav|ol|p|pre|section|table|tbody|td|tfoot|th|thead|tr|ul)(?=[\s/>])",
+    re.I,
+)
 _SPLIT = re.compile(r"(</?[a-zA-Z][^>]*>)")
 _TAG = re.compile(r"<(/?)([a-zA-Z][\w:-]*)(.*)>", re.S)
 _ATTR = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
@@ -43,6 +53,8 @@ _REPEAT = re.compile(r"(.{1,12}?)(?:\1)+", re.S)
 # HTML elements by kind, and words of class, id or role that name page furniture.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr img".split())
+RAW = frozenset("script style textarea iframe".split())
+WHOLE = frozenset("html body main".split())
 FURNITURE = frozenset("nav header footer aside form menu dialog".split())
 FURNITURE_WORDS = frozenset(
     "ad ads adv advert advertisement advertisements adsense banner promo promotion sponsor sponsored nav navbar navigation menu breadcrumb breadcrumbs header masthead footer sidebar "
@@ -59,10 +71,15 @@ def symbol(tag: str) -> tuple[str, str, bool]:
     if closing:
         return "close", name, False
     words = sorted({w for found in _ATTR.findall(rest) for part in found for w in part.lower().split()}) if "=" in rest else []
-    bare = {p for w in words for p in re.split(r"[-_\d]+", w)}
     full = ".".join([name, *[re.sub(r"\d+", "#", w) for w in words]])
     kind = "void" if name in VOID or rest.rstrip().endswith("/") and name not in ("p", "div") else "open"
-    return kind, full, name in FURNITURE or bool(bare & FURNITURE_WORDS)
+    return kind, full, name in FURNITURE or name not in WHOLE and any(map(_names_furniture, words))
+
+
+def _names_furniture(word: str) -> bool:
+    """Whether each part of a word names furniture: 'comments' and 'cookie-banner', not 'has-comments' or 'section-header'."""
+    parts = [p for p in re.split(r"[-_\d]+", word) if p]
+    return bool(parts) and FURNITURE_WORDS.issuperset(parts)
 
 
 def _cached(tag: str) -> tuple[str, str, bool]:
@@ -79,10 +96,66 @@ def _bare(tag: str) -> str:
     return _HREF.sub("", tag)
 
 
+@functools.cache
+def _tags_of(name: str) -> re.Pattern:
+    return re.compile(rf"<(/?){name}(?=[\s/>])([^>]*)>", re.I)
+
+
+def _closed(page: str, name: str) -> dict[int, int]:
+    """Start of each element of that name that is closed by name -> its end; they may nest."""
+    ends: dict[int, int] = {}
+    opened: list[int] = []
+    for m in _tags_of(name).finditer(page):
+        if not m[1]:
+            if not (name == "svg" and m[2].endswith("/")):
+                opened.append(m.start())
+        elif opened:
+            ends[opened.pop()] = m.end()
+    return ends
+
+
+def visible(page: str) -> str:
+    """The page without comments, head and elements that show no text, each ended as HTML does.
+
+    A head ends at the first thing that can't stand in it. A self-closed element ends at once, other than svg
+    only if its name isn't closed before it is opened again. Of elements never closed, those of raw text run to the end of
+    the page, and others to the next block.
+    """
+    out: list[str] = []
+    ends: dict[str, dict[int, int]] = {}
+    at = 0
+    while m := _HIDDEN.search(page, at):
+        out.append(page[at : m.start()])
+        at, name = m.end(), (m[1] or "").lower()
+        if not name:
+            if m[0] == "<!--":
+                at = _COMMENT.match(page, m.start()).end()
+        elif name == "head":
+            while inner := _IN_HEAD.match(page, at):
+                at = inner.end()
+        elif m[2].endswith("/"):
+            after = None if name == "svg" else _tags_of(name).search(page, at)
+            if after and after[1]:
+                at = after.end()
+        elif name in RAW:
+            after = next((x for x in _tags_of(name).finditer(page, at) if x[1]), None)
+            at = after.end() if after else len(page)
+        else:
+            if name not in ends:
+                ends[name] = _closed(page, name)
+            end = ends[name].get(m.start())
+            if end is None:
+                after = _BLOCK.search(page, at)
+                end = after.start() if after else len(page)
+            at = end
+    out.append(page[at:])
+    return " ".join(out)
+
+
 def walk(page: str) -> Iterator[tuple[str, str, tuple[str, ...], str]]:
     """(event, symbol, path, text): 'text' with its path, 'block' at block borders, 'tag' for the stream."""
     stack: list[tuple[str, str]] = []
-    for i, part in enumerate(_SPLIT.split(_DROP.sub(" ", page))):
+    for i, part in enumerate(_SPLIT.split(visible(page))):
         if not i % 2:
             if part and not part.isspace():
                 yield "text", "", tuple(s for _, s in stack), part
@@ -193,19 +266,23 @@ def slot_labels(items: list[Item]) -> dict[str, int]:
 
 
 def place(path: tuple[str, ...]) -> int:
-    """0: in furniture or a title; else 3: in a main element, 2: in an article, 1: elsewhere."""
+    """0: in furniture or a title; else 1: in an article that is named as furniture, 4: in a main element, 3: in an article, 2: elsewhere."""
     names = [x.lstrip("!").split(".")[0] for x in path]
-    if "title" in names or any(x.startswith("!") for x in path):
+    marked = {n for n, x in zip(names, path, strict=True) if x.startswith("!")}
+    if "title" in names or marked - {"article"}:
         return 0
-    return 3 if "main" in names else 2 if "article" in names else 1
+    return 1 if marked else 4 if "main" in names else 3 if "article" in names else 2
 
 
 def chosen(blocks: list[tuple[int, str]]) -> list[str]:
-    """A page's content of its blocks (place, text): main if it has text, articles that hold most of the text, else all but furniture."""
-    size = [0] * 4
+    """A page's content of its blocks (place, text): main if it has text, articles that hold most of the text, else all but furniture.
+
+    Articles that are named as furniture count only where nothing else has text.
+    """
+    size = [0] * 5
     for at, text in blocks:
         size[at] += len(text)
-    least = 3 if size[3] else 2 if size[2] > size[1] else 1
+    least = 4 if size[4] else 3 if size[3] > size[2] else 2 if size[2] else 1
     return [text for at, text in blocks if at >= least]
 
 
