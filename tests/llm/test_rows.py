@@ -130,6 +130,19 @@ def test_elements_end_as_in_html_and_compound_names_hide_nothing(spark):
     assert _main_text(spark, pages) == ["one two\nthree", "body", "body", "a b\nc d e f", "a\nc d", "h\nt", "t", "only"]
 
 
+def test_fixed_text_of_the_wrapper_goes_and_slots_stay(spark):
+    def page(i, state="open", notice="<p>Printed from our archive</p>", n=3):
+        return f"<article><h1>Head {i}</h1><div>{state}</div>" + "".join(f"<p>story {i} part {j} told at length</p>" for j in range(n)) + notice + "</article>"
+
+    pages = [page(0), page(1, n=1), page(2, n=5), page(3, state="closed"), page(4, notice="")]
+    got = _main_text(spark, pages)
+    for i, n in enumerate([3, 1, 5, 3, 3]):  # optional notice: gone; a place with two values: a slot
+        want = [f"Head {i}", "closed" if i == 3 else "open", *(f"story {i} part {j} told at length" for j in range(n))]
+        assert got[i] == "\n".join(want)
+    copies = [f"<article><h1>Same</h1><p>the whole story is the same</p><p>{i}</p></article>" for i in range(5)]
+    assert _main_text(spark, copies) == [f"Same\nthe whole story is the same\n{i}" for i in range(5)]
+
+
 def _encode(texts, k, alpha=1.0, seed=1):
     model = open(P.MODEL, "rb").read()
     batch = pa.record_batch([pa.array(range(len(texts)), pa.int64()), pa.array(texts, pa.string())], names=["id", "text"])
