@@ -163,6 +163,19 @@ def test_pieces_round_trip():
     assert len(by[0]) == 1 and by[0][0]["inclusion"] == 1
 
 
+def test_a_segmentation_far_below_the_other_is_found():
+    texts = ["a", "I", "a b"]
+    rows, voc = _encode(texts, 2)
+    by = collections.defaultdict(list)
+    for r in rows:
+        assert voc.decode(r["ids"]).decode() == texts[r["id"]]
+        by[r["id"]].append(r)
+    for i in (0, 1):
+        one, two = by[i]
+        assert one["ids"] != two["ids"] and two["log_prob"] < -15 and one["inclusion"] == two["inclusion"] == 1
+    assert len({tuple(r["ids"]) for r in by[2]}) == 2
+
+
 def test_samples_follow_the_lattice_without_replacement():
     n = 3000
     rows, _ = _encode(["ab c"] * n, 3)

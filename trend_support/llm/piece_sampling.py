@@ -24,6 +24,7 @@ from __future__ import annotations
 
 import copy
 import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -329,6 +330,25 @@ def _ordered(walks, steps, ids, n):
     return out, first
 
 
+def _log_rests(lat, root, codes, first, words) -> np.ndarray:
+    """Log mass of all segmentations but the drawn one, summed over the arcs that leave it; -inf where there is none.
+
+    The drawn ones have almost all the mass, so words of one root share it.
+    """
+    roots, one, back = np.unique(root[words], return_index=True, return_inverse=True)
+    out = np.full(len(roots), -np.inf)
+    for i, (node, word) in enumerate(zip(roots.tolist(), words[one].tolist(), strict=True)):
+        mass, before = 0.0, 0.0
+        for n in _lengths(lat, node, codes[first[word] : first[word + 1]]):
+            row = lat.log_p[lat.node[node]].astype(float)
+            mass += math.exp(before) * (np.exp(row[: n - 1]).sum() + np.exp(row[n:]).sum())
+            before += row[n - 1]
+            node += n
+        if mass:
+            out[i] = math.log(mass)
+    return out[back]
+
+
 def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
     """k rounds over the texts of a chunk: per round (codes, arcs per word, alive, log_prob, G), then the thresholds."""
     lat, n_docs, n_words = c.lattices, len(c.bounds) - 1, len(c.start)
@@ -384,7 +404,8 @@ def sample_chunk(c: _Chunk, keys: np.ndarray, k: int) -> list[tuple]:
         lead = before[:-1] - before[c.first[:-1]][c.doc]
         with np.errstate(divide="ignore", invalid="ignore"):
             rest = np.log1p(-np.minimum(np.exp(log_p), 1.0))
-            rest[log_p > -1e-7] = -np.inf
+            sure = np.flatnonzero(log_p > -1e-6)  # 1 - p is rounding here
+            rest[sure] = _log_rests(lat, root, codes, first, sure)
             if r:
                 mass = np.exp(log_p[at_words]) + bars["mass"]
                 rest[at_words] = np.log(np.maximum(1e-12, 1 - mass))
