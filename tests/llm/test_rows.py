@@ -83,6 +83,23 @@ def test_marginals_equal_enumeration():
     assert np.allclose(got, (on / total)[place], atol=1e-9)
 
 
+def test_clean_windows_come_from_the_whole_text_and_caps_draw_at_random(monkeypatch):
+    from trend_support.llm import toxicity
+
+    caught = []
+    real = toxicity._fit_field
+    monkeypatch.setattr(toxicity, "_fit_field", lambda n, events, clean: caught.append((events, clean)) or real(n, events, clean))
+    plain = [" ".join(f"w{i}x{j}" for j in range(20)) for i in range(660)]
+    texts = [p + " badword" for p in plain[:60]] + [p + " badword" * 80 for p in plain[60:80]] + plain[80:]
+    sample = pa.table({"text": texts, "toxic": [1] * 60 + [0] * 600})
+    toxicity.fit(sample)
+    assert sum(any(f) for f, _ in caught[0][1]) >= 10  # the first 13 words have no feature
+    monkeypatch.setattr(toxicity, "EVENT_WINDOWS", 20)
+    toxicity.fit(sample)
+    toxicity.fit(sample.take(list(range(659, -1, -1))))
+    assert len(caught[1][0]) == 20 and caught[1][0] == caught[2][0]
+
+
 PAGE = """<!DOCTYPE html><html><head><title>T &amp; x</title><style>p{}</style><script>var t="</p>";</script></head><body><nav><ul><li><a href="/a">menu</a></li><li><a>more</a></li></ul></nav>
 <!-- ad --><div class="ad">buy</div><article><h1>Head &amp; line</h1><p><b>First  part<br>goes on<p>Second &lt;p&gt;</p><div class="comments"><p>reader says</p></div></article><footer>&copy; foot</footer>"""
 

@@ -5,7 +5,8 @@ sample of labelled rows (TRAIN_TOXIC and TRAIN_CLEAN rows at most, smallest hash
 word of a toxic document is a toxic token if its form, or its first 4 to 7
 bytes, is tied to toxic documents by a likelihood-ratio test. The field has two
 states, learnt weights for those word and prefix features, a bias and a transition
-matrix, fitted on windows around such tokens and on windows of clean documents.
+matrix, fitted on windows around such tokens (EVENT_WINDOWS at most) and on a window at a hashed place of each clean
+document (CLEAN_WINDOWS at most); where there are more, those of the smallest hashes are taken.
 
 Scoring runs forward-backward over every whole text. Words without a feature
 share one emission, so runs of them are powers of one 2 x 2 matrix and only words
@@ -20,6 +21,7 @@ that are null or contradict each other (same doc_id, both labels) aren't learnt
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -35,6 +37,7 @@ TRAIN_TOXIC, TRAIN_CLEAN = 2000, 4000
 PREFIXES = (4, 5, 6, 7)
 MIN_RATIO = 40.0
 WINDOW = 6
+EVENT_WINDOWS, CLEAN_WINDOWS = 20_000, 4000
 _BREAK = np.ones(256, bool)
 _BREAK[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
 
@@ -218,7 +221,7 @@ def _fit(sample: pa.Table) -> Model:
     if not len(features):
         return empty
     model = Model(features, np.ones(len(features)), 0.0, np.zeros((2, 2)), np.zeros(4), _sieve(features))
-    events, clean = [], []
+    events, clean = [], []  # (hash, window)
     for a, _, w in batches_of_text(sample["text"]):
         lists: dict[int, list[int]] = {}
         for at, hh in _feature_hashes(w):
@@ -227,6 +230,7 @@ def _fit(sample: pa.Table) -> Model:
             for i, f in zip(at[maybe][features[pos] == hh[maybe]].tolist(), pos[features[pos] == hh[maybe]].tolist(), strict=True):
                 lists.setdefault(i, []).append(f)
         first = w.first_word()
+        named = [zlib.crc32(t.encode()) for t in sample["text"].slice(a, w.n_texts).to_pylist()]
         taken = -1
         for i in sorted(lists):
             if i <= taken:
@@ -235,18 +239,27 @@ def _fit(sample: pa.Table) -> Model:
             lo, hi = max(first[t], i - WINDOW), min(first[t + 1], i + WINDOW + 1)
             taken = hi
             mark = int(toxic[a + t])
-            events.append(([lists.get(j, []) for j in range(lo, hi)], [int(mark and j in lists) for j in range(lo, hi)]))
+            events.append((_hash(named[t], i - first[t]), ([lists.get(j, []) for j in range(lo, hi)], [int(mark and j in lists) for j in range(lo, hi)])))
         for t in range(w.n_texts):
-            if not toxic[a + t] and first[t + 1] > first[t] and len(clean) < 4000:
-                lo = first[t]
+            if not toxic[a + t] and first[t + 1] > first[t]:
+                lo = first[t] + _hash(named[t], -1) % max(1, first[t + 1] - first[t] - 2 * WINDOW)
                 hi = min(first[t + 1], lo + 2 * WINDOW + 1)
-                clean.append(([lists.get(j, []) for j in range(lo, hi)], [0] * (hi - lo)))
-    model.weights, model.bias, model.transition = _fit_field(len(features), events[:20_000], clean)
+                clean.append((_hash(named[t], -2), ([lists.get(j, []) for j in range(lo, hi)], [0] * (hi - lo))))
+    model.weights, model.bias, model.transition = _fit_field(len(features), _drawn(events, EVENT_WINDOWS), _drawn(clean, CLEAN_WINDOWS))
     stats = np.concatenate([_score_chunk(w, model)[0] for _, _, w in batches_of_text(sample["text"])])
     model.document = _logistic(stats, toxic)
     return model
 
 
+def _hash(text: int, at: int) -> int:
+    return zlib.crc32(f"{text} {at}".encode())
+
+
+def _drawn(windows: list[tuple], most: int) -> list[tuple]:
+    """The windows of the smallest hashes; which they are doesn't depend on the order of the sample."""
+    return [w for _, w in sorted(windows, key=lambda x: x[0])[:most]]
+
+
 def _merged(h: np.ndarray, *counts: np.ndarray) -> tuple[np.ndarray, ...]:
     order = np.argsort(h, kind="stable")
     h = h[order]
