@@ -66,7 +66,7 @@ STAGES = [
     ("piece_sampling", encode),
 ]
 
-#: The toxicity field, its training and the sampled encoding can't be expressed in SQL; tests/llm hold run() against brute force.
+#: The toxicity field, its training and the sampled encoding can't be expressed in SQL; tests/llm check run()'s columns, ids, counts and round trips, not its rows.
 ORACLE_SQL = None
 
 
