@@ -3,9 +3,10 @@
 Words are maximal runs of bytes outside ASCII white space (space, 09-0D).
 UTF-8 never holds those bytes inside a longer code point, so working on bytes
 gives exactly the words of the decoded text. Each word gets a 64-bit hash that
-does not depend on the batch, the chunk or the machine: a polynomial over a
-fixed byte table, computed for a whole chunk by one prefix sum (arithmetic
-wraps at 2**64 and the base is odd, so positions divide out exactly).
+does not depend on the batch, the chunk or the machine, computed for a whole
+chunk eight bytes of every word at a time. Spans that aren't words are hashed by
+a polynomial over a fixed byte table with one prefix sum (arithmetic wraps at
+2**64 and the base is odd, so positions divide out exactly).
 """
 
 from __future__ import annotations
@@ -62,8 +63,6 @@ def _byte_table(lower: bool) -> np.ndarray:
 
 
 _TABLES = {flag: _byte_table(flag) for flag in (False, True)}
-_SPACE = np.zeros(256, bool)
-_SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 _powers: dict[str, np.ndarray] = {}
 
 
@@ -115,37 +114,54 @@ class Words:
     hash: np.ndarray
     n_texts: int
     bounds: np.ndarray
-    prefix: np.ndarray
+    lower: bool
 
     def first_word(self) -> np.ndarray:
         """first[i]..first[i+1] are the words of text i."""
         return np.searchsorted(self.text, np.arange(self.n_texts + 1))
 
+    @functools.cached_property
+    def prefix(self) -> np.ndarray:
+        n = len(self.data)
+        out = np.zeros(n + 1, np.uint64)
+        np.cumsum(_TABLES[self.lower][self.data] * powers(n + 1)[0][:n], out=out[1:])
+        return out
+
     def span_hash(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mix((self.prefix[end] - self.prefix[start]) * powers(len(self.prefix))[1][start])
 
 
-def words_of(data: np.ndarray, bounds: np.ndarray, lower: bool, space: np.ndarray = _SPACE) -> Words:
-    """Words of the texts data[bounds[i]:bounds[i+1]]; texts lie one behind another from byte 0."""
+_LEAD = np.array([(1 << (8 * k)) - 1 for k in range(8)] + [(1 << 64) - 1], np.uint64)  # the first k of eight bytes
+
+
+def _word_hashes(data: np.ndarray, start: np.ndarray, size: np.ndarray, lower: bool) -> np.ndarray:
+    """Hash of data[start:start+size] for each word, from its little-endian groups of eight bytes and its size."""
+    padded = np.zeros(len(data) + 8, np.uint8)
+    padded[: len(data)] = data
+    if lower:
+        padded += ((padded - np.uint8(65)) < np.uint8(26)).view(np.uint8) << np.uint8(5)
+    at = np.ndarray((len(data) + 1,), "<u8", padded, strides=(1,))
+    out = mix(at[start] & _LEAD[np.minimum(size, 8)] ^ (size.astype(np.uint64) * U64(_BASE)))
+    done, left = 8, np.flatnonzero(size > 8)
+    while len(left):
+        group = at[start[left] + done] & _LEAD[np.minimum(size[left] - done, 8)]
+        out[left] = mix(out[left] * U64(_BASE) + group)
+        done += 8
+        left = left[size[left] > done]
+    return out
+
+
+def words_of(data: np.ndarray, bounds: np.ndarray, lower: bool, space: np.ndarray | None = None) -> Words:
+    """Words of the texts data[bounds[i]:bounds[i+1]]; texts lie one behind another from byte 0. space: other breaks than white space, by byte."""
     n = len(data)
-    blank = space[data]
-    first = np.zeros(n + 1, bool)
-    first[bounds] = True
-    solid = ~blank
-    before = np.empty(n, bool)
-    before[:1] = True
-    before[1:] = blank[:-1]
-    start = np.flatnonzero(solid & (before | first[:-1]))
-    after = np.empty(n, bool)
-    after[-1:] = True
-    after[:-1] = blank[1:]
-    end = np.flatnonzero(solid & (after | first[1:])) + 1
-    up, down = powers(n + 1)
-    prefix = np.zeros(n + 1, np.uint64)
-    np.cumsum(_TABLES[lower][data] * up[:n], out=prefix[1:])
-    hashes = mix((prefix[end] - prefix[start]) * down[start])
-    text = np.searchsorted(bounds, start, side="right") - 1
-    return Words(data, start, end, text, hashes, len(bounds) - 1, bounds, prefix)
+    solid = (data != 32) & ((data - np.uint8(9)) > np.uint8(4)) if space is None else ~space.take(data)
+    edge = np.ones(n + 1, bool)  # whether a word may start here, or end
+    np.not_equal(solid[1:], solid[:-1], out=edge[1:-1])
+    edge[bounds] = True
+    start = np.flatnonzero(solid & edge[:-1])
+    end = np.flatnonzero(solid & edge[1:]) + 1
+    text = np.repeat(np.arange(len(bounds) - 1), np.diff(np.searchsorted(start, bounds)))
+    return Words(data, start, end, text, _word_hashes(data, start, end - start, lower), len(bounds) - 1, bounds, lower)
 
 
 def batches_of_words(column: pa.Array, lower: bool) -> Iterator[tuple[int, int, Words]]:
