@@ -1,15 +1,25 @@
 """N-gram Jaccard join: which documents share at least 80 % of their 5-word shingles.
 
-The document by shingle incidence matrix is multiplied with its transpose in
-blocks: a block is the set of documents under one shingle, and only shingles
-that the size-derived bounds can't skip (a document's prefix, see setjoin) are
-multiplied out. Pairs below the size, position and parity bounds are discarded
-at once; the rest get their whole overlap from their whole texts.
+The document by shingle incidence matrix is multiplied with its transpose in blocks,
+in three passes; rows with the same set are one row of the matrix (a class).
+
+1. Column blocks (ranges of shingle hashes, as many as the data needs) count for every
+   document how many of its shingles any other class has. A partner must share
+   0.8 n of n shingles at least, so a document with fewer has none and goes.
+2. Of the rest, documents meet under the shingles that the size bounds can't skip (the
+   prefix in an order by frequency, see setjoin). Size, position and parity bounds
+   discard entries of the product at once; what remains is the product's mask.
+3. Row blocks (one document with up to BLOCK partners) accumulate the overlap count
+   of every entry under the mask over all its shingles; entries below the bound
+   100 * overlap >= 80 * (n1 + n2 - overlap) are dropped.
+
+Column blocks hold 32 bits of a hash beside the block's own; a chance equality
+there only keeps a document that pass 3 then judges by its full 64-bit shingles.
 
 Defined results: a null or empty text, or one of white space, has no shingles and links
-with nothing. Rows with equal doc_id are one document. A row without doc_id gets
-its n_shingles, links with nothing and has a null component_id. Other columns
-of the input play no part.
+with nothing. Rows with equal doc_id are one node, with the shingles of each of
+their texts. A row without doc_id gets its n_shingles, links with nothing and has a
+null component_id. Other columns of the input play no part.
 """
 
 from __future__ import annotations
@@ -21,50 +31,210 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .setjoin import LONG, SET_SCHEMA, meet, ordered_sets, set_columns, shingle_sets, verify_kernel
-from .shared import clash_free, connected_components, discard, frequency_levels, only_ids, sketch_rows, slot, stored
-from .textkernel import batches_of_words, trim, trimmed
+from .setjoin import LONG, SET_SCHEMA, links, meet, ordered_sets, per_segment, set_columns, shingle_sets, text_sets
+from .shared import BROADCAST_ROWS, clash_free, connected_components, discard, frequency_levels, only_ids, sketch_rows, slot, small_or_plain, stored
+from .textkernel import U64, batches_of_words, distinct_in_segments, mix, signed, trim, trimmed, unsigned
+
+SKETCH_BITS = 20  # an order by frequency needs no exact counts
+BLOCK_ENTRIES = 1 << 20  # entries of a column block, on average
+BLOCK = 64  # partners of a document in one row block
+
 
-SKETCH_BITS = 24
+def _class_keys(values: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two hashes of each set of distinct shingles; the first one names its class."""
+    spread = mix(values)
+    return per_segment(np.add, spread, first), per_segment(np.add, mix(spread ^ U64(0x5BD1E995)), first)
+
+
+def _sets(column):
+    """(first row, last row + 1, distinct shingles, where each text's start) by chunks."""
+    for a, b, w in batches_of_words(column, lower=True):
+        yield a, b, *distinct_in_segments(*shingle_sets(w))
+
+
+@trimmed
+def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for a, b, values, first in _sets(batch["text"]):
+            h1, h2 = _class_keys(values, first)
+            yield pa.record_batch([batch["id"].slice(a, b - a), pa.array(np.diff(first).astype(np.int32)), pa.array(signed(h1)), pa.array(signed(h2))], names=["id", "n", "h1", "h2"])
+
+
+# --- pass 1: column blocks -----------------------------------------------------
+
+
+def _raw(x: np.ndarray) -> bytes:
+    return np.ascontiguousarray(x).tobytes()
+
+
+def _blocks_of(bits: int, flush: int):
+    """(block, class keys, shingles of each in the block, 32-bit shingles) of the incidence rows, a few wide rows for many entries."""
+
+    def write(parts: list[tuple]) -> Iterator[pa.RecordBatch]:
+        values, keys, n = (np.concatenate(x) for x in zip(*parts, strict=True))
+        doc = np.repeat(np.arange(len(n)), n)
+        block = (values >> U64(64 - bits)).astype(np.uint32) if bits else np.zeros(len(values), np.uint32)
+        order = np.argsort(block, kind="stable")
+        block, doc = block[order], doc[order]
+        small = (values[order] >> U64(32 - bits)).astype(np.uint32)
+        new = np.ones(len(doc), bool)  # a document's entries of one block lie side by side
+        new[1:] = (doc[1:] != doc[:-1]) | (block[1:] != block[:-1])
+        run = np.flatnonzero(new)
+        count, key, of = np.diff(np.append(run, len(doc))).astype(np.uint32), keys[doc[run]], block[run]
+        edge = np.flatnonzero(np.append(True, of[1:] != of[:-1]))
+        for r0, r1 in zip(edge.tolist(), [*edge[1:].tolist(), len(run)], strict=True):
+            e0, e1 = int(run[r0]), int(run[r1]) if r1 < len(run) else len(doc)
+            yield pa.record_batch([pa.array([int(of[r0])], pa.int32()), pa.array([_raw(key[r0:r1])]), pa.array([_raw(count[r0:r1])]), pa.array([_raw(small[e0:e1])])], names=["block", "keys", "counts", "shingles"])
+
+    @trimmed
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts, size = [], 0
+        for batch in batches:
+            for _, _, values, first in _sets(batch["text"]):
+                if not len(values):
+                    continue
+                n = np.diff(first)
+                parts.append((values, _class_keys(values, first)[0], n))
+                size += len(values)
+                if size >= flush:
+                    yield from write(parts)
+                    parts, size = [], 0
+        if parts:
+            yield from write(parts)
+
+    return run
+
+
+def _merged(rows: list[tuple]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Distinct keys of several wide rows, the number of each row entry's key, and the other columns joined."""
+    keys = np.concatenate([r[0] for r in rows])
+    known, number = np.unique(keys, return_inverse=True)
+    return known, number, [np.concatenate(x) for x in list(zip(*rows, strict=True))[1:]]
+
+
+def _by_group(batches: Iterator[pa.RecordBatch], group: str, columns: list[tuple[str, type]]) -> Iterator[tuple[int, list[tuple]]]:
+    """Groups of wide rows sorted by `group`."""
+    at, held = None, []
+    for batch in batches:
+        names = batch[group].to_pylist()
+        raw = [[np.frombuffer(x.as_buffer(), kind) for x in batch[c]] for c, kind in columns]
+        for name, *row in zip(names, *raw, strict=True):
+            if name != at and held:
+                yield at, held
+                held = []
+            at = name
+            held.append(tuple(row))
+    if held:
+        yield at, held
+
+
+def _shared_counts(parts: int):
+    """Column blocks -> (part, class keys, shingles of the block that other classes have too)."""
+
+    @trimmed
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, rows in _by_group(batches, "block", [("keys", np.uint64), ("counts", np.uint32), ("shingles", np.uint32)]):
+            known, number, (counts, shingles) = _merged(rows)
+            entry = (shingles.astype(np.uint64) << U64(32)) | np.repeat(number, counts).astype(np.uint64)
+            entry.sort()
+            fresh = np.ones(len(entry), bool)  # equal entries: copies, or chance
+            fresh[1:] = entry[1:] != entry[:-1]
+            entry = entry[fresh]
+            same = (entry[1:] >> U64(32)) == (entry[:-1] >> U64(32))
+            several = np.append(False, same) | np.append(same, False)
+            m = np.bincount((entry[several] & U64(0xFFFFFFFF)).astype(np.int64), minlength=len(known)).astype(np.uint32)
+            known, m = known[m > 0], m[m > 0]
+            part = ((known >> U64(40)) % U64(parts)).astype(np.int32)
+            for p in np.unique(part).tolist():
+                yield pa.record_batch([pa.array([p], pa.int32()), pa.array([_raw(known[part == p])]), pa.array([_raw(m[part == p])])], names=["part", "keys", "m"])
+
+    return run
+
+
+@trimmed
+def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for _, rows in _by_group(batches, "part", [("keys", np.uint64), ("m", np.uint32)]):
+        known, number, (m,) = _merged(rows)
+        yield pa.record_batch([pa.array(signed(known)), pa.array(np.bincount(number, weights=m, minlength=len(known)).astype(np.int64))], names=["h1", "m"])
+
+
+def shared_shingles(docs: DataFrame, total: int) -> DataFrame:
+    """(h1, m): how many of a class's shingles some other class has; classes with none are left out."""
+    bits = min(24, max(0, -(-total // BLOCK_ENTRIES) - 1).bit_length())
+    flush = int(np.clip(64 << bits, 1 << 20, 1 << 23))
+    tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    parts = max(1, total // (64 * BLOCK_ENTRIES))
+    wide = docs.select("text").mapInArrow(_blocks_of(bits, flush), "block int, keys binary, counts binary, shingles binary")
+    blocks = wide.repartition(max(1, min(1 << bits, max(tasks, (1 << bits) // 4))), "block").sortWithinPartitions("block")
+    counts = blocks.mapInArrow(_shared_counts(parts), "part int, keys binary, m binary")
+    return counts.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_summed, "h1 long, m long")
+
+
+# --- pass 2: the mask ------------------------------------------------------------
 
 
 @trimmed
 def _count_shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     counts = np.zeros(1 << SKETCH_BITS, np.uint32)
     for batch in batches:
-        for _, _, w in batches_of_words(batch["text"], lower=True):
-            np.add.at(counts, slot(shingle_sets(w)[0], SKETCH_BITS), np.uint32(1))  # occurrences: never fewer than documents
+        for _, _, values, _ in _sets(batch["text"]):
+            np.add.at(counts, slot(values, SKETCH_BITS), np.uint32(1))
     yield from sketch_rows(counts)
 
 
-def shingle_levels(docs: DataFrame) -> np.ndarray:
-    return frequency_levels(docs.select("text").mapInArrow(_count_shingles, "block int, counts binary"), SKETCH_BITS)
-
-
-def document_sets(docs: DataFrame, levels) -> DataFrame:
-    """(id, size, set hash, prefix shingles) of each row."""
+def prefix_shingles(docs: DataFrame, levels) -> DataFrame:
+    """(id, class, size, prefix shingles) of each row."""
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = levels.value
         for batch in batches:
-            for a, b, w in batches_of_words(batch["text"], lower=True):
-                keys, first = ordered_sets(*shingle_sets(w), table, lambda h: slot(h, SKETCH_BITS))
-                columns = {"id": batch["id"].slice(a, b - a), **set_columns(keys, first, drop_single=False)}
+            for a, b, values, first in _sets(batch["text"]):
+                key, _ = _class_keys(values, first)
+                keys, first = ordered_sets(values, first, table, lambda h: slot(h, SKETCH_BITS))
+                columns = {"id": batch["id"].slice(a, b - a), "class": pa.array(signed(key)), **set_columns(keys, first, drop_single=False)}
                 yield pa.record_batch(list(columns.values()), names=list(columns))
 
-    return docs.mapInArrow(run, "id long, " + SET_SCHEMA)
+    return docs.mapInArrow(run, "id long, class long, " + SET_SCHEMA)
 
 
-def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
-    """Pairs (a, b) whose whole texts reach the threshold; the texts of other documents stay where they are."""
-    n = pairs.count()
+# --- pass 3: overlap counts in row blocks ------------------------------------------
+
+
+@trimmed
+def _overlaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by (a, chunk, role): a document's own row, then its partners'. Pairs whose overlap reaches the bound."""
+    at, own = None, np.zeros(0, np.uint64)
+    for batch in batches:
+        a, chunk, role, b = (batch[c].to_numpy() for c in ("a", "chunk", "role", "b"))
+        left, right = [], []
+        for lo in range(0, len(a), 256):
+            sets = text_sets(batch["text"].slice(lo, 256), True)
+            for i, values in enumerate(sets, lo):
+                of = unsigned(np.array([b[i] if role[i] else a[i]]))[0]
+                if not len(values) or _class_keys(values, np.array([0, len(values)]))[0][0] != of:
+                    continue  # another text under the same doc_id
+                if not role[i]:
+                    at, own = (a[i], chunk[i]), values
+                elif at == (a[i], chunk[i]) and links(len(own), len(values), int(np.isin(values, own, assume_unique=True).sum())):
+                    left.append(a[i])
+                    right.append(b[i])
+        if left:
+            yield pa.record_batch([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
+
+
+def masked_product(mask: DataFrame, reps: DataFrame, docs: DataFrame) -> DataFrame:
+    """The pairs (a, b) of classes under the mask whose overlap count reaches the bound; each text goes once to every row block that needs it."""
+    n = mask.count()
     if not n:
-        return pairs
-    ids = pairs.select(F.col("a").alias("id")).unionAll(pairs.select("b")).distinct()
-    texts = only_ids(docs, ids, 2 * n)
-    rows = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("text1")), "a").join(texts.select(F.col("id").alias("b"), F.col("text").alias("text2")), "b")
-    return rows.select("a", "b", "text1", "text2").mapInArrow(verify_kernel(True, ["a", "b"]), "a long, b long")
+        return mask
+    sizes = mask.groupBy("a").agg(F.count("*").alias("n"))
+    cut = mask.join(sizes, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.ceil(F.col("n") / BLOCK)).cast("int").alias("chunk"))
+    units = cut.select("a", "chunk", F.lit(0).alias("role"), "a").distinct().toDF("a", "chunk", "role", "b").unionAll(cut.select("a", "chunk", F.lit(1), "b"))
+    units = stored(units.join(reps.select(F.col("class").alias("b"), "id"), "b").select("id", "a", "chunk", "role", "b"), "units")
+    few = 2 * n <= BROADCAST_ROWS // 4
+    rows = (docs if few else only_ids(docs, units.select("id").distinct(), 2 * n)).join(F.broadcast(units) if few else units, "id")
+    return rows.repartition("a", "chunk").sortWithinPartitions("a", "chunk", "role").select("a", "chunk", "role", "b", "text").mapInArrow(_overlaps, "a long, b long").distinct()
 
 
 def linked_documents(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> tuple[DataFrame, DataFrame]:
@@ -75,49 +245,79 @@ def linked_documents(docs: DataFrame, text: str = "text", doc_id: str = "doc_id"
     """
     spark = docs.sparkSession
     docs = clash_free(docs, [doc_id, text]).toDF("id", "text").withColumn("id", F.col("id").cast("long")).withColumn("text", F.col("text").cast("string"))
-    levels = spark.sparkContext.broadcast(shingle_levels(docs))
-    sets = stored(document_sets(docs, levels), "shingles")
-    levels.destroy()  # the table is written; nothing reads the sketch again
-    trim()
-    usable = sets.where("n > 0 and id is not null")
-    classes = usable.groupBy("h1", "h2", "n").agg(F.min("id").alias("rep"))
-    copies = usable.join(classes, ["h1", "h2", "n"]).where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
-    reps = usable.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi")
+    known = docs.where("id is not null and text is not null")
+    sizes = stored(docs.mapInArrow(_measure, "id long, n int, h1 long, h2 long"), "sizes")
+    usable = sizes.where("n > 0 and id is not null")
+    classes = usable.groupBy("h1", "h2", "n").agg(F.min("id").alias("rep"), F.count("*").alias("rows"), F.max("id").alias("last"))
+    copies = usable.join(classes.where("rep < last"), ["h1", "h2", "n"]).where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    total = int(classes.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0])
+    near = stored(classes.join(shared_shingles(known, total), "h1").where("100 * m >= 80 * n").select(F.col("h1").alias("class"), F.col("rep").alias("id")), "near")
+    n_near = near.count()
+    asked = only_ids(known, near.select("id").distinct(), n_near)
+    levels = spark.sparkContext.broadcast(frequency_levels(asked.select("text").mapInArrow(_count_shingles, "block int, counts binary"), SKETCH_BITS))
+    prefixes = prefix_shingles(asked, levels).join(small_or_plain(near, n_near, BROADCAST_ROWS // 4), ["id", "class"], "left_semi")
     zero = F.lit(0).cast("long")
-    rows = reps.select(F.explode("tokens").alias("token"), "id", F.lit(0).alias("sub"), zero.alias("bits"), zero.alias("bits2"))
-    found = stored(meet(rows, False), "pairs")
-    direct = found.where("kind = 0").select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct()
-    known = docs.where("id is not null")
-    first = stored(_verified(stored(direct, "direct"), known).unionAll(copies), "links")
+    found = stored(meet(prefixes.select(F.explode("tokens").alias("token"), F.col("class").alias("id"), zero.alias("sub"), "bits", "bits2"), False), "pairs")
+    levels.destroy()
+    trim()
+    mask = stored(found.where("kind = 0").select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct(), "mask")
+    found_links = stored(masked_product(mask, near, known), "links")
     open_rows = found.where("kind = 1")
-    links = first
     if open_rows.limit(1).count():
-        part = connected_components(first)
-        rest = stored(_open_pairs(open_rows, part), "open")
-        links = stored(_verified(rest, known).unionAll(first), "links")
+        rest = stored(_open_pairs(open_rows, connected_components(found_links)), "open")
+        more = stored(masked_product(rest, near, known), "links")
+        found_links = found_links.unionAll(more)
+        discard(rest)
     discard(found)
-    return sets.select("id", "n"), links
+    discard(mask)
+    named = found_links.join(near.toDF("a", "ida"), "a").join(near.toDF("b", "idb"), "b").select(F.col("ida").alias("a"), F.col("idb").alias("b"))
+    return sizes.select("id", "n"), stored(named.unionAll(copies), "edges")
 
 
 def _open_pairs(rows: DataFrame, part: DataFrame) -> DataFrame:
-    """Pairs of open groups whose members verification hasn't connected yet."""
-    named = rows.join(part, "id", "left").select("token", "id", "n", "pos", F.coalesce("component_id", "id").alias("c"))
+    """Pairs of open groups whose members the overlaps so far haven't connected."""
+    named = rows.join(part, "id", "left").select("token", "id", "n", "pos", "bits", "bits2", F.coalesce("component_id", "id").alias("c"))
     mixed = named.groupBy("token").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("token")
     named = stored(named.join(mixed, "token", "left_semi"), "mixed")
-    other = named.select("token", F.col("id").alias("b"), F.col("n").alias("n2"), F.col("pos").alias("p2"), F.col("c").alias("c2"))
-    most = F.lit(1) + F.least(F.col("n") - F.col("pos") - 1, F.col("n2") - F.col("p2") - 1)
-    fits = (180 * most >= 80 * (F.col("n") + F.col("n2"))) & (80 * F.greatest("n", "n2") <= 100 * F.least("n", "n2"))
-    pairs = named.join(other, "token").where((F.col("id") < F.col("b")) & (F.col("c") != F.col("c2")) & (fits | (F.greatest("n", "n2") == LONG)))
-    return pairs.select(F.col("id").alias("a"), "b").distinct()
+    other = named.select("token", *[F.col(c).alias(f"{c}_2") for c in ("id", "n", "pos", "bits", "bits2", "c")])
+    pairs = named.join(other, "token").where((F.col("id") < F.col("id_2")) & (F.col("c") != F.col("c_2")) & bounds_in_sql("_2"))
+    return pairs.select(F.col("id").alias("a"), F.col("id_2").alias("b")).distinct()
+
+
+def bounds_in_sql(mark: str):
+    """setjoin.bounds_hold for a row joined with one whose columns end in `mark`."""
+    n, n2, pos, pos2 = F.col("n"), F.col("n" + mark), F.col("pos"), F.col("pos" + mark)
+    need = F.ceil((n + n2) * 80 / 180)
+    most = F.lit(1) + F.least(n - pos - 1, n2 - pos2 - 1)
+    apart = F.bit_count(F.col("bits").bitwiseXOR(F.col("bits" + mark))) + F.bit_count(F.col("bits2").bitwiseXOR(F.col("bits2" + mark)))
+    return ((most >= need) & (80 * F.greatest(n, n2) <= 100 * F.least(n, n2)) & (n + n2 - apart >= 2 * need)) | (F.greatest(n, n2) == LONG)
 
 
 def ngram_jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """One row a document row: doc_id, n_shingles, component_id."""
-    sizes, links = linked_documents(docs, text, doc_id)
-    part = connected_components(links)
-    out = sizes.join(part, "id", "left")
+    sizes, edges = linked_documents(docs, text, doc_id)
+    out = sizes.join(connected_components(edges), "id", "left")
     return out.select(F.col("id").alias("doc_id"), F.col("n").cast("long").alias("n_shingles"), F.coalesce("component_id", "id").alias("component_id"))
 
 
 def op5_ngram_jaccard_join(spark, sf_dir: str) -> DataFrame:
     return ngram_jaccard_components(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+OP5_SQL = r"""
+WITH w AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ \t\n\x0B\f\r]+'), lambda x: x <> '') AS w FROM documents
+), s AS (
+  SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+    ELSE list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) END AS s FROM w
+), e AS (SELECT doc_id, len(s) AS n, unnest(list_transform(s, lambda t: hash(t))) AS x FROM s),
+links AS (
+  SELECT a.doc_id AS a, b.doc_id AS b FROM e a JOIN e b ON a.x = b.x AND a.doc_id <> b.doc_id
+  WHERE 100 * a.n >= 80 * b.n AND 100 * b.n >= 80 * a.n
+  GROUP BY a.doc_id, b.doc_id HAVING 100 * count(*) >= 80 * (any_value(a.n) + any_value(b.n) - count(*))
+), reach AS (
+  WITH RECURSIVE r(id, low) AS (SELECT doc_id, doc_id FROM s UNION SELECT links.b, r.low FROM r JOIN links ON links.a = r.id AND r.low < links.b)
+  SELECT id, min(low) AS low FROM r GROUP BY id
+)
+SELECT s.doc_id, len(s.s)::BIGINT AS n_shingles, reach.low AS component_id FROM s JOIN reach ON reach.id = s.doc_id
+"""

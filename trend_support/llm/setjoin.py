@@ -198,7 +198,7 @@ def _large_group(r: _Rows, a: int, b: int, later_first: bool) -> tuple[np.ndarra
     return np.concatenate(left), np.concatenate(right)
 
 
-PAIR_SCHEMA = "kind int, token long, id long, sub int, n int, pos int, bits long, bits2 long, id2 long, sub2 int"
+PAIR_SCHEMA = "kind int, token long, id long, sub long, n int, pos int, bits long, bits2 long, id2 long, sub2 long"
 
 
 def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
@@ -243,8 +243,8 @@ def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
         s, e = both[a : a + 20_000], slice(a, a + 20_000)
         yield pa.record_batch(
             [
-                pa.array(kind[e]), pa.array(r.token[s]), pa.array(r.id[s]), pa.array(r.sub[s].astype(np.int32)), pa.array(r.n[s].astype(np.int32)), pa.array(r.pos[s].astype(np.int32)),
-                pa.array(signed(r.bits[s])), pa.array(signed(r.bits2[s])), pa.array(id2[e]), pa.array(sub2[e].astype(np.int32)),
+                pa.array(kind[e]), pa.array(r.token[s]), pa.array(r.id[s]), pa.array(r.sub[s]), pa.array(r.n[s].astype(np.int32)), pa.array(r.pos[s].astype(np.int32)),
+                pa.array(signed(r.bits[s])), pa.array(signed(r.bits2[s])), pa.array(id2[e]), pa.array(sub2[e]),
             ],
             names=["kind", "token", "id", "sub", "n", "pos", "bits", "bits2", "id2", "sub2"],
         )
@@ -298,22 +298,21 @@ def text_sets(column: pa.Array, shingles: bool) -> list[np.ndarray]:
     return out
 
 
-def verify_kernel(shingles: bool, keep: list[str]):
-    """For mapInArrow over rows with two texts (text1, text2): the `keep` columns of pairs that reach the threshold."""
+def links(size: int, sizes: np.ndarray, common: np.ndarray) -> np.ndarray:
+    """Whether sets of these sizes with these intersections reach the threshold."""
+    return DEN * common >= NUM * (size + sizes - common)
+
+
+def verify_kernel(keep: list[str]):
+    """For mapInArrow over rows with two lines (text1, text2): the `keep` columns of pairs that reach the threshold."""
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a in range(0, batch.num_rows, 512):
                 part = batch.slice(a, 512)
-                one, two = text_sets(part["text1"], shingles), text_sets(part["text2"], shingles)
-                ok = []
-                for s, t in zip(one, two, strict=True):
-                    if NUM * max(len(s), len(t)) > DEN * min(len(s), len(t)) or not len(s):
-                        ok.append(False)
-                        continue
-                    common = len(np.intersect1d(s, t, assume_unique=True))
-                    ok.append(DEN * common >= NUM * (len(s) + len(t) - common))
+                one, two = text_sets(part["text1"], False), text_sets(part["text2"], False)
+                ok = [bool(len(s)) and bool(links(len(s), len(t), len(np.intersect1d(s, t, assume_unique=True)))) for s, t in zip(one, two, strict=True)]
                 yield pa.record_batch([part[k].filter(pa.array(ok)) for k in keep], names=keep)
 
     return run

@@ -7,7 +7,6 @@ is fixed by its parameters.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -18,14 +17,9 @@ from pyspark.sql import functions as F
 
 from .textkernel import mix, signed, unsigned
 
-_own: dict[str, str] = {}
-
-
 def shared_folder(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; one of our own only where that is unset (tests)."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = _own.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="trend-support-"))
+    """The folder in spark.checkpoint.dir; where that is unset (tests), one in the warehouse, which is shared as well."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
     return f"{base.rstrip('/')}/trend-support"
 
 
