@@ -50,6 +50,19 @@ def test_line_dedup_equals_brute_force(spark):
     assert got == want
 
 
+def test_rows_of_one_id_with_other_texts_are_documents_of_their_own(spark):
+    ids, texts = [1, 5, 5, 5, 5, 9], ["p q r s t", "p q r s t\nu v w", "m n o p2 q2\nz y x", "m n o p2 q2\nz y x", "p q r s t\nu v w", "z y x"]
+    want = sorted([(1, "p q r s t"), (5, "u v w"), (5, "u v w"), (5, "m n o p2 q2\nz y x"), (5, "m n o p2 q2\nz y x"), (9, "")])
+    for parts in (1, 4):
+        assert sorted((r.doc_id, r.text) for r in dedup_lines(docs(spark, texts, ids).repartition(parts)).collect()) == want
+
+
+def test_long_documents_lose_lines_beyond_the_first_words_of_marks(spark):
+    lines = [f"a{i} b{i} c{i}" for i in range(300)]
+    got = {r.doc_id: r.text for r in dedup_lines(docs(spark, ["\n".join(lines[::7]), "\n".join(lines)])).collect()}
+    assert got[1] == "\n".join(x for i, x in enumerate(lines) if i % 7)
+
+
 def test_line_of_four_words_matches_one_of_five(spark):
     out = {r.doc_id: r.text for r in dedup_lines(docs(spark, ["a b c d", "a b c d e", "a b c", "a b c x y"])).collect()}
     assert out == {0: "a b c d", 1: "", 2: "a b c", 3: "a b c x y"}

@@ -5,7 +5,7 @@ from __future__ import annotations
 from .chat_rotation import OP4_SQL, op4_chat_rotation
 from .curve_search import OP9_SQL, op9_curve_neighbours
 from .embedding_dedup import OP2_SQL, op2_embedding_near_dedup
-from .line_dedup import op10_line_dedup
+from .line_dedup import OP10_SQL, op10_line_dedup
 from .ngram_join import OP5_SQL, op5_ngram_jaccard_join
 
 from .source_mixing import OP3_SQL, op3_source_mixing
@@ -34,6 +34,7 @@ ORACLE_SQL: dict[str, str] = {
     "op2_embedding_near_dedup": OP2_SQL,
     "op9_curve_neighbours": OP9_SQL,
     "op5_ngram_jaccard_join": OP5_SQL,
+    "op10_line_dedup": OP10_SQL,
 }
 
 
