@@ -4,7 +4,7 @@ The document by shingle incidence matrix is multiplied with its transpose in blo
 in three passes; rows with the same set are one row of the matrix (a class).
 
 1. Column blocks (ranges of shingle hashes, as many as the data needs) count for every
-   document how many of its shingles any other class has. A partner must share
+   document how many of its shingles other documents have. A partner must share
    0.8 n of n shingles at least, so a document with fewer has none and goes.
 2. Of the rest, documents meet under the shingles that the size bounds can't skip (the
    prefix in an order by frequency, see setjoin). Size, position and parity bounds
@@ -14,7 +14,8 @@ in three passes; rows with the same set are one row of the matrix (a class).
    100 * overlap >= 80 * (n1 + n2 - overlap) are dropped.
 
 Column blocks hold 32 bits of a hash beside the block's own; a chance equality
-there only keeps a document that pass 3 then judges by its full 64-bit shingles.
+there, or a copy in another flush, only keeps a document that pass 3 then judges
+by its full 64-bit shingles.
 
 Defined results: a null or empty text, or one of white space, has no shingles and links
 with nothing. Rows with equal doc_id are one node, with the shingles of each of
@@ -28,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -67,107 +69,122 @@ def _raw(x: np.ndarray) -> bytes:
     return np.ascontiguousarray(x).tobytes()
 
 
-def _blocks_of(bits: int, flush: int):
-    """(block, class keys, shingles of each in the block, 32-bit shingles) of the incidence rows, a few wide rows for many entries."""
+def _row(block: int, flush: int, docs: bytes, values: bytes) -> pa.RecordBatch:
+    return pa.record_batch([pa.array([block], pa.int32()), pa.array([flush], pa.int64()), pa.array([docs]), pa.array([values])], names=["block", "flush", "docs", "values"])
 
-    def write(parts: list[tuple]) -> Iterator[pa.RecordBatch]:
+
+def _blocks_of(bits: int, entries: int):
+    """The incidence matrix in wide rows: (column block, flush, 16-bit row numbers inside the flush, 32 bits of each shingle).
+
+    A flush is a run of texts of one task; its table of class keys travels as a row of its own
+    under a block number beyond all column blocks. Copies inside a flush are one row of the matrix.
+    """
+
+    def write(parts: list[tuple], flush: int) -> Iterator[pa.RecordBatch]:
         values, keys, n = (np.concatenate(x) for x in zip(*parts, strict=True))
-        doc = np.repeat(np.arange(len(n)), n)
+        known, lead = np.unique(keys, return_index=True)
+        number = np.full(len(keys), -1)
+        number[lead] = np.arange(len(known))
+        yield _row((1 << bits) + flush % 997, flush, _raw(known), b"")
+        doc = np.repeat(number, n)
+        values, doc = values[doc >= 0], doc[doc >= 0].astype(np.uint16)
         block = (values >> U64(64 - bits)).astype(np.uint32) if bits else np.zeros(len(values), np.uint32)
         order = np.argsort(block, kind="stable")
-        block, doc = block[order], doc[order]
-        small = (values[order] >> U64(32 - bits)).astype(np.uint32)
-        new = np.ones(len(doc), bool)  # a document's entries of one block lie side by side
-        new[1:] = (doc[1:] != doc[:-1]) | (block[1:] != block[:-1])
-        run = np.flatnonzero(new)
-        count, key, of = np.diff(np.append(run, len(doc))).astype(np.uint32), keys[doc[run]], block[run]
-        edge = np.flatnonzero(np.append(True, of[1:] != of[:-1]))
-        for r0, r1 in zip(edge.tolist(), [*edge[1:].tolist(), len(run)], strict=True):
-            e0, e1 = int(run[r0]), int(run[r1]) if r1 < len(run) else len(doc)
-            yield pa.record_batch([pa.array([int(of[r0])], pa.int32()), pa.array([_raw(key[r0:r1])]), pa.array([_raw(count[r0:r1])]), pa.array([_raw(small[e0:e1])])], names=["block", "keys", "counts", "shingles"])
+        block, doc, small = block[order], doc[order], (values[order] >> U64(32 - bits)).astype(np.uint32)
+        edge = np.flatnonzero(np.append(True, block[1:] != block[:-1]))
+        for e0, e1 in zip(edge.tolist(), [*edge[1:].tolist(), len(block)], strict=True):
+            yield _row(int(block[e0]), flush, _raw(doc[e0:e1]), _raw(small[e0:e1]))
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, size = [], 0
+        flush, parts, size, rows = TaskContext.get().partitionId() << 24, [], 0, 0
         for batch in batches:
             for _, _, values, first in _sets(batch["text"]):
-                if not len(values):
-                    continue
                 n = np.diff(first)
-                parts.append((values, _class_keys(values, first)[0], n))
+                full = n > 0
+                if not full.any():
+                    continue
+                if size >= entries or rows + full.sum() > 1 << 16:
+                    yield from write(parts, flush)
+                    flush, parts, size, rows = flush + 1, [], 0, 0
+                parts.append((values, _class_keys(values, first)[0][full], n[full]))
                 size += len(values)
-                if size >= flush:
-                    yield from write(parts)
-                    parts, size = [], 0
+                rows += int(full.sum())
         if parts:
-            yield from write(parts)
+            yield from write(parts, flush)
 
     return run
 
 
-def _merged(rows: list[tuple]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """Distinct keys of several wide rows, the number of each row entry's key, and the other columns joined."""
-    keys = np.concatenate([r[0] for r in rows])
-    known, number = np.unique(keys, return_inverse=True)
-    return known, number, [np.concatenate(x) for x in list(zip(*rows, strict=True))[1:]]
-
-
-def _by_group(batches: Iterator[pa.RecordBatch], group: str, columns: list[tuple[str, type]]) -> Iterator[tuple[int, list[tuple]]]:
+def _by_group(batches: Iterator[pa.RecordBatch], group: str) -> Iterator[tuple[int, list[dict]]]:
     """Groups of wide rows sorted by `group`."""
     at, held = None, []
     for batch in batches:
-        names = batch[group].to_pylist()
-        raw = [[np.frombuffer(x.as_buffer(), kind) for x in batch[c]] for c, kind in columns]
-        for name, *row in zip(names, *raw, strict=True):
+        for i, name in enumerate(batch[group].to_pylist()):
             if name != at and held:
                 yield at, held
                 held = []
             at = name
-            held.append(tuple(row))
+            held.append({c: batch[c][i] for c in batch.schema.names})
     if held:
         yield at, held
 
 
-def _shared_counts(parts: int):
-    """Column blocks -> (part, class keys, shingles of the block that other classes have too)."""
+def _numbers(rows: list[dict], column: str, kind) -> np.ndarray:
+    return np.concatenate([np.frombuffer(r[column].as_buffer(), kind) for r in rows])
+
+
+def _shared_counts(bits: int):
+    """Column blocks -> per flush (row numbers, how many of the row's shingles in the block other rows have); tables pass through."""
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, rows in _by_group(batches, "block", [("keys", np.uint64), ("counts", np.uint32), ("shingles", np.uint32)]):
-            known, number, (counts, shingles) = _merged(rows)
-            entry = (shingles.astype(np.uint64) << U64(32)) | np.repeat(number, counts).astype(np.uint64)
-            entry.sort()
-            fresh = np.ones(len(entry), bool)  # equal entries: copies, or chance
-            fresh[1:] = entry[1:] != entry[:-1]
-            entry = entry[fresh]
-            same = (entry[1:] >> U64(32)) == (entry[:-1] >> U64(32))
-            several = np.append(False, same) | np.append(same, False)
-            m = np.bincount((entry[several] & U64(0xFFFFFFFF)).astype(np.int64), minlength=len(known)).astype(np.uint32)
-            known, m = known[m > 0], m[m > 0]
-            part = ((known >> U64(40)) % U64(parts)).astype(np.int32)
-            for p in np.unique(part).tolist():
-                yield pa.record_batch([pa.array([p], pa.int32()), pa.array([_raw(known[part == p])]), pa.array([_raw(m[part == p])])], names=["part", "keys", "m"])
+        for block, rows in _by_group(batches, "block"):
+            if block >= 1 << bits:
+                for r in rows:
+                    yield _row(-1, r["flush"].as_py(), r["docs"].as_py(), b"")
+                continue
+            of = np.repeat(np.arange(len(rows)), [len(r["docs"].as_buffer()) // 2 for r in rows])
+            where = (of << 16) | _numbers(rows, "docs", np.uint16)  # one number for a row of the matrix
+            values = _numbers(rows, "values", np.uint32)
+            if len(rows) <= 1 << 16:
+                entry = np.sort((values.astype(np.uint64) << U64(32)) | where.astype(np.uint64))
+                values, where = entry >> U64(32), (entry & U64(0xFFFFFFFF)).astype(np.int64)
+            else:
+                order = np.argsort(values)
+                values, where = values[order], where[order]
+            same = values[1:] == values[:-1]
+            several = where[np.append(False, same) | np.append(same, False)]
+            where, m = np.unique(several, return_counts=True)
+            edge = np.searchsorted(where, np.arange(len(rows) + 1) << 16)
+            for i, (e0, e1) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)):
+                if e1 > e0:
+                    yield _row(block, rows[i]["flush"].as_py(), _raw(where[e0:e1].astype(np.uint16)), _raw(m[e0:e1].astype(np.uint32)))
 
     return run
 
 
 @trimmed
 def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for _, rows in _by_group(batches, "part", [("keys", np.uint64), ("m", np.uint32)]):
-        known, number, (m,) = _merged(rows)
-        yield pa.record_batch([pa.array(signed(known)), pa.array(np.bincount(number, weights=m, minlength=len(known)).astype(np.int64))], names=["h1", "m"])
+    for _, rows in _by_group(batches, "flush"):
+        known = _numbers([r for r in rows if r["block"].as_py() < 0], "docs", np.uint64)
+        counts = [r for r in rows if r["block"].as_py() >= 0]
+        if counts:
+            m = np.bincount(_numbers(counts, "docs", np.uint16), weights=_numbers(counts, "values", np.uint32), minlength=len(known)).astype(np.int64)
+            yield pa.record_batch([pa.array(signed(known[m > 0])), pa.array(m[m > 0])], names=["h1", "m"])
 
 
 def shared_shingles(docs: DataFrame, total: int) -> DataFrame:
-    """(h1, m): how many of a class's shingles some other class has; classes with none are left out."""
+    """(h1, m): at most how many of a class's shingles other classes have; classes with none are left out."""
     bits = min(24, max(0, -(-total // BLOCK_ENTRIES) - 1).bit_length())
-    flush = int(np.clip(64 << bits, 1 << 20, 1 << 23))
+    entries = int(np.clip(64 << bits, 1 << 20, 1 << 22))
     tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    parts = max(1, total // (64 * BLOCK_ENTRIES))
-    wide = docs.select("text").mapInArrow(_blocks_of(bits, flush), "block int, keys binary, counts binary, shingles binary")
+    schema = "block int, flush long, docs binary, values binary"
+    wide = docs.select("text").mapInArrow(_blocks_of(bits, entries), schema)
     blocks = wide.repartition(max(1, min(1 << bits, max(tasks, (1 << bits) // 4))), "block").sortWithinPartitions("block")
-    counts = blocks.mapInArrow(_shared_counts(parts), "part int, keys binary, m binary")
-    return counts.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_summed, "h1 long, m long")
+    counts = blocks.mapInArrow(_shared_counts(bits), schema)
+    sums = counts.repartition("flush").sortWithinPartitions("flush").mapInArrow(_summed, "h1 long, m long")
+    return sums.groupBy("h1").agg(F.max("m").alias("m"))
 
 
 # --- pass 2: the mask ------------------------------------------------------------
