@@ -137,6 +137,10 @@ class Lattices:
         stop = char[hi][word]
         rest = mix((prefix[stop] - prefix[char[at]]) * down[char[at]])
         first, self.node = distinct(rest)
+        order = np.argsort(np.minimum(left[first], 32767).astype(np.int16), kind="stable") if left.max(initial=0) < 32767 else np.argsort(left[first], kind="stable")
+        first, rank = first[order], np.empty(len(order), np.int64)  # nodes by what is left of the word
+        rank[order] = np.arange(len(order))
+        self.node = rank.take(self.node)
         n, at, left, place = len(first), at[first], left[first], first
         self.id = np.full((n, REACH), -1, np.int32)
         weight = np.full((n, REACH), -np.inf, np.float32)
@@ -158,20 +162,22 @@ class Lattices:
             self.id[plain, 0] = -2 - s
             weight[plain, 0] = (e - s) * voc.byte_weight
         beta = np.zeros(n, np.float32)
-        order = np.argsort(np.minimum(left, 32767).astype(np.int16), kind="stable") if left.max(initial=0) < 32767 else np.argsort(left, kind="stable")
-        steps = np.searchsorted(left[order], np.arange(1, int(left.max(initial=0)) + 2))
+        self.log_p, self.cdf = weight, np.zeros((n, REACH), np.float32)
+        self.rests: dict[int, float] = {}
+        steps = np.searchsorted(left, np.arange(1, int(left.max(initial=0)) + 2)).tolist()
         for r in range(1, len(steps)):
-            node = order[steps[r - 1] : steps[r]]
-            if len(node):
-                k = min(r, REACH)
-                x = weight[node, :k] + beta.take(self.node.take(place.take(node)[:, None] + np.arange(1, k + 1)))
-                weight[node, :k] = x
-                top = x.max(axis=1)
-                x -= top[:, None]
-                beta[node] = top + np.log(np.exp(x, out=x).sum(axis=1))
-        self.log_p = weight
-        self.log_p -= beta[:, None]
-        self.cdf = np.cumsum(np.exp(self.log_p), axis=1, dtype=np.float32)
+            some, k = slice(steps[r - 1], steps[r]), min(r, REACH)
+            if some.start == some.stop:
+                continue
+            x = weight[some, :k]
+            x += beta.take(self.node.take(place[some, None] + np.arange(1, k + 1)))
+            top = x.max(axis=1)[:, None]
+            share = np.exp(x - top).cumsum(axis=1, dtype=np.float32)
+            whole = share[:, -1:]
+            beta[some, None] = top + np.log(whole)
+            x -= beta[some, None]
+            self.cdf[some, :k] = share
+            self.cdf[some, k:] = whole
 
     def sample(self, start: np.ndarray, base: np.ndarray):
         """Walks from the places `start`: (walk number, step, id) of every arc, and each walk's log probability."""
@@ -266,14 +272,15 @@ class _Chunk:
         opens[n] = False
         self.start = np.flatnonzero(opens)
         self.finish = np.append(self.start[1:], n)
-        self.doc = np.searchsorted(offsets, self.start, side="right") - 1
+        self.doc = np.repeat(np.arange(len(offsets) - 1), np.diff(np.searchsorted(self.start, offsets)))
         self.prefix = np.zeros(n + 1, np.uint64)
         up, down = powers(n + 1)
         np.cumsum(_TABLES[False][raw] * up[:n], out=self.prefix[1:])
         h = mix((self.prefix[self.finish] - self.prefix[self.start]) * down[self.start])
         first, self.kind = distinct(h)
-        char = np.flatnonzero((raw & 0xC0) != 0x80)
-        self.lattices = Lattices(self.prefix, np.append(char, n), np.searchsorted(char, self.start[first]), np.searchsorted(char, self.finish[first]), voc)
+        lead = (raw & 0xC0) != 0x80
+        seen = np.cumsum(lead, dtype=np.int32)
+        self.lattices = Lattices(self.prefix, np.append(np.flatnonzero(lead), n), seen[self.start[first]].astype(np.int64) - 1, seen[self.finish[first] - 1].astype(np.int64), voc)
         self.first = np.searchsorted(self.doc, np.arange(len(offsets)))
 
     def part(self, a: int, b: int) -> _Chunk:
@@ -333,12 +340,15 @@ def _ordered(walks, steps, ids, n):
 def _log_rests(lat, root, codes, first, words) -> np.ndarray:
     """Log mass of all segmentations but the drawn one, summed over the arcs that leave it; -inf where there is none.
 
-    The drawn ones have almost all the mass, so words of one root share it.
+    The drawn ones have almost all the mass, so words of one root share it, in all rounds and parts.
     """
     roots, one, back = np.unique(root[words], return_index=True, return_inverse=True)
     out = np.full(len(roots), -np.inf)
-    for i, (node, word) in enumerate(zip(roots.tolist(), words[one].tolist(), strict=True)):
-        mass, before = 0.0, 0.0
+    for i, (at, word) in enumerate(zip(roots.tolist(), words[one].tolist(), strict=True)):
+        if at in lat.rests:
+            out[i] = lat.rests[at]
+            continue
+        node, mass, before = at, 0.0, 0.0
         for n in _lengths(lat, node, codes[first[word] : first[word + 1]]):
             row = lat.log_p[lat.node[node]].astype(float)
             mass += math.exp(before) * (np.exp(row[: n - 1]).sum() + np.exp(row[n:]).sum())
@@ -346,6 +356,7 @@ def _log_rests(lat, root, codes, first, words) -> np.ndarray:
             node += n
         if mass:
             out[i] = math.log(mass)
+        lat.rests[at] = out[i]
     return out[back]
 
 
@@ -533,12 +544,13 @@ def encode_kernel(model: bytes, k: int, alpha: float, seed: int):
 
         voc = vocabulary(model, alpha)
         for batch in batches:
-            text = pc.fill_null(batch["text"], "")
-            text = pc.if_else(pc.equal(text, ""), "", pc.binary_join_element_wise(" ", text, ""))
-            keys = mix(pc.fill_null(batch["id"], 0).to_numpy(zero_copy_only=False).view(np.uint64) ^ mix(np.array([seed], np.uint64)))
-            raw, offsets = string_buffers(text)
+            _, offsets = string_buffers(batch["text"])
             for a, b in row_chunks(offsets, LATTICE_BYTES):
-                yield from _encode_rows(batch["id"].slice(a, b - a), raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], keys[a:b], k, voc)
+                part = batch.slice(a, b - a)
+                text = pc.fill_null(part["text"], "")
+                raw, ends = string_buffers(pc.if_else(pc.equal(text, ""), "", pc.binary_join_element_wise(" ", text, "")))
+                keys = mix(pc.fill_null(part["id"], 0).to_numpy(zero_copy_only=False).view(np.uint64) ^ mix(np.array([seed], np.uint64)))
+                yield from _encode_rows(part["id"], raw[ends[0] : ends[-1]], ends - ends[0], keys, k, voc)
 
     return run
 
