@@ -36,6 +36,13 @@ def test_poisson_counts_follow_the_distribution(spark):
     assert abs(counts[1] / 20000 - np.exp(-1)) < 0.01 and abs(counts[2] / 20000 - np.exp(-1) / 2) < 0.01
 
 
+def test_mixing_passes_clashing_names_and_splits_large_means(spark):
+    d = spark.createDataFrame([(i, "a" if i else "b", i, "r", "s") for i in range(2000)], "doc_id long, source string, rate long, mix_source string, Mix_Rate string")
+    out = replicate(d, {"b": 0.75}).toPandas()
+    assert set(d.columns) <= set(out.columns) and (out.rate == out.doc_id).all() and (out.mix_source == "r").all()
+    assert abs((out.source == "b").sum() / 1500 - 1) < 0.1 and sorted(out[out.source == "b"].mix_copy) == list(range(1, (out.source == "b").sum() + 1))
+
+
 def test_rotation_masks_each_speaker_once(spark):
     rows = [(1, 0, "system", "be brief"), (1, 1, "ann", "hi"), (1, 2, "bob", "yo"), (1, 3, "ann", None), (1, 2, None, "who"), (2, 0, "system", "alone"), (None, 0, "ann", "x")]
     df = spark.createDataFrame([(*r, "extra") for r in rows], "conv_id long, turn long, role string, text string, perspective string")

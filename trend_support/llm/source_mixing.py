@@ -8,13 +8,15 @@ by a hash of (seed, doc_id, copy), a global shuffle that a rerun repeats exactly
 
 The uniform number is 52 bits of an MD5 digest, which SQL engines share. The inversion is
 one built-in expression: the number of k with CDF(k) <= u, where k runs to 12
-standard deviations and 25 beyond the mean; a mean above MAX_MEAN is refused rather than cut.
+standard deviations and 25 beyond the mean. A mean above MAX_MEAN is cut into equal parts
+below it, each with a uniform number of its own; their counts add up to the same distribution.
 
 Defined results: documents without source form one source of their own (null). A null doc_id
 hashes like the text 'null'. Sources without a given weight share what the given
 weights leave to 1 in proportion to their sizes; with no weights given, every source gets the
 same share. Rows that repeat a doc_id draw the same number. An empty table stays empty.
-Other columns pass through, whatever their names.
+Other columns pass through, whatever their names; columns named like the two that are
+added (copy number, place) are replaced by these.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import small_or_plain, stored
+from .shared import small_or_plain, stored, unused
 
 MAX_MEAN = 600.0  # exp(-mean) stays a normal double
 
@@ -59,17 +61,24 @@ def repetition_rates(docs: DataFrame, weights: dict[str, float] | None = None, s
     else:
         totals = sizes.agg(F.sum("n").alias("all"), F.count("*").alias("sources"))
         share = F.lit(1.0) / F.col("sources")
-    rate = share * F.col("all") / F.col("n")
-    checked = F.when(rate <= MAX_MEAN, rate).otherwise(F.raise_error(F.lit(f"a source would be repeated more than {MAX_MEAN:g} times on average")).cast("double"))
-    return sizes.crossJoin(F.broadcast(totals)).select("mix_source", "n", checked.alias("rate"))
+    return sizes.crossJoin(F.broadcast(totals)).select("mix_source", "n", (share * F.col("all") / F.col("n")).alias("rate"))
+
+
+def copies_of(mean: Column, seed: Column, doc_id: Column) -> Column:
+    """The document's Poisson count; large means as a sum of independent parts."""
+    parts = F.ceil(mean / MAX_MEAN).cast("int")
+    draw = lambda i: F.when(i == 0, uniform(seed, doc_id)).otherwise(uniform(seed, doc_id, i))
+    many = F.aggregate(F.sequence(F.lit(0), parts - 1), F.lit(0), lambda n, i: n + poisson_count(mean / parts, draw(i)))
+    return F.when(mean <= MAX_MEAN, poisson_count(mean, uniform(seed, doc_id))).otherwise(many)
 
 
 def replicate(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 7, source: str = "source", doc_id: str = "doc_id", copy: str = "mix_copy", order: str = "mix_order") -> DataFrame:
     """docs, each row as often as drawn, with its copy number (from 1) and its place in the shuffle."""
     rates = stored(repetition_rates(docs, weights, source), "rates")
-    joined = docs.join(small_or_plain(rates.select("mix_source", "rate"), rates.count()), F.col(f"`{source}`").eqNullSafe(F.col("mix_source")))
-    n = poisson_count(F.col("rate"), uniform(F.lit(seed), F.col(f"`{doc_id}`")))
-    copies = joined.withColumn(copy, F.explode(F.when(n > 0, F.sequence(F.lit(1), n)))).drop("mix_source", "rate")
+    name, rate, n = (unused(docs, c) for c in ("mix_source", "mix_rate", "mix_n"))
+    joined = docs.join(small_or_plain(rates.select(F.col("mix_source").alias(name), F.col("rate").alias(rate)), rates.count()), F.col(f"`{source}`").eqNullSafe(F.col(name)))
+    drawn = joined.withColumn(n, copies_of(F.col(rate), F.lit(seed), F.col(f"`{doc_id}`")))
+    copies = drawn.where(F.col(n) > 0).withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(n)))).drop(name, rate, n)
     key = F.md5(F.concat_ws(":", F.lit(str(seed)), F.lit("order"), F.coalesce(F.col(f"`{doc_id}`").cast("string"), F.lit("null")), F.col(copy).cast("string")))
     placed = copies.withColumn(order, key)
     return placed.repartition(F.col(order)).sortWithinPartitions(order)
