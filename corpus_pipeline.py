@@ -7,19 +7,19 @@ as the next one's input. All but the last return the columns of documents.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from trend_support.llm.line_dedup import dedup_lines
 from trend_support.llm.ngram_join import ngram_jaccard_components
 from trend_support.llm.piece_sampling import sampled_segmentations
-from trend_support.llm.shared import small_or_plain, stored
+from trend_support.llm.shared import small_or_plain, stored, unused
 from trend_support.llm.source_mixing import TARGET, replicate
 from trend_support.llm.toxicity import without_toxic
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the toxicity field scores below 0.5."""
+    """Documents that the toxicity field scores below 0.5; null and empty texts have no toxic word and stay."""
     return without_toxic(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
@@ -36,25 +36,31 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of the smallest doc_id, of each group linked by 5-word shingles at 0.8; rows without doc_id stay."""
+    """One document, that of the smallest doc_id, of each group linked by 5-word shingles at 0.8; rows without doc_id stay.
+
+    Of rows that repeat that doc_id, one for each different text stays, the one with the smallest hash of the whole row.
+    """
     groups = stored(ngram_jaccard_components(docs), "groups")
     extra = groups.where("doc_id <> component_id").select("doc_id").distinct()
     kept = docs.join(small_or_plain(extra, extra.count()), "doc_id", "left_anti")
     twice = groups.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id")
     n_twice = twice.count()
-    if n_twice:  # rows that repeat a doc_id are one document
+    if n_twice:
         again = small_or_plain(twice, n_twice)
-        kept = kept.join(again, "doc_id", "left_anti").unionByName(kept.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+        place, row = unused(docs, "place"), [F.col(f"`{c}`") for c in docs.columns]
+        first = Window.partitionBy("doc_id", "text").orderBy(F.xxhash64(*row), *[c.cast("string") for c in row])
+        one = kept.join(again, "doc_id", "left_semi").withColumn(place, F.row_number().over(first)).where(F.col(place) == 1).drop(place)
+        kept = kept.join(again, "doc_id", "left_anti").unionByName(one)
     return kept.select(docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents replicated to the target source weights and globally shuffled."""
+    """Documents replicated to the target source weights and globally shuffled; rows that repeat a doc_id draw the same number of copies."""
     return replicate(docs, TARGET).select(docs.columns)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Two sampled segmentations of each document, without replacement."""
+    """Two sampled segmentations of each document, without replacement; one without pieces for a null or empty text."""
     return sampled_segmentations(docs, k=2).withColumnRenamed("id", "doc_id")
 
 
