@@ -36,20 +36,48 @@ def test_near_dedup_equals_brute_force(spark):
     assert got[None].n_links == 0
 
 
-def test_search_is_exact_when_widened_and_windows_alone_are_measured(spark):
-    df, x = table(spark, 600, 16, 5)
-    out = nearest_neighbours(df, lambda i: i % 20 == 0, k=5)
+def _neighbours(df, n, **how):
     got = {}
-    for r in out.orderBy("query_id", "rank").collect():
+    for r in nearest_neighbours(df, lambda i: i % n == 0, **how).orderBy("query_id", "rank").collect():
         got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+    return got
+
+
+def test_search_by_windows_and_exhaustive_mode_against_brute_force(spark):
+    df, x = table(spark, 600, 16, 5)
     d = np.sqrt(((x[::20, None] - x[None]) ** 2).sum(-1))
+    windows, every = _neighbours(df, 20, k=5), _neighbours(df, 20, k=5, exhaustive=True)
+    hit = 0
     for q, row in zip(range(0, 600, 20), d, strict=True):
         row[q] = np.inf
         want = sorted((v, i) for i, v in enumerate(row))[:5]
-        assert [i for i, _ in got[q]] == [i for _, i in want]
-        assert np.allclose([s for _, s in got[q]], [v for v, _ in want])
-    plain = nearest_neighbours(df, lambda i: i % 20 == 0, k=5, widen=False)
-    assert plain.count() == 30 * 5
+        assert [i for i, _ in every[q]] == [i for _, i in want]
+        assert np.allclose([s for _, s in every[q]], [v for v, _ in want])
+        assert np.allclose([s for _, s in windows[q]], [row[i] for i, _ in windows[q]])
+        hit += len({i for i, _ in windows[q]} & {i for _, i in want})
+    assert hit >= 0.9 * 30 * 5
+
+
+def test_windows_of_structured_vectors_read_few_rows(spark, monkeypatch):
+    """A short block holds the neighbours; in any other order than the curves' it doesn't."""
+    from trend_support.llm import curve_search as C
+
+    rng = np.random.default_rng(8)
+    x = rng.standard_normal((6000, 4)) @ rng.standard_normal((4, 32))
+    df = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<double>")
+    lengths = []
+    monkeypatch.setattr(C, "BLOCKS", [2**i for i in range(3, 20)])
+    real = C.block_length
+    monkeypatch.setattr(C, "block_length", lambda *a: lengths.append(real(*a)) or lengths[-1])
+    got = _neighbours(df, 100)
+    d = ((x[::100, None] - x[None]) ** 2).sum(-1)
+    d[np.arange(60), np.arange(0, 6000, 100)] = np.inf
+    best = np.argsort(d, axis=1)[:, :10]
+    recall = np.mean([len({i for i, _ in got[q * 100]} & set(b.tolist())) / 10 for q, b in enumerate(best)])
+    assert recall >= 0.95 and lengths[0][0] <= 64 and lengths[0][1] >= C.TARGET
+    ranks = [(c, int(r), i) for c in range(C.CURVES) for i, r in enumerate(rng.permutation(6000))]
+    truth = [(q * 100, int(i)) for q, b in enumerate(best) for i in b]
+    assert real(spark.createDataFrame(ranks, "curve int, rank long, id long"), truth)[0] > lengths[0][0]
 
 
 def test_few_candidates_and_empty_tables(spark):

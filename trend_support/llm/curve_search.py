@@ -1,20 +1,22 @@
 """Approximate nearest neighbours on shifted space-filling curves.
 
-Vectors are projected to DIMS coordinates; each curve rotates and shifts the
-cube, orders the projected vectors by their Hilbert key and is range-partitioned
-in Spark. On every curve a query is held against the blocks of rows around it
-(the neighbouring key window); the windows of all curves are merged and reranked
-by exact distance. That gives a good k-th distance r for each query, but in many dimensions
-alone not a recall of 0.9. So the window on the first curve is then widened to every block
-whose ball (centre and radius over its rows) reaches within r of the query: on
-clustered vectors few, on unstructured ones most. With widen=True recall is 1 up
-to rounding; widen=False leaves the plain windows, whose recall can be measured.
-
-Queries and rows meet in blocks (BLOCK rows with CHUNK queries at most), never row by row.
+Each of CURVES curves rotates the vectors, takes DIMS coordinates, spreads them evenly (by
+quantiles of a bounded sample), shifts the cube and orders all rows by their Hilbert
+key; Spark range-partitions the keys, and rows are numbered over partition borders.
+On every curve a query's window is the block of rows it stands in and the block on
+either side. The windows of all curves are merged, and the candidates reranked by exact distance.
+
+The block length is measured, not guessed: for up to SAMPLE queries (those with the smallest
+hashes) the true neighbours are found among all rows, and the shortest block with which the windows
+hold TARGET of them is taken. On data with structure a short one does; on vectors spread evenly in
+64 dimensions about a third of the rows get read for 0.95. Work grows with queries * CURVES * block.
+
+exhaustive=True compares every query with every row, in blocks, instead (the exact mode).
 
 Defined results: vectors that are null, empty, zero or hold null or non-finite
 components, rows without vec_id, and vectors of another length than the query take no
-part. Equal distances go to the smaller vec_id; rows repeating a vec_id count once, with their nearest vector.
+part. Equal distances go to the smaller vec_id; rows repeating a vec_id count once, with their nearest
+vector. With up to k candidates all are returned.
 """
 
 from __future__ import annotations
@@ -23,14 +25,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import stored
+from .textkernel import mix, unsigned
 from .vectors import directions, matrix, usable, vector_rows
 
-DIMS, DEPTH, CURVES = 8, 7, 3
-BLOCK, CHUNK = 1024, 1024
+DIMS, DEPTH, CURVES = 8, 7, 48
+SAMPLE, TARGET = 200, 0.95  # queries whose true neighbours fit the block length, and the share of these that windows must hold
+FIT_ROWS, QUANTILES = 4096, 256  # rows whose projections give the quantiles
+SHELF = 8192  # rows reranked in one task, about
+BLOCKS = [2**i for i in range(8, 40)]
 
 
 def hilbert_keys(cells: np.ndarray, depth: int) -> np.ndarray:
@@ -63,146 +70,224 @@ def hilbert_keys(cells: np.ndarray, depth: int) -> np.ndarray:
     return key
 
 
-def _project(x: np.ndarray, seed: int) -> np.ndarray:
-    return x @ np.linalg.qr(directions(x.shape[1], max(DIMS, x.shape[1]), seed).T)[0][: x.shape[1], :DIMS] if x.shape[1] >= DIMS else np.pad(x, ((0, 0), (0, DIMS - x.shape[1])))
+def _axes(length: int, curve: int) -> np.ndarray:
+    """DIMS orthogonal directions of one curve; short vectors keep all their coordinates."""
+    if length <= DIMS:
+        return np.eye(length, DIMS)
+    return np.linalg.qr(directions(length, length, 100 + curve).T)[0][:, :DIMS]
 
 
-def _ranges(curves: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            x = matrix(batch["v"])
-            for c in range(curves if len(x) else 0):
-                p = _project(x, 100 + c)
-                yield pa.record_batch([pa.array(np.full(DIMS, c, np.int32)), pa.array(np.arange(DIMS, dtype=np.int32)), pa.array(p.min(axis=0)), pa.array(p.max(axis=0))], names=["curve", "axis", "low", "high"])
+def _fitted(sample: np.ndarray) -> np.ndarray:
+    """Quantiles of the sample's projections: curves x DIMS x QUANTILES."""
+    return np.stack([np.quantile(sample @ _axes(sample.shape[1], c), np.linspace(0, 1, QUANTILES), axis=0).T for c in range(CURVES)])
 
-    return run
 
+def _keys(quantiles):
+    """(curve, key, id, query) of each row on each curve."""
 
-def _keys(curves: int, low: np.ndarray, high: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table, grid = quantiles.value, np.linspace(0, 1, QUANTILES)
         for batch in batches:
             x = matrix(batch["v"])
-            for c in range(curves if len(x) else 0):
-                shift = np.random.Generator(np.random.PCG64(200 + c)).random(DIMS) * 0.5
-                unit = (_project(x, 100 + c) - low[c]) / np.maximum(high[c] - low[c], 1e-300)
-                cells = np.clip((unit * 0.5 + shift) * (1 << DEPTH), 0, (1 << DEPTH) - 1)
-                yield pa.record_batch([pa.array(np.full(len(x), c, np.int32)), pa.array(hilbert_keys(cells, DEPTH)), batch["id"], batch["query"], batch["v"]], names=["curve", "key", "id", "query", "v"])
+            for c in range(CURVES if len(x) else 0):
+                p = x @ _axes(x.shape[1], c)
+                shift = np.random.Generator(np.random.PCG64(200 + c)).random(DIMS) * 0.25
+                unit = np.stack([np.interp(p[:, d], table[c, d], grid) for d in range(DIMS)], axis=1)
+                cells = np.minimum((unit * 0.75 + shift) * (1 << DEPTH), (1 << DEPTH) - 1)
+                yield pa.record_batch([pa.array(np.full(len(x), c, np.int32)), pa.array(hilbert_keys(cells, DEPTH)), batch["id"], batch["query"]], names=["curve", "key", "id", "query"])
 
     return run
 
 
+def _placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows in curve order -> also the task and the place inside it."""
+    task, seen = TaskContext.get().partitionId(), 0
+    for batch in batches:
+        n = batch.num_rows
+        yield pa.record_batch([pa.array(np.full(n, task, np.int32)), pa.array(seen + np.arange(n)), batch["curve"], batch["id"], batch["query"]], names=["task", "place", "curve", "id", "query"])
+        seen += n
+
+
+def numbered(keyed: DataFrame) -> DataFrame:
+    """(curve, rank, id, query): place of every row on its curve, over all range partitions; two short rows a task go over the driver."""
+    spark = keyed.sparkSession
+    placed = stored(keyed.repartitionByRange("curve", "key", "id").sortWithinPartitions("curve", "key", "id").mapInArrow(_placed, "task int, place long, curve int, id long, query boolean"), "curves")
+    sizes = placed.groupBy("curve", "task").agg(F.count("*").alias("n"), F.min("place").alias("low"))
+    before = F.coalesce(F.sum("n").over(Window.partitionBy("curve").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    offsets = sizes.select("curve", "task", (before - F.col("low")).alias("add")).collect()
+    add = spark.createDataFrame(offsets, "curve int, task int, add long") if offsets else sizes.select("curve", "task", F.lit(0).cast("long").alias("add"))
+    return placed.join(F.broadcast(add), ["curve", "task"]).select("curve", (F.col("place") + F.col("add")).alias("rank"), "id", "query")
+
+
 def nearest(q: np.ndarray, x: np.ndarray) -> np.ndarray:
     """Squared distances, by one matrix product; exact enough to choose, not to report."""
     return np.maximum((q * q).sum(axis=1)[:, None] + (x * x).sum(axis=1)[None] - 2 * q @ x.T, 0)
 
 
-def _window(k: int):
-    """Rows in curve order -> each query's k nearest among its block and the blocks beside it; and curve 0's blocks."""
+def _scan(ids, vectors, k: int):
+    """Each batch's k + 1 nearest rows of every broadcast query."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        qid, qv = ids.value, vectors.value
+        for batch in batches:
+            x, names = matrix(batch["v"]), batch["id"].to_numpy()
+            for a in range(0, len(x), 4096):
+                d = nearest(qv, x[a : a + 4096])
+                d[qid[:, None] == names[None, a : a + 4096]] = np.inf
+                m = min(k + 1, d.shape[1])
+                best = np.argpartition(d, m - 1, axis=1)[:, :m]
+                rows = np.repeat(np.arange(len(qid)), m)
+                yield pa.record_batch([pa.array(qid[rows]), pa.array(names[a : a + 4096][best.ravel()]), pa.array(d[rows, best.ravel()])], names=["q", "id", "d2"])
+
+    return run
 
-    def search(blocks: list[tuple], middle: int):
-        ids, query, x = blocks[middle]
-        if not query.any():
-            return
-        all_ids = np.concatenate([b[0] for b in blocks])
-        d = nearest(x[query], np.concatenate([b[2] for b in blocks]))
-        d[ids[query][:, None] == all_ids[None]] = np.inf
-        m = min(k, d.shape[1])
-        best = np.argpartition(d, m - 1, axis=1)[:, :m]
-        rows = np.repeat(np.arange(len(best)), m)
-        got = d[rows, best.ravel()]
-        keep = np.isfinite(got)
-        yield pa.record_batch([pa.array(ids[query][rows[keep]]), pa.array(all_ids[best.ravel()[keep]]), pa.array(got[keep])], names=["q", "id", "d2"])
+
+def true_neighbours(good: DataFrame, queries: DataFrame, k: int) -> DataFrame:
+    """(q, id): the k nearest rows of a bounded number of queries, among all rows."""
+    sc, rows = good.sparkSession.sparkContext, queries.select("id", "v").collect()
+    ids, vectors = sc.broadcast(np.array([r.id for r in rows], np.int64)), sc.broadcast(np.array([r.v for r in rows], float))
+    found = good.mapInArrow(_scan(ids, vectors, k), "q long, id long, d2 double").where("d2 < double('infinity')").groupBy("q", "id").agg(F.min("d2").alias("d2"))
+    return found.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy("d2", "id"))).where(f"n <= {k}").select("q", "id")
+
+
+def block_length(ranked: DataFrame, truth: list) -> tuple[int, float]:
+    """(shortest block whose windows hold TARGET of the true neighbours, the share they hold). truth: (q, id) pairs, SAMPLE * k at most."""
+    if not truth:
+        return BLOCKS[0], 1.0
+    wanted = sorted({i for pair in truth for i in pair})
+    spark = ranked.sparkSession
+    few = F.broadcast(spark.createDataFrame([(i,) for i in wanted], "id long"))
+    rank = np.full((len(wanted), CURVES), -1, np.int64)
+    for r in ranked.join(few, "id", "left_semi").groupBy("id", "curve").agg(F.min("rank").alias("rank")).toLocalIterator():
+        rank[np.searchsorted(wanted, r["id"]), r["curve"]] = r["rank"]
+    q, n = (rank[np.searchsorted(wanted, [p[i] for p in truth])] for i in (0, 1))
+    for length in BLOCKS:
+        held = float((np.abs(q // length - n // length) <= 1).any(axis=1).mean())
+        if held >= TARGET:
+            return length, held
+    raise AssertionError("the longest block holds every row")
+
+
+def _merged_windows(shelves: int):
+    """Rows (q, ids) sorted by q -> (shelf, q, distinct ids); one query's windows in memory."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []  # up to three full blocks of one curve
-        part: list[tuple] = []
-        curve = None
-
-        def push(block):
-            held.append(block)
-            if len(held) == 2:
-                yield from search(held, 0)
-            elif len(held) == 3:
-                yield from search(held, 1)
-                held.pop(0)
+        at, held = None, []
 
         def close():
-            if part:
-                yield from push(tuple(np.concatenate(c) for c in zip(*part, strict=True)))
-                part.clear()
-            if held:
-                yield from search(held, len(held) - 1)
-                held.clear()
+            ids = np.unique(np.concatenate(held))
+            ids = ids[ids != at]
+            shelf = (mix(unsigned(ids)) % np.uint64(shelves)).astype(np.int32)
+            order = np.argsort(shelf, kind="stable")
+            ids, shelf = ids[order], shelf[order]
+            edge = np.searchsorted(shelf, np.arange(shelves + 1))
+            some = np.flatnonzero(np.diff(edge))
+            yield pa.record_batch([pa.array(some.astype(np.int32)), pa.array(np.full(len(some), at)), pa.array([ids[edge[i] : edge[i + 1]].tobytes() for i in some], pa.binary())], names=["shelf", "q", "ids"])
 
         for batch in batches:
-            curves = batch["curve"].to_numpy()
-            for c in np.unique(curves):
-                b = batch.filter(pa.array(curves == c))
-                if c != curve:
+            for q, ids in zip(batch["q"].to_pylist(), batch["ids"], strict=True):
+                if q != at and held:
                     yield from close()
-                    curve = c
-                ids, query, x = b["id"].to_numpy(), b["query"].to_numpy(zero_copy_only=False), matrix(b["v"])
-                at = 0
-                while at < len(ids):
-                    take = min(BLOCK - sum(len(p[0]) for p in part), len(ids) - at)
-                    part.append((ids[at : at + take], query[at : at + take], x[at : at + take]))
-                    at += take
-                    if sum(len(p[0]) for p in part) == BLOCK:
-                        full = tuple(np.concatenate(p) for p in zip(*part, strict=True))
-                        part.clear()
-                        yield from push(full)
-        yield from close()
+                    held = []
+                at = q
+                held.append(ids.values.to_numpy())
+        if held:
+            yield from close()
 
     return run
 
 
-def _block_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Number the rows of a task in blocks; the task's number keeps blocks of different tasks apart."""
-    from pyspark import TaskContext
+def _rerank(k: int):
+    """A shelf's vectors and its queries' candidate ids -> each query's k nearest there, by exact distance."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = []
+        if left.num_rows and right.num_rows:
+            ids, x = left["id"].to_numpy(), matrix(left["v"])
+            order = np.argsort(ids, kind="stable")
+            ids, x = ids[order], x[order]
+            for q, raw, v in zip(right["q"].to_pylist(), right["ids"].to_pylist(), matrix(right["qv"]), strict=True):
+                want = np.frombuffer(raw, np.int64)
+                lo, hi = np.searchsorted(ids, want), np.searchsorted(ids, want, side="right")
+                rows = np.repeat(lo, hi - lo) + np.arange((hi - lo).sum()) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo)
+                d = ((x[rows] - v) ** 2).sum(axis=1)
+                one, first = np.unique(ids[rows], return_index=True)
+                if len(one) < len(rows):
+                    d = np.minimum.reduceat(d, first)
+                kth = np.partition(d, k - 1)[k - 1] if len(d) > k else np.inf
+                near = d <= kth * (1 + 1e-9)  # ties and rounding stay for the final order
+                out.append((np.full(near.sum(), q), one[near]))
+        cat = lambda i: np.concatenate([o[i] for o in out]) if out else np.zeros(0, np.int64)
+        return pa.table({"q": pa.array(cat(0), pa.int64()), "id": pa.array(cat(1), pa.int64())})
 
-    base, seen = TaskContext.get().partitionId() << 32, 0
-    for batch in batches:
-        block = base + (seen + np.arange(batch.num_rows)) // BLOCK
-        seen += batch.num_rows
-        yield pa.record_batch([pa.array(block), batch["id"], batch["v"]], names=["block", "id", "v"])
+    return run
 
 
-def _ball(key, table):
-    x = matrix(table["v"])
-    centre = x.mean(axis=0)
-    return pa.table({"block": [key[0].as_py()], "centre": pa.array([centre]), "radius": [float(np.sqrt(((x - centre) ** 2).sum(axis=1).max()))]})
+def window_candidates(good: DataFrame, k: int) -> DataFrame:
+    """(q, id): the k nearest of each query among the rows in its windows."""
+    sc = good.sparkSession.sparkContext
+    n = good.count()
+    fit = good.orderBy(F.xxhash64("id"), "id").limit(FIT_ROWS).select("v").toArrow()
+    quantiles = sc.broadcast(_fitted(matrix(fit["v"])))
+    ranked = stored(numbered(good.mapInArrow(_keys(quantiles), "curve int, key long, id long, query boolean")), "ranks")
+    probe = good.where("query").orderBy(F.xxhash64("id", F.lit(1)), "id").limit(SAMPLE)
+    truth = [(r.q, r.id) for r in true_neighbours(good, probe, k).toLocalIterator()]
+    length, _ = block_length(ranked, truth)
+    ranked = ranked.withColumn("block", F.floor(F.col("rank") / length))
+    blocks = ranked.groupBy("curve", "block").agg(F.collect_list("id").alias("ids"))  # `length` ids each
+    asked = ranked.where("query").select("curve", F.col("id").alias("q"), F.explode(F.array(*[F.col("block") + i for i in (-1, 0, 1)])).alias("block")).distinct()
+    shelves = max(1, -(-n // SHELF))
+    lists = asked.join(blocks, ["curve", "block"]).select("q", "ids").repartition("q").sortWithinPartitions("q").mapInArrow(_merged_windows(shelves), "shelf int, q long, ids binary")
+    query = good.where("query").select(F.col("id").alias("q"), F.col("v").alias("qv"))
+    return stored(good.mapInArrow(_shelved(shelves), "shelf int, id long, v array<double>").groupBy("shelf").cogroup(lists.join(query, "q").groupBy("shelf")).applyInArrow(_rerank(k), "q long, id long"), "windows")
+
+
+def _shelved(shelves: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            shelf = (mix(unsigned(batch["id"].to_numpy())) % np.uint64(shelves)).astype(np.int32)
+            yield pa.record_batch([pa.array(shelf), batch["id"], batch["v"]], names=["shelf", "id", "v"])
 
+    return run
 
-def _reaches(left, right):
-    """Blocks (left) and queries (right): the pairs whose ball may hold something within the query's r."""
-    if not left.num_rows or not right.num_rows:
-        return pa.table({"block": pa.array([], pa.int64()), "q": pa.array([], pa.int64())})
-    gap = np.sqrt(nearest(matrix(right["v"]), matrix(left["centre"]))) - left["radius"].to_numpy()[None]
-    i, j = np.nonzero(gap <= right["r"].to_numpy()[:, None] * (1 + 1e-9) + 1e-6)
-    return pa.table({"block": left["block"].to_numpy()[j], "q": right["q"].to_numpy()[i]})
 
+def _all_within(k: int):
+    """A shelf's vectors and a chunk of queries: each query's k nearest on the shelf."""
 
-def _within(k: int):
-    def run(left, right):
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows or not right.num_rows:
             return pa.table({"q": pa.array([], pa.int64()), "id": pa.array([], pa.int64())})
-        ids, qs, r = left["id"].to_numpy(), right["q"].to_numpy(), right["r"].to_numpy()
-        d = nearest(matrix(right["v"]), matrix(left["v"]))
+        ids, qs = left["id"].to_numpy(), right["q"].to_numpy()
+        d = nearest(matrix(right["qv"]), matrix(left["v"]))
         d[qs[:, None] == ids[None]] = np.inf
-        i, j = np.nonzero((d <= ((r * (1 + 1e-9) + 1e-6) ** 2)[:, None]) & np.isfinite(d))
+        m = min(k, d.shape[1])
+        kth = np.partition(d, m - 1, axis=1)[:, m - 1 :][:, :1]
+        i, j = np.nonzero((d <= kth * (1 + 1e-9) + 1e-9) & np.isfinite(d))
         return pa.table({"q": qs[i], "id": ids[j]})
 
     return run
 
 
-def nearest_neighbours(df: DataFrame, is_query, k: int = 10, vector: str = "embedding", vec_id: str = "vec_id", curves: int = CURVES, widen: bool = True) -> DataFrame:
+def every_candidate(good: DataFrame, k: int, chunk: int = 1024) -> DataFrame:
+    """(q, id) by the exact mode: queries against all rows, shelf by shelf."""
+    shelves = max(1, -(-good.count() // SHELF))
+    queries = good.where("query").select(F.col("id").alias("q"), F.col("v").alias("qv"))
+    chunks = max(1, -(-queries.count() // chunk))
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    left = good.mapInArrow(_shelved(shelves), "shelf int, id long, v array<double>").withColumn("chunk", every(chunks))
+    right = queries.withColumn("chunk", F.pmod(F.xxhash64("q"), F.lit(chunks)).cast("int")).withColumn("shelf", every(shelves))
+    return stored(left.groupBy("shelf", "chunk").cogroup(right.groupBy("shelf", "chunk")).applyInArrow(_all_within(k), "q long, id long"), "all")
+
+
+def nearest_neighbours(df: DataFrame, is_query, k: int = 10, vector: str = "embedding", vec_id: str = "vec_id", exhaustive: bool = False) -> DataFrame:
     """(query_id, rank, vec_id, score) for rows where is_query(id column) holds; score is the Euclidean distance."""
     rows = vector_rows(df, vector, vec_id).where(F.col("id").isNotNull() & usable("v"))
     good = stored(rows.withColumn("query", is_query(F.col("id"))), "points")
     lengths = [r[0] for r in good.where("query").select(F.size("v")).distinct().collect()]
     out = None
     for length in sorted(lengths):  # vectors of one length are the rule; each other length is a search of its own
-        found = _candidates(good.where(F.size("v") == length), k, curves, widen)
+        same = good.where(F.size("v") == length)
+        found = every_candidate(same, k) if exhaustive else window_candidates(same, k)
         out = found if out is None else out.unionAll(found)
     if out is None:
         return good.select(F.col("id").alias("query_id"), F.lit(1).alias("rank"), F.col("id").alias("vec_id"), F.lit(0.0).alias("score")).where("false")
@@ -214,37 +299,6 @@ def nearest_neighbours(df: DataFrame, is_query, k: int = 10, vector: str = "embe
     return ranked.select(F.col("q").alias("query_id"), F.col("rank").cast("int"), F.col("id").alias("vec_id"), "score")
 
 
-def _candidates(good: DataFrame, k: int, curves: int, widen: bool) -> DataFrame:
-    span = good.mapInArrow(_ranges(curves), "curve int, axis int, low double, high double").groupBy("curve", "axis").agg(F.min("low").alias("low"), F.max("high").alias("high")).collect()
-    low, high = np.zeros((curves, DIMS)), np.ones((curves, DIMS))
-    for s in span:
-        low[s["curve"], s["axis"]], high[s["curve"], s["axis"]] = s["low"], s["high"]
-    keyed = good.mapInArrow(_keys(curves, low, high), "curve int, key long, id long, query boolean, v array<double>")
-    ordered = stored(keyed.repartitionByRange("curve", "key", "id").sortWithinPartitions("curve", "key", "id"), "curves")
-    near = stored(keyed.repartitionByRange("curve", "key", "id").sortWithinPartitions("curve", "key", "id").mapInArrow(_window(k), "q long, id long, d2 double"), "windows")
-    if not widen:
-        return near.select("q", "id")
-    best = near.groupBy("q", "id").agg(F.min("d2").alias("d2"))
-    kth = best.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy("d2"))).where(f"n = {k}").select("q", F.sqrt("d2").alias("r"))
-    queries = good.where("query").select(F.col("id").alias("q"), "v").dropDuplicates(["q", "v"]).join(kth, "q", "left").withColumn("r", F.coalesce("r", F.lit(float("inf"))))
-    queries = stored(queries, "queries")
-    n_queries = queries.count()
-    chunks = max(1, -(-n_queries // CHUNK))
-    queries = queries.withColumn("chunk", F.pmod(F.xxhash64("q"), F.lit(chunks)).cast("int"))
-    blocked = stored(ordered.where("curve = 0").repartitionByRange("key", "id").sortWithinPartitions("key", "id").mapInArrow(_block_of, "block long, id long, v array<double>"), "blocked")
-    balls = stored(blocked.groupBy("block").applyInArrow(_ball, "block long, centre array<double>, radius double"), "balls")
-    shelves = max(1, -(-balls.count() // CHUNK))
-    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
-    left = balls.withColumn("shelf", F.pmod(F.xxhash64("block"), F.lit(shelves)).cast("int")).withColumn("chunk", every(chunks))
-    right = queries.withColumn("shelf", every(shelves))
-    pairs = left.groupBy("shelf", "chunk").cogroup(right.groupBy("shelf", "chunk")).applyInArrow(_reaches, "block long, q long")
-    asked = stored(pairs.join(queries, "q"), "asked")
-    needed = asked.select(F.col("block").alias("b"), F.col("chunk").alias("c")).distinct()
-    units = blocked.join(needed, F.col("block") == F.col("b")).select("b", "c", "id", "v")
-    wide = units.groupBy("b", "c").cogroup(asked.groupBy("block", "chunk")).applyInArrow(_within(k), "q long, id long")
-    return near.select("q", "id").unionAll(stored(wide, "wide"))
-
-
 def op9_curve_neighbours(spark, sf_dir: str) -> DataFrame:
     return nearest_neighbours(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), lambda i: i % 100 == 0)
 
