@@ -8,7 +8,7 @@ import pytest
 from trend_support.llm import setjoin
 from trend_support.llm.line_dedup import dedup_lines
 from trend_support.llm.ngram_join import ngram_jaccard_components
-from trend_support.llm.substring_dedup import factors, remove_repeated_windows
+from trend_support.llm.substring_dedup import merged, parse, remove_repeated_windows
 
 from .helpers import close, corpus, docs, groups, words
 
@@ -68,15 +68,15 @@ def test_line_of_four_words_matches_one_of_five(spark):
     assert out == {0: "a b c d", 1: "", 2: "a b c", 3: "a b c x y"}
 
 
-@pytest.mark.parametrize("window", [50, 12])
-def test_substring_dedup_equals_brute_force(spark, window):
+@pytest.mark.parametrize(("window", "hot"), [(50, 2000), (12, 2000), (12, 2)])
+def test_substring_dedup_equals_brute_force(spark, window, hot):
     texts = corpus(3)
     w = [words(t, False) for t in texts]
     first = {}
     for i, x in enumerate(w):
         for j in range(len(x) - window + 1):
             first.setdefault(tuple(x[j : j + window]), i)
-    got = {r.id: r for r in remove_repeated_windows(docs(spark, texts), window=window).collect()}
+    got = {r.id: r for r in remove_repeated_windows(docs(spark, texts), window=window, hot=hot).collect()}
     for i, x in enumerate(w):
         gone = [False] * len(x)
         for j in range(len(x) - window + 1):
@@ -92,8 +92,36 @@ def test_empty_tables(spark):
     assert ngram_jaccard_components(none).count() == dedup_lines(none).count() == remove_repeated_windows(none).count() == 0
 
 
-def test_factors_merge_touching_windows():
-    assert [x.tolist() for x in factors(np.array([3, 4, 5, 60, 53, 200]), 50)] == [[3, 200], [110, 250]]
+def test_factors_are_greedy_and_go_on_across_their_ends():
+    ref1, ref2 = list(range(100, 120)), list(range(115, 140))
+    words = np.array([*range(98, 142), *ref1, *ref2], np.uint64)
+    place = np.full(len(words), -1)
+    for s in range(len(words)):
+        for at, end in ((44, 64), (64, 89)):
+            for r in range(at, end - 4):
+                if s < 40 and place[s] < 0 and (words[s : s + 5] == words[r : r + 5]).all():
+                    place[s] = r
+    stop = np.repeat([44, 64, 89], [44, 20, 25])
+    assert parse(words, 0, 44, place, stop, 5) == [(2, 22), (18, 42)]  # 20 words of the first, then from inside its last four the second
+    assert parse(words, 0, 44, np.full(len(words), -1), stop, 5) == []
+    assert [x.tolist() for x in merged(np.array([53, 3, 200]), np.array([110, 53, 250]))] == [[3, 200], [110, 250]]
+
+
+@pytest.mark.parametrize("hot", [2000, 0])
+def test_rows_of_one_id_keep_what_no_earlier_id_has(spark, hot):
+    a, b = (" ".join(f"{c}{i}" for i in range(60)) for c in "ab")
+    ids, texts = [1, 5, 5, 5, 9, 9], [a, a, b, b, b, "x " + b]
+    got = sorted((r.id, r.n_removed) for r in remove_repeated_windows(docs(spark, texts, ids), hot=hot).collect())
+    assert got == [(1, 0), (5, 0), (5, 0), (5, 60), (9, 60), (9, 60)]
+
+
+def test_results_come_through_the_factors(spark, monkeypatch):
+    from trend_support.llm import substring_dedup as S
+
+    texts = corpus(3)
+    monkeypatch.setattr(S, "_factor", lambda *a: ([], [], []))
+    df = docs(spark, texts)
+    assert all(r.n_removed in (0, r.n_words) for r in remove_repeated_windows(df, window=12).collect())
 
 
 def test_large_group_is_not_expanded():

@@ -9,7 +9,7 @@ from .line_dedup import OP10_SQL, op10_line_dedup
 from .ngram_join import OP5_SQL, op5_ngram_jaccard_join
 
 from .source_mixing import OP3_SQL, op3_source_mixing
-from .substring_dedup import op8_substring_dedup
+from .substring_dedup import OP8_SQL, op8_substring_dedup
 
 from .toxicity import op1_toxicity_crf
 
@@ -34,6 +34,7 @@ ORACLE_SQL: dict[str, str] = {
     "op2_embedding_near_dedup": OP2_SQL,
     "op9_curve_neighbours": OP9_SQL,
     "op5_ngram_jaccard_join": OP5_SQL,
+    "op8_substring_dedup": OP8_SQL,
     "op10_line_dedup": OP10_SQL,
 }
 
