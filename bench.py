@@ -1,13 +1,16 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
+"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line, and a line per query to stderr as it ends.
 
-Each query runs once to warm up and REPEATS times after (once, if slow); the median counts. The
-enlarged series repeats the line items 17 times with hash-jittered prices (10M rows at sf0.1).
+A query runs once to warm up and, if that took less than SLOW_S, REPEATS times after; the median counts (else the one
+run). After $BENCH_BUDGET_S seconds, or when stopped, what is left is named in "skipped" and the line is printed. The quadratic baselines run on
+sf0.01, so that they end. The enlarged series repeats the line items 17 times with hash-jittered prices (10M rows at sf0.1).
 """
 
 from __future__ import annotations
 
 import json
 import os
+import signal
+import sys
 import time
 from statistics import median
 
@@ -18,14 +21,17 @@ from trend_support import registry
 from trend_support import workloads as W
 from trend_support.model import Lag, Statement
 from trend_support.operators import constrained, exact, sampling
+from trend_support.operators.ranking import global_rank
 
-REPEATS = int(os.environ.get("BENCH_REPEATS", "3"))
-SLOW_S = 8
+REPEATS = int(os.environ.get("BENCH_REPEATS", "2"))
+BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "480"))
+SLOW_S = 6
 UP = Statement(0, None)
 HEADLINE = [
-    "sup_sweep", "sup_histogram", "sup_broadcast", "sup_allpairs", "sup_by_nation", "sup_weighted", "sup_items_price", "sup_halo", "sup_dyadic", "sup_single_point", "sup_match_lag",
-    "est_pair", "est_point", "var_study", "tightest", "tightest_by_nation", "best_range", "best_range_by_nation", "win_sum", "join_asof_back",
+    "sup_sweep", "sup_histogram", "sup_broadcast", "sup_by_nation", "sup_items_price", "sup_weighted", "sup_halo", "sup_single_point", "sup_match_lag",
+    "est_pair", "est_point", "win_sum", "join_asof_back", "tightest_by_nation", "best_range_by_nation", "best_range_halfopen", "tightest", "sup_dyadic",
 ]
+BASELINES = ["sup_allpairs", "sup_sorted_pairs_points", "best_range_grid"]
 
 
 def enlarged(spark, sf):
@@ -37,39 +43,59 @@ def enlarged(spark, sf):
     return x.select(side.alias("side"), y.alias("y"))
 
 
-def ranked_events(spark, sf, n=20_000):
-    """The first n events as one series with rank positions, for window-width sweeps."""
+def ranked_events(spark, sf, n):
+    """The first n events as one series with rank positions, in halves."""
     e = W.table(spark, sf, "events").select(W.micros("ts").alias("t0"), F.col("event_id").alias("id"), W.scaled("value").alias("y"))
-    from trend_support.operators.ranking import global_rank
-
     r = global_rank(e, [], "t0", "id", "t").where(F.col("t") < n)
     return r.select(F.when(F.col("t") < n // 2, "b").otherwise("e").alias("side"), "t", "id", "y")
 
 
+def runs(spark, sf) -> dict:
+    small = os.path.join(os.path.dirname(sf.rstrip("/")), "sf0.01")
+    out = {name: (lambda n=name: registry.QUERIES[n](spark, sf)) for name in HEADLINE}
+    out["series_10m_exact"] = lambda: exact.support_cumulative(enlarged(spark, sf), UP, strategy="histogram")
+    out["series_10m_sampled"] = lambda: sampling.support_poisson_pairs(enlarged(spark, sf), UP, 10_000)
+    for n in (10_000, 42_000, 100_000):
+        out[f"free_n{n}"] = lambda n=n: exact.support_cumulative(ranked_events(spark, sf, n), UP)
+    for width in (100, 1000, 10_000):
+        out[f"window_{width}_halo"] = lambda w=width: constrained.support_halo(ranked_events(spark, sf, 20_000), UP, Lag(1, w), chunk=4096)
+        out[f"window_{width}_pairs"] = lambda w=width: constrained.support_small_window(ranked_events(spark, sf, 20_000), UP, Lag(1, w))
+    out |= {f"{name}_sf0.01": (lambda n=name: registry.QUERIES[n](spark, small)) for name in BASELINES}
+    return out
+
+
 def main() -> None:
     sf, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
+    began = time.perf_counter()
+    took: dict[str, float] = {}
+    left: list[str] = []
+
+    def report(*_):
+        print(json.dumps({"metric": "headline_queries_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf.rstrip("/")), "skipped": [n for n in left if n not in took]}), flush=True)
+        if _:
+            os._exit(0)
+
+    signal.signal(signal.SIGTERM, report)
     spark = (
         SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.driver.memory", os.environ.get("BENCH_MEMORY", "8g"))
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    runs = {name: (lambda n=name: registry.QUERIES[n](spark, sf)) for name in HEADLINE}
-    runs["series_10m_exact"] = lambda: exact.support_cumulative(enlarged(spark, sf), UP, strategy="histogram")
-    runs["series_10m_sampled"] = lambda: sampling.support_poisson_pairs(enlarged(spark, sf), UP, 10_000)
-    for width in (100, 1000, 10_000):
-        runs[f"window_{width}_halo"] = lambda w=width: constrained.support_halo(ranked_events(spark, sf), UP, Lag(1, w), chunk=4096)
-        runs[f"window_{width}_pairs"] = lambda w=width: constrained.support_small_window(ranked_events(spark, sf), UP, Lag(1, w))
-    took: dict[str, float] = {}
-    for name, run in runs.items():
+    todo = runs(spark, sf)
+    left += todo
+    for name, run in todo.items():
+        if time.perf_counter() - began > BUDGET_S:
+            break
         seconds = []
-        for i in range(REPEATS + 1):
-            if i > 1 and seconds[0] > SLOW_S:
-                break  # one timed run is enough for a slow baseline
+        for _ in range(REPEATS + 1):
             t = time.perf_counter()
             run().write.format("noop").mode("overwrite").save()
             seconds.append(time.perf_counter() - t)
-        took[name] = round(median(seconds[1:]), 3)
-    print(json.dumps({"metric": "headline_queries_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf.rstrip("/"))}))
+            if seconds[0] > SLOW_S:
+                break
+        took[name] = round(median(seconds[1:] or seconds), 3)
+        print(f"{name} {took[name]} s ({len(seconds)} runs)", file=sys.stderr, flush=True)
+    report()
 
 
 if __name__ == "__main__":

@@ -142,3 +142,55 @@ def test_query_equals_its_sql(spark, sf, name):
     names = [x[0] for x in cur.description]
     want = sorted(repr(tuple(r[names.index(k)] if not hasattr(r[names.index(k)], "as_tuple") else float(r[names.index(k)]) for k in cols)) for r in cur.fetchall())
     assert got == want
+
+
+def _series(spark, seed=5, n=120):
+    rng = np.random.default_rng(seed)
+    rows = [("b" if t < 60 else "e", int(t), i, int(y), int(w)) for i, (t, y, w) in enumerate(zip(rng.integers(0, 120, n), rng.integers(-5, 6, n), rng.integers(1, 9, n), strict=True))]
+    return spark.createDataFrame(rows, "side string, t long, id long, y long, w long"), rows
+
+
+def test_weights_count_the_same_by_every_strategy(spark):
+    p, rows = _series(spark)
+    for stmt, ok in ((Statement(0, None), lambda d: d > 0), (Statement(-2, 3, "closed"), lambda d: -2 <= d <= 3)):
+        pairs = [(b[4] * e[4], ok(e[3] - b[3])) for b in rows for e in rows if b[0] == "b" and e[0] == "e" and 20 <= e[1] - b[1] <= 55]
+        want = (sum(w for w, h in pairs if h), sum(w for w, _ in pairs))
+        for how in ("halo", "dyadic", "enumerate", "auto"):
+            assert tuple(constrained.support_sliding(p, stmt, Lag(20, 55), strategy=how).select("hits", "pairs").first()) == want, how
+        assert tuple(constrained.support_sliding(p, stmt, Lag(20, 55), c=0).select("hits", "pairs").first()) == want
+
+
+def test_claims_choose_their_method_and_all_methods_agree(spark):
+    from trend_support import facade
+    from trend_support.model import All, BeginOn, Claim, Match, NoConstraint, PointSchema, Predicate, RankLag, Rect, SinglePoint, SupportRegion
+
+    p, rows = _series(spark)
+    df = p.drop("side").withColumn("k", F.col("id") % 3)
+    region = SupportRegion(Rect({"t": (0, 59)}), Rect({"t": (60, 200)}))
+    claim = lambda v, **kw: Claim(PointSchema("y", ["t"], **kw), Statement(0, None), region, v)
+    value = lambda c, **kw: tuple(facade.support(df, c, point_id="id", **kw).select("hits", "pairs", "method").first())
+    assert value(claim(Lag(20, 25)))[2] == "small_window"
+    assert len({value(claim(Lag(20, 55), weight="w"), method=m)[:2] for m in ("halo", "dyadic", "small_window", "all_pairs")}) == 1
+    free = {value(claim(NoConstraint()), method=m)[:2] for m in ("auto", "sweep", "histogram", "all_pairs", "sorted_pairs")}
+    assert len(free) == 1
+    assert value(claim(SinglePoint(60)))[:2] == value(claim(Predicate("e_t = b_t + 60")))[:2]
+    by = facade.support(df, claim(Match(["k"])), by=["k"])
+    assert by.count() == 3 and by.agg(F.sum("pairs")).first()[0] == value(claim(Match(["k"])))[1]
+    assert value(claim(RankLag(30, 90)))[1] == value(claim(RankLag(30, 90)), method="dyadic")[1] > 0
+    with pytest.raises(ValueError):
+        value(claim(Lag(1, 2)), method="sweep")
+    with pytest.raises(ValueError):
+        value(claim(All([Lag(1, 2), SinglePoint(3)])))
+    est = facade.estimate(df, claim(NoConstraint()), n=4000, point_id="id").first()
+    hits, pairs, _ = value(claim(NoConstraint()))
+    assert abs(est.support - hits / pairs) < 0.04
+    assert BeginOn("d", [0]) and facade.estimate(df, claim(Lag(20, 55)), err=0.05, point_id="id").first().n == 385
+
+
+def test_best_range_needs_two_rows_a_difference_at_any_width(spark):
+    d = spark.createDataFrame([(v, 1 + v % 3) for v in range(0, 400, 3)], "diff long, cnt long")
+    for width in (0, 5, 100, 10_000):
+        rows = [(v, 1 + v % 3) for v in range(0, 400, 3)]
+        scores = [(sum(c for x, c in rows if lo <= x <= lo + width), -lo) for lo, _ in rows]
+        r = best.best_range(d, width).first()
+        assert (r.hits, -r.lo) == max(scores) and r.hull_hi == max(x for x, _ in rows if r.lo <= x <= r.lo + width)

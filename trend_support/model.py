@@ -192,6 +192,14 @@ class Lag:
     hi: int
 
 
+@dataclass(frozen=True)
+class RankLag:
+    """Ends that stand lo to hi places after the begin in the series of all points."""
+
+    lo: int
+    hi: int
+
+
 @dataclass(frozen=True)
 class Match:
     """Begin and end share the values of these columns."""

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from ..model import Statement
 from .diffs import pair_differences
 from .exact import ratio, support_batch, support_cumulative, with_weight
-from .ranking import bucket_of, cuts, value_histogram
+from .ranking import bucket_of, cuts, query_cumulative, value_histogram
 from .sampling import pair_draws
 
 __all__ = ["pair_differences", "tightest_range", "best_range", "best_range_grid", "refine_tightest", "approximate_tightest", "explain_claim"]
@@ -86,20 +86,20 @@ def best_range(diffs: DataFrame, d: int, by: Sequence[str] = (), bounds: str = "
     """
     by = list(by)
     reach = d if bounds == "closed" else d - 1
-    edges = cuts(diffs, "diff")
-    home = bucket_of(F.col("diff"), edges)
-    # each bucket also gets the rows within reach above its upper edge
-    first = bucket_of(F.col("diff") - reach, edges)
-    rows = diffs.withColumn("bucket", F.explode(F.sequence(first, home)))
-    w = Window.partitionBy(*by, "bucket").orderBy("diff").rangeBetween(0, reach)
+    # two query rows a difference, whatever d: pairs below it, and pairs up to diff + reach
+    ends = F.array(F.struct(F.lit(0).cast("long").alias("c"), F.lit(0).alias("ord"), F.lit(-1).alias("sign")), F.struct(F.lit(reach).cast("long").alias("c"), F.lit(2).alias("ord"), F.lit(1).alias("sign")))
+    asks = diffs.select(*by, "diff", F.explode(ends).alias("q")).select(*by, "diff", (F.col("diff") + F.col("q.c")).alias("v"), F.col("q.ord").alias("ord"), F.col("q.sign").alias("sign"), F.lit(1).cast("long").alias("qw"))
+    counted = query_cumulative(diffs.select(*by, F.col("diff").alias("v"), F.col("cnt").alias("dw")), asks, by)
+    scored = counted.groupBy(*by, "diff").agg(F.sum(F.col("sign") * F.col("f")).alias("hits"))
     total = diffs.groupBy(*by).agg(F.sum("cnt").alias("m"), F.max("diff").alias("last"))
-    scored = rows.withColumn("hits", F.sum("cnt").over(w)).withColumn("hull", F.max("diff").over(w)).where(F.col("bucket") == home)
     scored = scored.join(total, by) if by else scored.crossJoin(F.broadcast(total))
     if variant == "offset":
         scored = scored.where(F.col("diff") + d < F.col("last")).withColumn("hits", F.col("hits") - 1)
-    best = scored.groupBy(*by).agg(F.max(F.struct(F.col("hits"), (-F.col("diff")).alias("neg"), F.col("hull"), F.col("m"))).alias("r")).where("r is not null")
-    lo = -F.col("r.neg")
-    return best.select(*by, lo.alias("lo"), (lo + d).alias("hi"), F.col("r.hull").alias("hull_hi"), F.lit(d).cast("long").alias("width"), F.col("r.hits").cast("long").alias("hits"), F.col("r.m").cast("long").alias("pairs"), ratio("r.hits", "r.m").alias("support"))
+    best = scored.groupBy(*by).agg(F.max(F.struct(F.col("hits"), (-F.col("diff")).alias("neg"), F.col("m"))).alias("r")).where("r is not null")
+    chosen = best.select(*by, (-F.col("r.neg")).alias("lo"), F.col("r.hits").alias("h"), F.col("r.m").alias("m"))  # a row a key
+    inside = chosen.join(diffs, by) if by else diffs.crossJoin(F.broadcast(chosen))
+    hull = inside.where(F.col("diff").between(F.col("lo"), F.col("lo") + reach)).groupBy(*by, "lo", "h", "m").agg(F.max("diff").alias("hull_hi"))
+    return hull.select(*by, "lo", (F.col("lo") + d).alias("hi"), "hull_hi", F.lit(d).cast("long").alias("width"), F.col("h").cast("long").alias("hits"), F.col("m").cast("long").alias("pairs"), ratio("h", "m").alias("support"))
 
 
 def best_range_grid(points: DataFrame, d: int, eps: int) -> DataFrame:

@@ -61,12 +61,12 @@ def support_halo(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[str]
     """Sliding windows by halo chunks: a task owns the begins of one stretch of time and
     a copy of every end in their windows; it counts with a local order-statistic index.
 
-    Rows shuffled: begins once, ends 1 + ceil(width / chunk) times. Integer targets and unit weights.
+    Rows shuffled: begins once, ends 1 + ceil(width / chunk) times. Integer targets and weights.
     """
     b, e = _sides(points)
     width = lag.hi - lag.lo + 1
     chunk = chunk or max(1, width)
-    cols = [*by, "side", "t", "y"]
+    cols = [*by, "side", "t", "y", F.col("w").cast("long").alias("w")]
     begins = b.select(*cols).withColumn("_chunk", F.floor(F.col("t") / chunk))
     ends = e.select(*cols).withColumn("_chunk", F.explode(F.sequence(F.floor((F.col("t") - lag.hi) / chunk), F.floor((F.col("t") - lag.lo) / chunk))))
     types = dict(begins.dtypes)
@@ -80,16 +80,19 @@ def support_halo(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[str]
         from .rank_index import count_in_windows
 
         side = np.array(table["side"].to_pylist()) == "b"
-        t, y = table["t"].to_numpy(), table["y"].to_numpy()
-        et, ey = t[~side], y[~side]
+        t, y, w = (table[c].to_numpy() for c in ("t", "y", "w"))
+        et, ey, ew, wb = t[~side], y[~side], w[~side], w[side]
         order = np.argsort(et, kind="stable")
-        et, ey = et[order], ey[order]
+        et, ey, ew = et[order], ey[order], ew[order]
         left, right = np.searchsorted(et, t[side] + lag.lo, "left"), np.searchsorted(et, t[side] + lag.hi, "right")
         yb = y[side]
         low = np.full(len(yb), -(1 << 62)) if stmt.lo is None else yb + lo
         high = np.full(len(yb), 1 << 62) if stmt.hi is None else yb + hi
-        hits = int(count_in_windows(ey, low, high, left, right).sum())
-        return pa.table([*[pa.array([k.as_py()]) for k in key[: len(by)]], pa.array([hits]), pa.array([int((right - left).sum())])], names=names)
+        plain = bool((ew == 1).all())
+        hits = int((wb * count_in_windows(ey, low, high, left, right, None if plain else ew)).sum())
+        running = np.concatenate([[0], np.cumsum(ew)])
+        pairs = int((wb * (running[np.maximum(right, left)] - running[left])).sum())
+        return pa.table([*[pa.array([k.as_py()]) for k in key[: len(by)]], pa.array([hits]), pa.array([pairs])], names=names)
 
     schema = ", ".join([*(f"`{k}` {types[k]}" for k in by), "hits long, pairs long"])
     got = begins.unionByName(ends).groupBy(*by, "_chunk").applyInArrow(count, schema)
@@ -177,11 +180,24 @@ def mean_of_ratios(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[st
     return each.groupBy(*by).agg(F.count("*").alias("begins"), F.round(F.avg(ratio("h", "n")), 6).alias("mean_ratio"))
 
 
-def support_sliding(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[str] = (), strategy: str = "auto", task_rows: int = 2_000_000) -> DataFrame:
-    """Sliding-window support; 'auto' takes halo chunks if a chunk's rows fit one task, dyadic blocks otherwise."""
+def support_sliding(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[str] = (), strategy: str = "auto", task_rows: int = 2_000_000, c: float = 10) -> DataFrame:
+    """Support under a lag; 'auto' enumerates pairs while a window holds c log2(n) ends at most on average, else takes
+    halo chunks if a chunk's rows fit one task, dyadic blocks otherwise. All give the same counts, with weights as well."""
     if strategy == "auto":
-        from ..plans.planner import profile_windows
+        from ..plans.planner import choose_constrained, profile_windows
 
         stats = profile_windows(points, lag, by)
-        strategy = "halo" if stats["max_chunk_rows"] <= task_rows else "dyadic"
+        strategy = choose_constrained(stats["avg_window"], stats["n_b"] + stats["n_e"], c)
+        if strategy == "sliding":
+            strategy = "halo" if stats["max_chunk_rows"] <= task_rows else "dyadic"
     return {"halo": support_halo, "dyadic": support_dyadic, "enumerate": support_small_window}[strategy](points, stmt, lag, by)
+
+
+def in_ranks(points: DataFrame, by: Sequence[str] = ()) -> DataFrame:
+    """points with t replaced by their place in the series (by t, then id), so that a lag counts points instead of time."""
+    return global_rank(points, list(by), "t", "id", "_rank").drop("t").withColumnRenamed("_rank", "t")
+
+
+def support_rank_lag(points: DataFrame, stmt: Statement, lag: Lag, by: Sequence[str] = (), strategy: str = "auto") -> DataFrame:
+    """Sliding windows of a number of points: ends that stand lag.lo to lag.hi places after their begin."""
+    return support_sliding(in_ranks(points, by), stmt, lag, by, strategy)

@@ -48,8 +48,8 @@ class RankIndex:
         return total
 
 
-def count_in_windows(y: np.ndarray, lo: np.ndarray, hi: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-    """For each query: how many of y[left:right] lie in [lo, hi). Merge-sort tree by levels, fully vectorised.
+def count_in_windows(y: np.ndarray, lo: np.ndarray, hi: np.ndarray, left: np.ndarray, right: np.ndarray, weight: np.ndarray | None = None) -> np.ndarray:
+    """For each query: how many of y[left:right] lie in [lo, hi), or the sum of their integer weights. Merge-sort tree by levels, fully vectorised.
 
     Each level keeps y sorted inside blocks of 2^level; a query range is covered by two blocks a level at most.
     """
@@ -64,11 +64,18 @@ def count_in_windows(y: np.ndarray, lo: np.ndarray, hi: np.ndarray, left: np.nda
     level = 0
     while (a < b).any():
         block = np.arange(n) >> level
-        key = np.sort(block * n + rank)
+        key = block * n + rank
+        if weight is None:
+            key.sort()
+        else:
+            place = np.argsort(key)
+            key, running = key[place], np.concatenate([[0], np.cumsum(weight[place])])
 
         def inside(q, at):
             base = at[q] * n
-            return np.maximum(np.searchsorted(key, base + rank_hi[q]) - np.searchsorted(key, base + rank_lo[q]), 0)  # noqa: B023
+            below, upto = np.searchsorted(key, base + rank_lo[q]), np.searchsorted(key, base + rank_hi[q])  # noqa: B023
+            upto = np.maximum(upto, below)
+            return upto - below if weight is None else running[upto] - running[below]  # noqa: B023
 
         odd = np.flatnonzero((a < b) & (a & 1 == 1))
         out[odd] += inside(odd, a)

@@ -28,12 +28,22 @@ def profile(points: DataFrame, by: Sequence[str] = ()) -> dict:
 
 
 def profile_windows(points: DataFrame, lag: Lag, by: Sequence[str] = ()) -> dict:
-    """Average window size and the largest halo chunk, from counts per stretch of one window width."""
+    """Mean window size of a begin and the largest halo chunk, from counts per stretch of one window width.
+
+    A window that starts a fraction f of a stretch behind its begin's own place reaches three stretches; for begins spread evenly
+    inside theirs it covers (1 - f)^2 / 2, 1/2 + f - f^2 and f^2 / 2 of them.
+    """
+    by = list(by)
     width = max(1, lag.hi - lag.lo + 1)
+    q, f = lag.lo // width, (lag.lo % width) / width
     counts = points.groupBy(*by, F.floor(F.col("t") / width).alias("c")).agg(F.expr("count_if(side = 'b')").alias("b"), F.expr("count_if(side = 'e')").alias("e"))
-    row = counts.agg(F.sum("b").alias("n_b"), F.sum("e").alias("n_e"), F.max(F.col("b") + F.col("e")).alias("m"), F.max("e").alias("avg_top")).first()
-    density = (row["n_e"] or 0) / max(1, counts.where("e > 0").count())
-    return {"n_b": row["n_b"] or 0, "n_e": row["n_e"] or 0, "avg_window": density, "max_chunk_rows": 3 * (row["m"] or 0)}
+    row = counts.agg(F.sum("b").alias("n_b"), F.sum("e").alias("n_e"), F.max(F.col("b") + F.col("e")).alias("m")).first()
+    shares = ((1 - f) ** 2 / 2, 0.5 + f - f * f, f * f / 2)
+    reach = F.explode(F.array(*[F.struct((F.col("c") - q - j).alias("at"), (F.col("e") * F.lit(share)).alias("ends")) for j, share in enumerate(shares)]))
+    ends = counts.where("e > 0").select(*by, reach.alias("r")).groupBy(*by, F.col("r.at").alias("c")).agg(F.sum("r.ends").alias("ends"))
+    met = counts.where("b > 0").join(ends, [*by, "c"]).agg(F.sum(F.col("b") * F.col("ends")).alias("s")).first()["s"]
+    n_b = row["n_b"] or 0
+    return {"n_b": n_b, "n_e": row["n_e"] or 0, "avg_window": (met or 0) / max(1, n_b), "max_chunk_rows": 3 * (row["m"] or 0)}
 
 
 def choose_constrained(avg_window: float, n: int, c: float = 10) -> str:

@@ -3,14 +3,16 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
 from statistics import NormalDist
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import facade
 from . import workloads as W
 from .functions.udfs import length_target
-from .model import Ball, Lag, Near, Rect, Season, Statement, SupportRegion, Where, around
+from .model import Ball, Claim, Lag, Near, PointSchema, Rect, Season, Statement, SupportRegion, Where, around
 from .operators import best, constrained, diffs, exact, sampling, variance, windows
 from .plans import planner
 
@@ -513,11 +515,21 @@ def _(spark, sf):
     return best.tightest_range(d, "0.8", variant="offset")
 
 
+@query("tightest_refined", _tight_sql("SELECT * FROM (" + W.seasonal_sql() + ") WHERE nation = 'NATION_0'", "0.8"))
+def _(spark, sf):
+    p = W.seasonal(spark, sf).where("nation = 'NATION_0'").drop("nation")
+    return best.refine_tightest(p, "0.8", cuts_per_round=16, rounds=2, budget=100)
+
+
 @query("tightest_approximate")
 def _(spark, sf):
+    """The range found from draws, its support among the draws, its exact support, and whether the bound on their distance holds."""
     p = W.orders(spark, sf)
     about = best.approximate_tightest(p, "0.8", 5000, _SEED)
-    return about.select((F.col("support") >= 0.8).alias("enough_drawn"), (F.col("slack") < 0.06).alias("tight_bound"))
+    r = about.select("lo", "hi", F.col("support").alias("drawn"), "slack")
+    claim = r.select(F.lit(0).alias("sid"), "lo", "hi", F.lit("closed").alias("bounds"))
+    true = exact.support_batch(p, claim).select("hits", "pairs", F.col("support").alias("exact"))
+    return r.crossJoin(F.broadcast(true)).withColumn("abs_error", F.abs(F.col("drawn") - F.col("exact"))).withColumn("bound_holds", F.col("abs_error") <= F.col("slack"))
 
 
 @query("best_range", _best_sql(W.events_sql(kind="view"), 3000))
@@ -553,6 +565,75 @@ def _(spark, sf):
     return best.explain_claim(W.items(spark, sf, "l_quantity").drop("ticker"), Statement(200, 500), "0.8")
 
 
+# --- sweeps of the experiments ---------------------------------------------------
+
+_ONE = "SELECT * FROM (" + W.seasonal_sql() + ") WHERE nation = 'NATION_0'"
+
+
+def _one_place(spark, sf):
+    return diffs.pair_differences(W.seasonal(spark, sf).where("nation = 'NATION_0'").drop("nation"))
+
+
+_SHARES = ("0.1", "0.3", "0.5", "0.7", "0.8", "0.9", "0.95", "0.99")
+
+
+@query("tightest_vs_s", " UNION ALL ".join(f"SELECT {s}::DOUBLE AS s, * FROM ({_tight_sql(_ONE, s)})" for s in _SHARES))
+def _(spark, sf):
+    d = _one_place(spark, sf)
+    return reduce(lambda a, b: a.unionAll(b), [best.tightest_range(d, s).select(F.lit(float(s)).alias("s"), "*") for s in _SHARES])
+
+
+_WIDTHS = (1_000_000, 5_000_000, 10_000_000, 20_000_000, 40_000_000)
+
+
+@query("best_vs_width", " UNION ALL ".join(_best_sql(_ONE, d).join(["SELECT * FROM (", ")"]) for d in _WIDTHS))
+def _(spark, sf):
+    d = _one_place(spark, sf)
+    return reduce(lambda a, b: a.unionAll(b), [best.best_range(d, w) for w in _WIDTHS])
+
+
+@query("est_abs_error", f"WITH {_pair_draw_sql(W.orders_sql(), str(_N), 1)}, m AS (SELECT avg(CASE WHEN ye > yb THEN 1.0 ELSE 0.0 END) AS est, count(*) AS n FROM g), x AS ({_F1}) SELECT round(est, 9) AS estimate, round(support, 9) AS support, round(abs(est - support), 9) AS abs_error, round({_Z} * sqrt(est * (1 - est) / n), 9) AS err FROM m, x")
+def _(spark, sf):
+    p = W.orders(spark, sf)
+    est = sampling.support_pair_sample(p, UP, _N, seed=_SEED).select(F.col("support").alias("est"), "err")
+    both = est.crossJoin(F.broadcast(exact.support_cumulative(p, UP).select("support")))
+    return both.select(F.round("est", 9).alias("estimate"), F.round("support", 9).alias("support"), F.round(F.abs(F.col("est") - F.col("support")), 9).alias("abs_error"), F.round("err", 9).alias("err"))
+
+
+_SIZES = (25, 100)
+
+
+@query("var_vs_budget", " UNION ALL ".join(f"SELECT * FROM ({_study_sql(W.events_sql(kind='view'), n)})" for n in _SIZES))
+def _(spark, sf):
+    return variance.variance_study(W.events(spark, sf, kind="view"), UP, list(_SIZES)).withColumn("variance", F.round("variance", 9))
+
+
+@query("sup_sorted_pairs_points", _BY_NATION)
+def _(spark, sf):
+    return exact.support_sorted_pairs(W.seasonal(spark, sf), DOWN, ["nation"])
+
+
+_RANKED = f"SELECT side, row_number() OVER (ORDER BY t, id) - 1 AS t, y, w FROM ({W.orders_sql(W.LONG)})"
+
+
+@query("sup_rank_lag", W.pairs_sql(_RANKED, W.UP, "e.t - b.t BETWEEN 200 AND 700"))
+def _(spark, sf):
+    return constrained.support_rank_lag(W.orders(spark, sf, W.LONG), UP, Lag(200, 700))
+
+
+_HEAVY = W.orders_sql(W.LONG).replace("1 AS w", "o_orderkey % 7 + 1 AS w")
+_HEAVY_LAG = f"WITH p AS ({_HEAVY}), j AS (SELECT b.w * e.w AS w, e.y > b.y AS hit FROM p b JOIN p e ON b.side = 'b' AND e.side = 'e' AND e.t - b.t BETWEEN 180 AND 360) SELECT (sum(w) FILTER (hit))::BIGINT AS hits, sum(w)::BIGINT AS pairs, (sum(w) FILTER (hit))::DOUBLE / sum(w)::DOUBLE AS support FROM j"
+
+for _name, _strategy in (("sup_weighted_lag", "auto"), ("sup_weighted_halo", "halo"), ("sup_weighted_dyadic", "dyadic")):
+    query(_name, _HEAVY_LAG)(lambda spark, sf, s=_strategy: constrained.support_sliding(W.orders(spark, sf, W.LONG).withColumn("w", F.col("id") % 7 + 1), UP, Lag(180, 360), strategy=s))
+
+
+@query("sup_claim", _F7)
+def _(spark, sf):
+    claim = Claim(PointSchema("o_totalprice", ["o_orderdate"]), UP, W.between("o_orderdate", W.LONG), Lag(180 * DAY_US, 361 * DAY_US - 1))
+    return facade.support(W.table(spark, sf, "orders").withColumn("o_orderdate", F.to_timestamp(F.to_date("o_orderdate"))), claim, scale=100, point_id="o_orderkey").drop("method")
+
+
 # --- workloads -----------------------------------------------------------------
 
 
