@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import stored
+from .shared import discard, stored
 from .textkernel import mix, unsigned
 from .vectors import directions, matrix, usable, vector_rows
 
@@ -108,10 +108,13 @@ def _placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen += n
 
 
-def numbered(keyed: DataFrame) -> DataFrame:
-    """(curve, rank, id, query): place of every row on its curve, over all range partitions; two short rows a task go over the driver."""
-    spark = keyed.sparkSession
-    placed = stored(keyed.repartitionByRange("curve", "key", "id").sortWithinPartitions("curve", "key", "id").mapInArrow(_placed, "task int, place long, curve int, id long, query boolean"), "curves")
+def placed_rows(keyed: DataFrame) -> DataFrame:
+    return stored(keyed.repartitionByRange("curve", "key", "id").sortWithinPartitions("curve", "key", "id").mapInArrow(_placed, "task int, place long, curve int, id long, query boolean"), "curves")
+
+
+def numbered(placed: DataFrame) -> DataFrame:
+    """(curve, rank, id, query): place of every row on its curve, over all range partitions; a short row for each task and curve goes over the driver."""
+    spark = placed.sparkSession
     sizes = placed.groupBy("curve", "task").agg(F.count("*").alias("n"), F.min("place").alias("low"))
     before = F.coalesce(F.sum("n").over(Window.partitionBy("curve").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     offsets = sizes.select("curve", "task", (before - F.col("low")).alias("add")).collect()
@@ -206,7 +209,11 @@ def _rerank(k: int):
             ids, x = left["id"].to_numpy(), matrix(left["v"])
             order = np.argsort(ids, kind="stable")
             ids, x = ids[order], x[order]
-            for q, raw, v in zip(right["q"].to_pylist(), right["ids"].to_pylist(), matrix(right["qv"]), strict=True):
+            asked = right.filter(right["ids"].is_null())
+            vectors = dict(zip(asked["q"].to_pylist(), matrix(asked["qv"]), strict=True))
+            lists = right.filter(right["ids"].is_valid())
+            for q, raw in zip(lists["q"].to_pylist(), lists["ids"].to_pylist(), strict=True):
+                v = vectors[q]
                 want = np.frombuffer(raw, np.int64)
                 lo, hi = np.searchsorted(ids, want), np.searchsorted(ids, want, side="right")
                 rows = np.repeat(lo, hi - lo) + np.arange((hi - lo).sum()) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo)
@@ -229,7 +236,9 @@ def window_candidates(good: DataFrame, k: int) -> DataFrame:
     n = good.count()
     fit = good.orderBy(F.xxhash64("id"), "id").limit(FIT_ROWS).select("v").toArrow()
     quantiles = sc.broadcast(_fitted(matrix(fit["v"])))
-    ranked = stored(numbered(good.mapInArrow(_keys(quantiles), "curve int, key long, id long, query boolean")), "ranks")
+    placed = placed_rows(good.mapInArrow(_keys(quantiles), "curve int, key long, id long, query boolean"))
+    ranked = ranked_table = stored(numbered(placed), "ranks")
+    discard(placed)
     probe = good.where("query").orderBy(F.xxhash64("id", F.lit(1)), "id").limit(SAMPLE)
     truth = [(r.q, r.id) for r in true_neighbours(good, probe, k).toLocalIterator()]
     length, _ = block_length(ranked, truth)
@@ -238,8 +247,12 @@ def window_candidates(good: DataFrame, k: int) -> DataFrame:
     asked = ranked.where("query").select("curve", F.col("id").alias("q"), F.explode(F.array(*[F.col("block") + i for i in (-1, 0, 1)])).alias("block")).distinct()
     shelves = max(1, -(-n // SHELF))
     lists = asked.join(blocks, ["curve", "block"]).select("q", "ids").repartition("q").sortWithinPartitions("q").mapInArrow(_merged_windows(shelves), "shelf int, q long, ids binary")
-    query = good.where("query").select(F.col("id").alias("q"), F.col("v").alias("qv"))
-    return stored(good.mapInArrow(_shelved(shelves), "shelf int, id long, v array<double>").groupBy("shelf").cogroup(lists.join(query, "q").groupBy("shelf")).applyInArrow(_rerank(k), "q long, id long"), "windows")
+    # a query's vector goes to every shelf, its lists go to theirs
+    vectors = good.where("query").select(F.explode(F.sequence(F.lit(0), F.lit(shelves - 1))).alias("shelf"), F.col("id").alias("q"), F.lit(None).cast("binary").alias("ids"), F.col("v").alias("qv"))
+    right = lists.withColumn("qv", F.lit(None).cast("array<double>")).unionByName(vectors)
+    out = stored(good.mapInArrow(_shelved(shelves), "shelf int, id long, v array<double>").groupBy("shelf").cogroup(right.groupBy("shelf")).applyInArrow(_rerank(k), "q long, id long"), "windows")
+    discard(ranked_table)
+    return out
 
 
 def _shelved(shelves: int):
