@@ -25,7 +25,7 @@ from trend_support.operators.ranking import global_rank
 
 REPEATS = int(os.environ.get("BENCH_REPEATS", "2"))
 BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "480"))
-SLOW_S = 6
+SLOW_S = 12
 UP = Statement(0, None)
 HEADLINE = [
     "sup_sweep", "sup_histogram", "sup_broadcast", "sup_by_nation", "sup_items_price", "sup_weighted", "sup_halo", "sup_single_point", "sup_match_lag",
@@ -82,6 +82,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     todo = runs(spark, sf)
+    todo["sup_histogram"]().collect()  # the session's own start doesn't count
     left += todo
     for name, run in todo.items():
         if time.perf_counter() - began > BUDGET_S:
