@@ -2,18 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-_own: dict[str, str] = {}
 STATEMENT_SCHEMA = "sid string, lo long, hi long, bounds string"
 
 
 def work_folder(spark: SparkSession, name: str) -> str:
-    """A new path under spark.checkpoint.dir; under a folder of our own only where that is unset (tests)."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or _own.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="trend-support-"))
+    """A new path under spark.checkpoint.dir; under the warehouse, which is shared as well, where that is unset (tests)."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
     return f"{base.rstrip('/')}/trend-support/{name}-{uuid.uuid4().hex}"
 
 
