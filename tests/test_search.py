@@ -51,6 +51,23 @@ def test_ranges_against_brute_force(spark):
         assert (r.hits, r.lo) == (hits, -lo)
 
 
+def test_refined_best_range_equals_the_list(spark):
+    rng = np.random.default_rng(5)
+    for trial, (spread, d) in enumerate(((40, 0), (3000, 25), (100_000, 900), (100_000, 500_000))):
+        rows = [("be"[i % 2], i, i, int(y), int(w)) for i, (y, w) in enumerate(zip(rng.integers(-spread, spread, 120), rng.integers(1, 4, 120), strict=True))]
+        p = spark.createDataFrame(rows, "side string, t long, id long, y long, w long")
+        want = best.best_range(diffs.pair_differences(p), d).collect()
+        assert best.refine_best(p, d, cuts_per_round=8, rounds=4, budget=50 * (trial + 1)).collect() == want
+    assert best.refine_best(p.where("side = 'b'"), 5).collect() == []
+
+
+def test_explanation_is_the_same_by_refinement(spark, sf, monkeypatch):
+    p = W.items(spark, sf, "l_quantity").drop("ticker")
+    want = best.explain_claim(p, Statement(200, 500)).collect()
+    monkeypatch.setattr(best, "LIST_ROWS", 0)
+    assert best.explain_claim(p, Statement(200, 500)).collect() == want
+
+
 def test_duality_and_grid(spark, sf):
     p = W.orders(spark, sf)
     d = diffs.pair_differences(p)

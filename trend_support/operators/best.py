@@ -12,16 +12,20 @@ from bisect import bisect_left
 from collections.abc import Sequence
 from decimal import Decimal
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Row, Window
 from pyspark.sql import functions as F
 
 from ..model import Statement
 from .diffs import pair_differences
 from .exact import ratio, support_batch, support_cumulative, with_weight
-from .ranking import bucket_of, cuts, query_cumulative, value_histogram
+from .ranking import asof, bucket_of, cuts, query_cumulative, value_histogram
 from .sampling import pair_draws
 
-__all__ = ["pair_differences", "tightest_range", "best_range", "best_range_grid", "refine_tightest", "approximate_tightest", "explain_claim"]
+__all__ = ["pair_differences", "tightest_range", "best_range", "best_range_grid", "refine_tightest", "refine_best", "approximate_tightest", "explain_claim"]
+
+
+#: Longest list of differences that explain_claim makes; beyond it the refinements give the same rows.
+LIST_ROWS = 1_000_000_000
 
 
 def _cumulative(diffs: DataFrame, by: list[str], edges: list) -> DataFrame:
@@ -69,11 +73,12 @@ def _next_at(asks: DataFrame, ends: DataFrame, by: list[str]) -> DataFrame:
     a = asks.select(*by, "at", F.lit(0).alias("o"), "lo", "below", "m", null("struct<hi:bigint,c_hi:bigint>").alias("e"))
     d = ends.select(*by, "at", F.lit(1).alias("o"), null("long").alias("lo"), null("long").alias("below"), null("long").alias("m"), F.struct(F.col("hi").cast("long").alias("hi"), F.col("c_hi").cast("long").alias("c_hi")).alias("e"))
     rows = a.unionByName(d).withColumn("bucket", bucket_of(F.col("at"), edges))
-    inner = Window.partitionBy(*by, "bucket").orderBy("at", "o").rowsBetween(0, Window.unboundedFollowing)
+    # downwards, since a frame up to the last row costs the square of the bucket
+    inner = Window.partitionBy(*by, "bucket").orderBy(F.desc("at"), F.desc("o")).rowsBetween(Window.unboundedPreceding, 0)
     edge = rows.groupBy(*by, "bucket").agg(F.min_by("e", F.when(F.col("e").isNotNull(), F.col("at"))).alias("e1"))
     after = Window.partitionBy(*by or [F.lit(0)]).orderBy("bucket").rowsBetween(1, Window.unboundedFollowing)
     carried = edge.select(*by, "bucket", F.first("e1", ignorenulls=True).over(after).alias("e2"))
-    out = rows.withColumn("e0", F.first("e", ignorenulls=True).over(inner)).where("o = 0").join(carried, [*by, "bucket"])
+    out = rows.withColumn("e0", F.last("e", ignorenulls=True).over(inner)).where("o = 0").join(carried, [*by, "bucket"])
     return out.withColumn("x", F.coalesce("e0", "e2")).where("x is not null").select(*by, "lo", "below", "m", F.col("x.hi").alias("hi"), F.col("x.c_hi").alias("c_hi"))
 
 
@@ -122,6 +127,13 @@ def count_at_most(points: DataFrame, at: list[int]) -> list[int]:
     return [r["hits"] for r in support_batch(points, stmts).orderBy("sid").collect()]
 
 
+def _extremes(points: DataFrame) -> tuple[Row, int]:
+    """Smallest and largest target of each side, and the weight of all pairs."""
+    p = with_weight(points).where("y is not null")
+    ends = p.groupBy().agg(*[F.expr(f"{f}(y) filter (where side = '{x}')").alias(f"{f}_{x}") for f in ("min", "max") for x in "be"], *[F.expr(f"sum(w) filter (where side = '{x}')").alias(f"n_{x}") for x in "be"]).first()
+    return ends, (ends["n_b"] or 0) * (ends["n_e"] or 0)
+
+
 def refine_tightest(points: DataFrame, s: float | str, cuts_per_round: int = 64, rounds: int = 5, budget: int = 1_000_000) -> DataFrame:
     """The exact tightest range without the whole list of differences.
 
@@ -132,8 +144,7 @@ def refine_tightest(points: DataFrame, s: float | str, cuts_per_round: int = 64,
     most `budget` differences are left in cells of possible starts and ends (or rounds are over); only those are enumerated.
     The driver holds the cuts, some hundreds of numbers.
     """
-    ends = points.groupBy().agg(*[F.expr(f"{f}(y) filter (where side = '{x}')").alias(f"{f}_{x}") for f in ("min", "max") for x in "be"], F.expr("count(y) filter (where side = 'b')").alias("nb"), F.expr("count(y) filter (where side = 'e')").alias("ne")).first()
-    m = ends["nb"] * ends["ne"]
+    ends, m = _extremes(points)
     if not m:
         return tightest_range(pair_differences(points), s)
     need = int((Decimal(str(s)) * m).to_integral_value("ROUND_CEILING"))
@@ -169,23 +180,36 @@ def refine_tightest(points: DataFrame, s: float | str, cuts_per_round: int = 64,
 
 
 def _tightest_in_cells(points: DataFrame, cells: list[tuple[int, int]], starts: set[tuple[int, int]], at: dict[int, int], m: int, need: int) -> DataFrame:
-    spark = points.sparkSession
+    c = _differences_inside(points, _merged(cells), at)
+    asks = c.where(_opens(starts)).select((F.col("c") - F.col("cnt") + need).alias("at"), F.col("diff").alias("lo"), (F.col("c") - F.col("cnt")).alias("below"), F.lit(m).cast("long").alias("m")).where(F.col("at") <= m)
+    found = _next_at(asks, c.select(F.col("c").alias("at"), F.col("diff").alias("hi"), F.col("c").alias("c_hi")), [])
+    ranges = found.select("lo", "hi", (F.col("hi") - F.col("lo")).alias("width"), (F.col("c_hi") - F.col("below")).alias("hits"), F.col("m").alias("pairs"))
+    pick = ranges.agg(F.min(F.struct("width", "lo", "hi", "hits", "pairs")).alias("r")).where("r is not null")
+    return pick.select("r.lo", "r.hi", "r.width", "r.hits", "r.pairs", ratio("r.hits", "r.pairs").alias("support"))
 
-    def merged(parts) -> list[tuple[int, int]]:
-        out: list[tuple[int, int]] = []
-        for g, h in sorted(parts):
-            if out and out[-1][1] == g:
-                out[-1] = (out[-1][0], h)
-            else:
-                out.append((g, h))
-        return out
-
-    spans = merged(cells)
-    table = F.broadcast(spark.createDataFrame([(g, h, at[g]) for g, h in spans], "cell_lo long, cell_hi long, base long"))  # some stretches of adjacent cells
-    width = max(1, max(h - g for g, h in spans) // 16)
+
+def _merged(parts) -> list[tuple[int, int]]:
+    """Cells (g, h], which may overlap, as separate stretches in order."""
+    out: list[tuple[int, int]] = []
+    for g, h in sorted(parts):
+        if out and out[-1][1] >= g:
+            out[-1] = (out[-1][0], max(h, out[-1][1]))
+        else:
+            out.append((g, h))
+    return out
+
+
+def _opens(starts) -> Column:
     opens = F.lit(False)
-    for g, h in merged(starts):
+    for g, h in _merged(starts):
         opens = opens | ((F.col("diff") > g) & (F.col("diff") <= h))
+    return opens
+
+
+def _differences_inside(points: DataFrame, spans: list[tuple[int, int]], at: dict[int, int]) -> DataFrame:
+    """(cell_lo, base, diff, cnt, c) of the differences inside some stretches (g, h]; c counts all pairs up to the difference."""
+    table = F.broadcast(points.sparkSession.createDataFrame([(g, h, at[g]) for g, h in spans], "cell_lo long, cell_hi long, base long"))  # some stretches of adjacent cells
+    width = max(1, max(h - g for g, h in spans) // 16)
     hist = value_histogram(with_weight(points), [])
     b = hist.where("side = 'b'").select(F.col("y").alias("yb"), F.col("w").alias("wb")).crossJoin(table)
     b = b.withColumn("bin", F.explode(F.sequence(F.floor((F.col("yb") + F.col("cell_lo") + 1) / width), F.floor((F.col("yb") + F.col("cell_hi")) / width))))
@@ -194,12 +218,45 @@ def _tightest_in_cells(points: DataFrame, cells: list[tuple[int, int]], starts:
     pairs = b.join(e, "bin").where((diff > F.col("cell_lo")) & (diff <= F.col("cell_hi")))
     rows = pairs.groupBy("cell_lo", "base", diff.alias("diff")).agg(F.sum(F.col("wb") * F.col("we")).alias("cnt"))
     inside = Window.partitionBy("cell_lo").orderBy("diff").rowsBetween(Window.unboundedPreceding, 0)
-    c = rows.withColumn("c", F.col("base") + F.sum("cnt").over(inside))
-    asks = c.where(opens).select((F.col("c") - F.col("cnt") + need).alias("at"), F.col("diff").alias("lo"), (F.col("c") - F.col("cnt")).alias("below"), F.lit(m).cast("long").alias("m")).where(F.col("at") <= m)
-    found = _next_at(asks, c.select(F.col("c").alias("at"), F.col("diff").alias("hi"), F.col("c").alias("c_hi")), [])
-    ranges = found.select("lo", "hi", (F.col("hi") - F.col("lo")).alias("width"), (F.col("c_hi") - F.col("below")).alias("hits"), F.col("m").alias("pairs"))
-    pick = ranges.agg(F.min(F.struct("width", "lo", "hi", "hits", "pairs")).alias("r")).where("r is not null")
-    return pick.select("r.lo", "r.hi", "r.width", "r.hits", "r.pairs", ratio("r.hits", "r.pairs").alias("support"))
+    return rows.withColumn("c", F.col("base") + F.sum("cnt").over(inside))
+
+
+def refine_best(points: DataFrame, d: int, cuts_per_round: int = 64, rounds: int = 5, budget: int = 1_000_000) -> DataFrame:
+    """The rows of best_range (closed ranges) without the whole list of differences.
+
+    A range of width d that starts in a cell (g, h] holds at most the pairs above g and up to h + d; the one that starts
+    right after a cut holds a number known exactly, which bounds the answer from below. Cells that can't reach it are left
+    out, the others are cut again, until at most `budget` differences are left in cells of starts and their ends
+    (or rounds are over); only those are enumerated. The driver holds the cuts.
+    """
+    ends, m = _extremes(points)
+    if not m:
+        return best_range(pair_differences(points), d)
+    low, high = ends["min_e"] - ends["max_b"] - 1, ends["max_e"] - ends["min_b"]
+    at: dict[int, int] = {}
+    cells = [(low, high)]
+    pieces = cuts_per_round
+    for _ in range(rounds):
+        cells = sorted({(g + (h - g) * i // pieces, g + (h - g) * (i + 1) // pieces) for g, h in cells for i in range(pieces)})
+        cells = [(g, h) for g, h in cells if g < h]
+        new = sorted({v for g, h in cells for v in (g, h, g + 1 + d, g + d, h + d)} - at.keys())
+        at.update(zip(new, count_at_most(points, new), strict=True))
+        reached = max(at[g + 1 + d] - at[g] for g, _ in cells)
+        cells = [(g, h) for g, h in cells if at[h] > at[g] and at[h + d] - at[g] >= reached]
+        both = _merged([*cells, *[(g + d, h + d) for g, h in cells]])
+        if sum(at[h] - at[g] for g, h in both) <= budget or all(h - g == 1 for g, h in cells) or len(cells) > 1024:
+            break
+        pieces = 8
+    c = _differences_inside(points, both, at)
+    spark = points.sparkSession
+    known = c.select("diff", "c").unionAll(spark.createDataFrame([(g, at[g]) for g, _ in both], "diff long, c long"))
+    asks = c.where(_opens(cells)).select((F.col("diff") + d).alias("diff"), F.col("diff").alias("lo"), (F.col("c") - F.col("cnt")).alias("below"))
+    scored = asof(asks, known, [], "diff", "c").select("lo", (F.col("found") - F.col("below")).alias("hits"))
+    chosen = scored.agg(F.max(F.struct(F.col("hits"), (-F.col("lo")).alias("neg"))).alias("r")).where("r is not null").select((-F.col("r.neg")).alias("lo"), F.col("r.hits").alias("hits"))
+    hist = value_histogram(with_weight(points), [])
+    reach = hist.where("side = 'b'").crossJoin(F.broadcast(chosen)).select((F.col("y") + F.col("lo") + d).alias("y"), F.col("y").alias("yb"), "lo", "hits")
+    last = asof(reach, hist.where("side = 'e'").select("y", F.col("y").alias("ye")), [], "y", "ye").groupBy("lo", "hits").agg(F.max(F.col("found") - F.col("yb")).alias("hull_hi"))
+    return last.select("lo", (F.col("lo") + d).alias("hi"), "hull_hi", F.lit(d).cast("long").alias("width"), F.col("hits").cast("long").alias("hits"), F.lit(m).cast("long").alias("pairs"), ratio(F.col("hits"), F.lit(m)).alias("support"))
 
 
 def approximate_tightest(points: DataFrame, s: float | str, n: int = 10_000, seed: int = 42, alpha: float = 0.05) -> DataFrame:
@@ -211,11 +268,24 @@ def approximate_tightest(points: DataFrame, s: float | str, n: int = 10_000, see
     return tightest_range(d, s).withColumn("slack", F.lit(slack))
 
 
+def list_rows(points: DataFrame) -> int:
+    """Rows that the list of differences would have before equal ones are merged: distinct targets of both sides, multiplied."""
+    sizes = {r["side"]: r["count"] for r in value_histogram(with_weight(points), []).groupBy("side").count().collect()}
+    return sizes.get("b", 0) * sizes.get("e", 0)
+
+
 def explain_claim(points: DataFrame, stmt: Statement, s: float | str = "0.8", d: int | None = None) -> DataFrame:
-    """Three rows: the stated range, the best range of the same width (or d), the tightest range with support s."""
-    diffs = pair_differences(points)
+    """Three rows: the stated range, the best range of the same width (or d), the tightest range with support s.
+
+    The list of differences is made where it has at most LIST_ROWS rows before they are merged; beyond that both ranges are refined.
+    """
     stated = support_cumulative(points, stmt).select(F.lit("stated").alias("kind"), F.lit(stmt.lo).cast("long").alias("lo"), F.lit(stmt.hi).cast("long").alias("hi"), "hits", "pairs", "support")
     width = d if d is not None else (stmt.hi - stmt.lo)
-    best = best_range(diffs, width).select(F.lit("best").alias("kind"), "lo", "hi", "hits", "pairs", "support")
-    tight = tightest_range(diffs, s).select(F.lit("tightest").alias("kind"), "lo", "hi", "hits", "pairs", "support")
+    if list_rows(points) <= LIST_ROWS:
+        diffs = pair_differences(points)
+        best, tight = best_range(diffs, width), tightest_range(diffs, s)
+    else:
+        best, tight = refine_best(points, width), refine_tightest(points, s)
+    best = best.select(F.lit("best").alias("kind"), "lo", "hi", "hits", "pairs", "support")
+    tight = tight.select(F.lit("tightest").alias("kind"), "lo", "hi", "hits", "pairs", "support")
     return stated.unionAll(best).unionAll(tight)

@@ -25,6 +25,8 @@ def pair_differences(points: DataFrame, by: Sequence[str] = (), compress: bool =
     b = rows.where("side = 'b'").select(*[F.col(c).alias(f"b_{c}") for c in cols])
     e = rows.where("side = 'e'").select(*[F.col(c).alias(f"e_{c}") for c in cols])
     on = [F.col(f"b_{k}") == F.col(f"e_{k}") for k in by] + ([condition] if condition is not None else [])
+    if not on:  # histograms are small, so their stages shrink to a task or two, which would then make all pairs
+        b = b.repartition(int(b.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     pairs = b.join(e, on) if on else b.crossJoin(e)
     out = pairs.select(*[F.col(f"b_{k}").alias(k) for k in by], (F.col("e_y") - F.col("b_y")).alias("diff"), (F.col("b_w") * F.col("e_w")).alias("cnt"))
     return out.groupBy(*by, "diff").agg(F.sum("cnt").alias("cnt")) if compress else out

@@ -2,7 +2,8 @@
 
 Draws use a portable uniform number (MD5 of seed, replicate and draw number), so an
 estimate doesn't depend on partitioning and SQL engines can repeat it. Only the N drawn
-rows travel: draws are broadcast (N is a parameter) and joined to ranks.
+rows travel: up to BROADCAST_DRAWS of them are broadcast and joined to ranks; more are joined
+without a hint.
 """
 
 from __future__ import annotations
@@ -20,6 +21,10 @@ from .exact import support_cumulative
 from .ranking import bucket_of, cuts, global_rank
 
 
+#: Draws (a few longs each) that may be broadcast; their number is known before anything runs.
+BROADCAST_DRAWS = 1_000_000
+
+
 def portable_uniform(*parts: Column | str | int) -> Column:
     """First 13 hex digits of the MD5 of the parts joined by ':', over 2^52."""
     cols = [p.cast("string") if isinstance(p, Column) else F.lit(str(p)) for p in parts]
@@ -50,9 +55,14 @@ def draws(df: DataFrame, n: int, replicates: int = 1) -> DataFrame:
     return df.sparkSession.range(n * replicates).select((F.col("id") / n).cast("int").alias("r"), (F.col("id") % n).alias("i"))
 
 
-def _fetch(d: DataFrame, ranked: DataFrame, rank: str, out: str, value: str = "y") -> DataFrame:
-    """Broadcast the draws to the ranked points: N rows travel, not n."""
-    return ranked.select(F.col("rank").alias(rank), F.col(value).alias(out)).join(F.broadcast(d), rank)
+def _few(d: DataFrame, rows: int) -> DataFrame:
+    """A broadcast hint for at most BROADCAST_DRAWS rows."""
+    return F.broadcast(d) if rows <= BROADCAST_DRAWS else d
+
+
+def _fetch(d: DataFrame, rows: int, ranked: DataFrame, rank: str, out: str, value: str = "y") -> DataFrame:
+    """The drawn rows of the ranked points; few draws travel instead of the points."""
+    return ranked.select(F.col("rank").alias(rank), F.col(value).alias(out)).join(_few(d, rows), rank)
 
 
 def pair_draws(points: DataFrame, n: int, seed: int = 42, replicates: int = 1, value: str = "y") -> DataFrame:
@@ -61,7 +71,8 @@ def pair_draws(points: DataFrame, n: int, seed: int = 42, replicates: int = 1, v
     size = points.groupBy().agg(F.expr("count_if(side = 'b')").alias("nb"), F.expr("count_if(side = 'e')").alias("ne"))
     d = draws(points, n, replicates).crossJoin(F.broadcast(size))
     d = d.withColumn("rb", F.floor(portable_uniform(seed, F.col("r"), F.col("i"), "b") * F.col("nb"))).withColumn("re", F.floor(portable_uniform(seed, F.col("r"), F.col("i"), "e") * F.col("ne"))).drop("nb", "ne")
-    return _fetch(_fetch(d, b, "rb", "yb", value), e, "re", "ye", value).select("r", "i", "yb", "ye")
+    m = n * replicates
+    return _fetch(_fetch(d, m, b, "rb", "yb", value), m, e, "re", "ye", value).select("r", "i", "yb", "ye")
 
 
 def support_pair_sample(points: DataFrame, stmt: Statement, n: int, alpha: float = 0.05, seed: int = 42, lag: Lag | None = None, by: Sequence[str] = (), design: str = "pair_uniform", target: Callable[[Column], Column] | None = None, value: str = "y") -> DataFrame:
@@ -100,11 +111,11 @@ def lag_draws(points: DataFrame, lag: Lag, n: int, seed: int = 42, by: Sequence[
     d = draws(points, n).crossJoin(F.broadcast(total)).withColumn("k", F.floor(portable_uniform(seed, F.col("r"), F.col("i"), "b") * F.col("total")))
     bins = F.greatest(F.ceil(F.col("total") / 4096), F.lit(1))
     spans = placed.crossJoin(F.broadcast(total)).withColumn("bin", F.explode(F.sequence(F.floor(F.col("before") / bins), F.floor((F.col("before") + F.col("unit") - 1) / bins)))).drop("total")
-    at = F.broadcast(d.withColumn("bin", F.floor(F.col("k") / bins)).drop("total"))
+    at = _few(d.withColumn("bin", F.floor(F.col("k") / bins)).drop("total"), n)
     hit = spans.join(at, "bin").where((F.col("k") >= F.col("before")) & (F.col("k") < F.col("before") + F.col("unit")))
     offset = F.col("k") - F.col("before") if design == "pair_uniform" else F.floor(portable_uniform(seed, F.col("r"), F.col("i"), "e") * F.col("size"))
     chosen = hit.select(*by, "r", "i", F.col("y").alias("yb"), (F.col("l") + offset).alias("rank"))
-    return ends.select(*by, "rank", F.col("y").alias("ye")).join(F.broadcast(chosen), [*by, "rank"]).select("r", "i", "yb", "ye")
+    return ends.select(*by, "rank", F.col("y").alias("ye")).join(_few(chosen, n), [*by, "rank"]).select("r", "i", "yb", "ye")
 
 
 def point_draws(points: DataFrame, n: int, seed: int = 42, replicates: int = 1, value: str = "y") -> DataFrame:
@@ -113,7 +124,7 @@ def point_draws(points: DataFrame, n: int, seed: int = 42, replicates: int = 1,
     for side in ("b", "e"):
         size = points.where(F.col("side") == side).agg(F.count("*").alias("_m"))
         d = draws(points, n, replicates).crossJoin(F.broadcast(size)).withColumn("at", F.floor(portable_uniform(seed, F.col("r"), F.col("i"), side) * F.col("_m"))).drop("_m")
-        got = _fetch(d, _ranked(points, side), "at", "y", value).select("r", F.lit(side).alias("side"), "i", "y")
+        got = _fetch(d, n * replicates, _ranked(points, side), "at", "y", value).select("r", F.lit(side).alias("side"), "i", "y")
         out = got if out is None else out.unionAll(got)
     return out
 

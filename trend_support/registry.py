@@ -14,6 +14,7 @@ from . import workloads as W
 from .functions.udfs import length_target
 from .model import Ball, Claim, Lag, Near, PointSchema, Rect, Season, Statement, SupportRegion, Where, around
 from .operators import best, constrained, diffs, exact, sampling, variance, windows
+from .operators.ranking import global_rank
 from .plans import planner
 
 QUERIES: dict = {}
@@ -436,12 +437,15 @@ def _(spark, sf):
     return variance.theory(W.events(spark, sf), UP, 200).select(*[F.round(c, 9).alias(c) for c in ("var_pair", "var_point", "var_point_single", "var_pair_nlogn")])
 
 
-def _study_sql(points: str, n: int) -> str:
+def _study_sql(points: str, n: int, ranges: str = "") -> str:
+    """ranges: SQL of one row (lo, hi), the closed statement; without it targets rise."""
+    more, up, rises = (", s", "ye - yb BETWEEN s.lo AND s.hi", "ed.y - bd.y BETWEEN s.lo AND s.hi") if ranges else ("", "ye > yb", "ed.y > bd.y")
     parts = []
     for method, m in (("pair", n), ("pair_nlogn", round(n * math.log2(n)))):
-        parts.append(f"SELECT '{method}' AS method, r, avg(CASE WHEN ye > yb THEN 1.0 ELSE 0.0 END) AS support FROM (WITH {_pair_draw_sql(points, str(m), 900)} SELECT * FROM g) GROUP BY r")
-    parts.append(f"SELECT 'point' AS method, r, support FROM (WITH {_point_draw_sql(points, str(n), 900)} SELECT bd.r AS r, (count(*) FILTER (ed.y > bd.y))::DOUBLE / count(*) AS support FROM bd JOIN ed ON bd.r = ed.r GROUP BY bd.r)")
-    return f"WITH a AS ({' UNION ALL '.join(parts)}), v AS (SELECT method, r // 30 AS batch, var_samp(support) AS v FROM a GROUP BY 1, 2) SELECT method, {n} AS n, round(avg(v), 9) AS variance FROM v GROUP BY method"
+        parts.append(f"SELECT '{method}' AS method, r, avg(CASE WHEN {up} THEN 1.0 ELSE 0.0 END) AS support FROM (WITH {_pair_draw_sql(points, str(m), 900)} SELECT * FROM g) AS g{more} GROUP BY r")
+    parts.append(f"SELECT 'point' AS method, r, support FROM (WITH {_point_draw_sql(points, str(n), 900)} SELECT bd.r AS r, (count(*) FILTER ({rises}))::DOUBLE / count(*) AS support FROM bd JOIN ed ON bd.r = ed.r{more} GROUP BY bd.r)")
+    head = f"s AS ({ranges}), " if ranges else ""
+    return f"WITH {head}a AS ({' UNION ALL '.join(parts)}), v AS (SELECT method, r // 30 AS batch, var_samp(support) AS v FROM a GROUP BY 1, 2) SELECT method, {n} AS n, round(avg(v), 9) AS variance FROM v GROUP BY method"
 
 
 @query("var_study", _study_sql(W.events_sql(kind="view"), 50))
@@ -608,6 +612,64 @@ def _(spark, sf):
     return variance.variance_study(W.events(spark, sf, kind="view"), UP, list(_SIZES)).withColumn("variance", F.round("variance", 9))
 
 
+_VIEWS = W.events_sql(kind="view")
+
+
+@query("var_vs_support", " UNION ALL ".join(f"SELECT {s}::DOUBLE AS s, * FROM ({_study_sql(_VIEWS, 25, f'SELECT lo, hi FROM ({_tight_sql(_VIEWS, s)})')})" for s in ("0.2", "0.5", "0.8")))
+def _(spark, sf):
+    """Variances of the samplers for statements of rising support: the tightest ranges with a fifth, half and four fifths of all pairs."""
+    p = W.events(spark, sf, kind="view")
+    d = diffs.pair_differences(p.drop("event_type", "user_id"))
+    parts = []
+    for s in ("0.2", "0.5", "0.8"):
+        r = best.tightest_range(d, s).first()
+        if r is not None:
+            parts.append(variance.variance_study(p, Statement(r.lo, r.hi, "closed"), [25]).select(F.lit(float(s)).alias("s"), "method", "n", F.round("variance", 9).alias("variance")))
+    return reduce(lambda a, b: a.unionAll(b), parts) if parts else spark.createDataFrame([], "s double, method string, n int, variance double")
+
+
+_QUARTERS = (1, 2, 4)
+
+
+def _first_quarters(points, k: int):
+    """The first k quarters of each side by time: the experiments' growing n."""
+    ranked = global_rank(points, ["side"], "t", "id")
+    sizes = points.groupBy("side").agg(F.count("*").alias("size"))  # two rows
+    return ranked.join(F.broadcast(sizes), "side").where(F.col("rank") * 4 < F.col("size") * k).drop("rank", "size")
+
+
+def _quarters_sql(points: str, k: int) -> str:
+    return f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY side ORDER BY t, id) - 1 AS place, count(*) OVER (PARTITION BY side) AS size FROM ({points})) WHERE place * 4 < size * {k}"
+
+
+def _grows(sql) -> str:
+    return " UNION ALL ".join(f"SELECT {k}::INT AS quarters, * FROM ({sql(k)})" for k in _QUARTERS)
+
+
+def _growing(points, method):
+    return reduce(lambda a, b: a.unionAll(b), [method(_first_quarters(points, k)).select(F.lit(k).alias("quarters"), "*") for k in _QUARTERS])
+
+
+@query("sup_vs_n", _grows(lambda k: W.pairs_sql(_quarters_sql(W.orders_sql(), k), W.UP)))
+def _(spark, sf):
+    return _growing(W.orders(spark, sf), lambda p: exact.support_cumulative(p, UP))
+
+
+@query("tightest_vs_n", _grows(lambda k: _tight_sql(_quarters_sql(_VIEWS, k), "0.8")))
+def _(spark, sf):
+    return _growing(W.events(spark, sf, kind="view").drop("event_type", "user_id"), lambda p: best.tightest_range(diffs.pair_differences(p), "0.8"))
+
+
+@query("best_vs_n", _grows(lambda k: _best_sql(_quarters_sql(_VIEWS, k), 3000)))
+def _(spark, sf):
+    return _growing(W.events(spark, sf, kind="view").drop("event_type", "user_id"), lambda p: best.best_range(diffs.pair_differences(p), 3000))
+
+
+@query("best_refined", _best_sql(_VIEWS, 3000))
+def _(spark, sf):
+    return best.refine_best(W.events(spark, sf, kind="view").drop("event_type", "user_id"), 3000)
+
+
 @query("sup_sorted_pairs_points", _BY_NATION)
 def _(spark, sf):
     return exact.support_sorted_pairs(W.seasonal(spark, sf), DOWN, ["nation"])
