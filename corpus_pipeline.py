@@ -72,7 +72,7 @@ STAGES = [
     ("piece_sampling", encode),
 ]
 
-#: The toxicity field, its training and the sampled encoding can't be expressed in SQL; tests/llm check run()'s columns, ids, counts and round trips, not its rows.
+#: The toxicity field, its training and the sampled encoding can't be expressed in SQL; tests/llm hold the stages and run() against a brute-force chain.
 ORACLE_SQL = None
 
 
