@@ -36,6 +36,21 @@ def test_near_dedup_equals_brute_force(spark):
     assert got[None].n_links == 0
 
 
+def test_rows_that_repeat_an_id_keep_their_own_links(spark):
+    rng = np.random.default_rng(12)
+    base = rng.standard_normal((30, 12))
+    x = base[rng.integers(0, 30, 60)] + 0.15 * rng.standard_normal((60, 12)) * rng.integers(0, 2, (60, 1))
+    ids = rng.integers(0, 40, 60)
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = u @ u.T >= 0.9
+    np.fill_diagonal(near, False)
+    low = groups(40, [(ids[i], ids[j]) for i, j in zip(*np.nonzero(near), strict=True)])
+    df = spark.createDataFrame([(int(i), [float(a) for a in v]) for i, v in zip(ids, x, strict=True)], "vec_id long, embedding array<double>")
+    got = sorted((r.vec_id, r.n_links, r.component_id, r.kept) for r in near_duplicates(df, recall=0.99999).collect())
+    assert got == sorted((i, int(n.sum()), low[i], low[i] == i) for i, n in zip(ids.tolist(), near, strict=True))
+    assert len({tuple(g) for g in got}) > len(set(ids.tolist()))
+
+
 def _neighbours(df, n, **how):
     got = {}
     for r in nearest_neighbours(df, lambda i: i % n == 0, **how).orderBy("query_id", "rank").collect():

@@ -14,8 +14,8 @@ meet pairwise in separate rows of work, so no task holds more than two tiles.
 
 Defined results: vectors that are null, empty, zero or hold null or non-finite
 components link with nothing, nor do vectors of different lengths with each other.
-A row without vec_id links with nothing. Rows that repeat a vec_id with equal vectors
-count as separate vectors, with different ones they pool their links. Labels and other columns play no part.
+A row without vec_id links with nothing. Rows that repeat a vec_id are vectors of their own, each with its
+n_links (equal ones link), but one node of the components. Labels and other columns play no part.
 """
 
 from __future__ import annotations
@@ -44,7 +44,7 @@ def tables_for(bits: int, threshold: float, recall: float) -> int:
 
 
 def signature_kernel(bits: int, tables: int, seed: int):
-    """(id, weight, v) -> also `keys`, the vector's key in each table."""
+    """(id, h, weight, v) -> also `keys`, the vector's key in each table."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -54,16 +54,16 @@ def signature_kernel(bits: int, tables: int, seed: int):
                 signs = (x @ planes.T >= 0).reshape(len(x), tables, bits)
                 keys = (signs @ (1 << np.arange(bits, dtype=np.int64))).astype(np.int32)
                 first = np.arange(len(x) + 1) * tables
-                cols = [part["id"], part["weight"], part["v"], list_array(keys.ravel(), first, pa.int32())]
-                yield pa.record_batch(cols, names=["id", "weight", "v", "keys"])
+                cols = [part["id"], part["h"], part["weight"], part["v"], list_array(keys.ravel(), first, pa.int32())]
+                yield pa.record_batch(cols, names=["id", "h", "weight", "v", "keys"])
 
     return run
 
 
 def _pair_stats(a: tuple, b: tuple | None, table: int, threshold: float):
     """Found pairs of tile a with tile b (None: within a) that first meet in this table."""
-    ida, wa, xa, ka = a
-    idb, wb, xb, kb = b or a
+    xa, ka = a[2:4]
+    xb, kb = (b or a)[2:4]
     near = xa @ xb.T >= threshold - 1e-9
     if b is None:
         near = np.triu(near, 1)
@@ -105,7 +105,7 @@ def bucket_kernel(threshold: float):
         def tile(mask):
             p = part.filter(pa.array(mask))
             x = matrix(p["v"])
-            return p["id"].to_numpy(), p["weight"].to_numpy(), x / np.linalg.norm(x, axis=1, keepdims=True), matrix(p["keys"])
+            return p["id"].to_numpy(), p["weight"].to_numpy(), x / np.linalg.norm(x, axis=1, keepdims=True), matrix(p["keys"]), p["h"].to_numpy()
 
         one = tile(side == 0)
         two = tile(side == 1) if (side == 1).any() else None
@@ -115,14 +115,14 @@ def bucket_kernel(threshold: float):
         other = two or one
         if not len(i):
             return None
-        ids = np.concatenate([one[0], other[0]]) if two else one[0]
+        ids, names = (np.concatenate([one[c], other[c]]) if two else one[c] for c in (0, 4))
         links = np.zeros(len(ids), np.int64)
         shift = len(one[0]) if two else 0
         np.add.at(links, i, other[1][j])
         np.add.at(links, j + shift, one[1][i])
         low = lowest_reached(ids, i, j + shift)
         used = links > 0
-        return pa.record_batch([pa.array(ids[used]), pa.array(links[used]), pa.array(low[used])], names=["id", "links", "low"])
+        return pa.record_batch([pa.array(ids[used]), pa.array(names[used]), pa.array(links[used]), pa.array(low[used])], names=["id", "h", "links", "low"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -156,25 +156,27 @@ def near_duplicates(df: DataFrame, vector: str = "embedding", vec_id: str = "vec
     # equal vectors are one node: the smallest id, weighted by their number
     node = good.groupBy(F.xxhash64("v").alias("h"), F.hash("v").alias("g")).agg(F.min("id").alias("node"), F.count("*").alias("weight"))
     named = stored(good.withColumns({"h": F.xxhash64("v"), "g": F.hash("v")}).join(node, ["h", "g"]), "nodes")
-    nodes = named.where("id = node").dropDuplicates(["h", "g"]).select("id", "weight", "v")
+    nodes = named.where("id = node").dropDuplicates(["h", "g"]).select("id", "h", "weight", "v")
     n = nodes.count()
     bits = bits or min(30, max(8, int(math.log2(max(n, 2))) - 4))
     tables = tables_for(bits, threshold, recall)
-    keyed = stored(nodes.mapInArrow(signature_kernel(bits, tables, seed), "id long, weight long, v array<double>, keys array<int>"), "signatures")
-    each = keyed.select("id", F.posexplode("keys").alias("table", "key"), F.size("v").alias("dim"))
-    each = each.select("id", F.shiftleft(F.col("table").cast("long"), 40).bitwiseOR(F.col("key").cast("long")).alias("key"), "dim")
+    keyed = stored(nodes.mapInArrow(signature_kernel(bits, tables, seed), "id long, h long, weight long, v array<double>, keys array<int>"), "signatures")
+    each = keyed.select("h", F.posexplode("keys").alias("table", "key"), F.size("v").alias("dim"))
+    each = each.select("h", F.shiftleft(F.col("table").cast("long"), 40).bitwiseOR(F.col("key").cast("long")).alias("key"), "dim")
     sizes = each.groupBy("key", "dim").agg(F.count("*").alias("size")).where("size > 1")
     # members of a bucket get a tile by hash; a tile pair (t1 <= t2) is one unit of work
-    unit = each.join(sizes, ["key", "dim"]).withColumn("tiles", F.ceil(F.col("size") / TILE)).withColumn("tile", F.pmod(F.xxhash64("id", "key"), F.col("tiles")))
+    unit = each.join(sizes, ["key", "dim"]).withColumn("tiles", F.ceil(F.col("size") / TILE)).withColumn("tile", F.pmod(F.xxhash64("h", "key"), F.col("tiles")))
     pairs = F.transform(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1), lambda o: F.struct(F.least("tile", o).alias("t1"), F.greatest("tile", o).alias("t2"), (F.col("tile") > o).cast("int").alias("side"), (F.col("tile") == o).cast("int").alias("alone")))
-    work = unit.select("id", "key", "dim", F.explode(pairs).alias("p")).select("id", "key", "dim", "p.*")
-    full = work.join(keyed, "id").select("key", "dim", "t1", "t2", "side", "alone", "id", "weight", "v", "keys")
-    found = full.repartition("key", "t1", "t2").sortWithinPartitions("key", "dim", "t1", "t2").mapInArrow(bucket_kernel(threshold), "id long, links long, low long")
+    work = unit.select("h", "key", "dim", F.explode(pairs).alias("p")).select("h", "key", "dim", "p.*")
+    full = work.join(keyed, "h").select("key", "dim", "t1", "t2", "side", "alone", "id", "h", "weight", "v", "keys")
+    found = full.repartition("key", "t1", "t2").sortWithinPartitions("key", "dim", "t1", "t2").mapInArrow(bucket_kernel(threshold), "id long, h long, links long, low long")
     found = stored(found, "links")
-    links = found.groupBy("id").agg(F.sum("links").alias("links"))
+    links = found.groupBy("h").agg(F.sum("links").alias("links"))
     edges = found.select(F.col("id").alias("a"), F.col("low").alias("b")).where("a <> b")
+    twice = named.groupBy("id").agg(F.count("*").alias("rows")).where("rows > 1").select("id")
+    edges = edges.unionAll(named.where("id <> node").join(twice, "id", "left_semi").select("id", "node"))
     part = connected_components(edges)
-    out = named.select("id", "node", "weight").join(links.withColumnRenamed("id", "node"), "node", "left").join(part.withColumnRenamed("id", "node"), "node", "left")
+    out = named.select("id", "h", "node", "weight").join(links, "h", "left").join(part.withColumnRenamed("id", "node"), "node", "left")
     out = out.select("id", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component_id", "node").alias("component_id"))
     lost = rows.where(F.col("id").isNull() | ~usable("v")).select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"))
     return out.unionAll(lost).select(F.col("id").alias("vec_id"), "n_links", "component_id", F.coalesce(F.col("id") == F.col("component_id"), F.lit(True)).alias("kept"))
