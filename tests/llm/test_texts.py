@@ -3,6 +3,7 @@
 import hashlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from trend_support.llm import setjoin
@@ -146,3 +147,31 @@ def test_bounds_never_lose_a_linked_pair():
         parity = lambda s: np.array([np.bitwise_xor.reduce([np.uint64(1) << np.uint64(v % 64) for v in s])])
         zero = np.zeros(1, np.uint64)
         assert setjoin.bounds_hold((np.array([len(x)]), np.array([i]), parity(x), zero), (np.array([len(y)]), np.array([j]), parity(y), zero))[0]
+
+
+def test_common_token_compares_only_lines_that_sizes_allow(monkeypatch):
+    rng = np.random.default_rng(3)
+    n = np.sort(rng.integers(5, 60, 3000))
+    pos = (rng.random(len(n)) * setjoin.prefix_length(n)).astype(int)
+    packed = (np.int64(7) << 24) | (pos << 12) | n
+    near = rng.integers(0, 2**62, 4).astype(np.uint64)
+    columns = [packed, rng.permutation(len(n)), rng.integers(0, 3, len(n)), *(near[rng.integers(0, 4, len(n))] ^ (np.uint64(1) << rng.integers(0, 64, len(n)).astype(np.uint64)) for _ in range(2))]
+    order = np.argsort(packed, kind="stable")
+    rows = setjoin._Rows([c[order] for c in columns])
+    held, bounds = [0], setjoin.bounds_hold
+
+    def counted(one, two):
+        ok = bounds(one, two)
+        held[0] += ok.size
+        return ok
+
+    monkeypatch.setattr(setjoin, "bounds_hold", counted)
+    out = pa.Table.from_batches(setjoin._emit(rows, later_first=True)).to_pylist()
+    assert held[0] < len(n) ** 2 / 20  # all earlier and later rows were held against each other before: half the square at least
+    i, j = np.nonzero(rows.id[:, None] < rows.id[None])
+    ok = bounds(rows.shape(i), rows.shape(j))
+    offered = {(r["id"], r["id2"]) for r in out if r["kind"] == 0}
+    todo, kept = {r["id"] for r in out if r["kind"] == 1}, {r["id"] for r in out if r["kind"] > 0}
+    partners = list(zip(rows.id[i[ok]].tolist(), rows.id[j[ok]].tolist(), strict=True))
+    assert todo and len(partners) > 1000
+    assert all((a, b) in offered or (b in todo and a in kept) for a, b in partners)

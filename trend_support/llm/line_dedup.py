@@ -150,7 +150,7 @@ def repeated_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id")
     found = stored(meet(wide.select(F.explode("tokens").alias("token"), "id", "sub", "bits", "bits2"), True), "pairs")
     pairs = stored(found.where("kind = 0").select("id", "sub", "id2", "sub2").distinct(), "direct")
     close = stored(_verified(pairs, docs), "close")
-    open_rows = found.where("kind = 1")
+    open_rows = found.where("kind > 0")
     if open_rows.limit(1).count():
         rest = stored(_open_pairs(open_rows, close, pairs), "open")
         close = close.unionAll(stored(_verified(rest, docs), "close2"))
@@ -162,8 +162,8 @@ def repeated_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id")
 
 
 def _open_pairs(rows: DataFrame, close: DataFrame, seen: DataFrame) -> DataFrame:
-    """Pairs of open groups whose later line no verified pair has settled."""
-    todo = rows.join(close.toDF("id", "sub"), ["id", "sub"], "left_anti")
+    """Pairs of open lines (kind 1) that no verified pair has settled with the earlier lines of their groups."""
+    todo = rows.where("kind = 1").join(close.toDF("id", "sub"), ["id", "sub"], "left_anti")
     early = rows.select("token", *[F.col(c).alias(f"{c}_0") for c in ("id", "sub", "n", "pos", "bits", "bits2")])
     earlier = (F.col("id_0") < F.col("id")) | ((F.col("id_0") == F.col("id")) & (F.col("sub_0") < F.col("sub")))
     pairs = todo.join(early, "token").where(earlier & bounds_in_sql("_0")).select(F.col("id_0").alias("id"), F.col("sub_0").alias("sub"), F.col("id").alias("id2"), F.col("sub").alias("sub2"))

@@ -29,6 +29,7 @@ from .textkernel import U64, batches_of_words, distinct_in_segments, list_array,
 NUM, DEN = 80, 100
 OFFERS = 3
 MATRIX_FROM = 256
+RANGES_FROM = 48
 SHINGLE = 5
 LONG = (1 << 12) - 1
 _LOW58 = U64((1 << 58) - 1)
@@ -198,6 +199,73 @@ def _large_group(r: _Rows, a: int, b: int, later_first: bool) -> tuple[np.ndarra
     return np.concatenate(left), np.concatenate(right)
 
 
+def _size_ranges(r: _Rows, group: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(order, row, start, end): each row's partners that the size and position bounds allow, as stretches of the rows in
+    order of (group, size, position). A row has one stretch a size at most, so the work grows with rows and not with their square."""
+    key = (group << 24) | (r.n << 12) | r.pos
+    order = np.argsort(key, kind="stable")
+    key = key[order]
+    rows, starts, ends = [], [], []
+    alive, size, top = np.arange(len(r)), -((-NUM * r.n) // DEN), DEN * r.n // NUM
+    while len(alive):
+        n2, n1 = r.n[alive], size[alive]
+        need = needed_overlap(n1, n2)
+        base = (group[alive] << 24) | (n1 << 12)
+        a, b = np.searchsorted(key, base), np.searchsorted(key, base + (n1 - need), "right")
+        fits = (r.pos[alive] <= n2 - need) & (b > a)
+        rows.append(alive[fits])
+        starts.append(a[fits])
+        ends.append(b[fits])
+        size[alive] += 1
+        alive = alive[size[alive] <= top[alive]]
+    rows = np.concatenate(rows) if rows else np.zeros(0, int)
+    by_row = np.argsort(rows, kind="stable")
+    return order, rows[by_row], *(np.concatenate(c)[by_row] if c else np.zeros(0, int) for c in (starts, ends))
+
+
+def _ranged_groups(r: _Rows, group: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Earlier partners of the rows of larger groups, at least the first OFFERS + 1 that pass where there are more, and
+    (last) which rows are possible partners of a row that has more than OFFERS."""
+    order, row, start, end = _size_ranges(r, group)
+    first = np.searchsorted(row, np.arange(len(r) + 1))
+    done = np.concatenate([[0], np.cumsum(end - start)])
+    before = done[:-1] - done[first[row]]  # partners in the row's stretches before this one
+    size = done[first[1:]] - done[first[:-1]]
+    found, left, right = np.zeros(len(r), int), [], []
+    alive, low, step = np.flatnonzero(size), 0, 64
+    while len(alive):
+        block = max(1, 500_000 // step)
+        for x in range(0, len(alive), block):
+            own = alive[x : x + block]
+            at = _spans(first[own], first[own + 1])
+            a = start[at] + np.maximum(low - before[at], 0)
+            b = np.minimum(end[at], start[at] + low + step - before[at])
+            some = b > a
+            at, a, b = at[some], a[some], b[some]
+            j, i = np.repeat(row[at], b - a), order[_spans(a, b)]
+            ok = (r.id[i] < r.id[j]) | ((r.id[i] == r.id[j]) & (r.sub[i] < r.sub[j]))
+            i, j = i[ok], j[ok]
+            ok = bounds_hold(r.shape(i), r.shape(j))
+            left.append(i[ok])
+            right.append(j[ok])
+            np.add.at(found, j[ok], 1)
+        low, step = low + step, step * 4
+        alive = alive[(size[alive] > low) & (found[alive] <= OFFERS)]
+    edge = np.zeros(len(r) + 1, int)
+    many = found[row] > OFFERS
+    np.add.at(edge, start[many], 1)
+    np.add.at(edge, end[many], -1)
+    partner = np.zeros(len(r), bool)
+    partner[order] = np.cumsum(edge[:-1]) > 0
+    return np.concatenate(left) if left else np.zeros(0, int), np.concatenate(right) if right else np.zeros(0, int), partner
+
+
+def _spans(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The numbers of all ranges [a, b), one after another."""
+    n = b - a
+    return np.arange(n.sum()) + np.repeat(a - (np.cumsum(n) - n), n)
+
+
 PAIR_SCHEMA = "kind int, token long, id long, sub long, n int, pos int, bits long, bits2 long, id2 long, sub2 long"
 
 
@@ -205,11 +273,24 @@ def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
     edge = np.flatnonzero(np.diff(r.token)) + 1
     starts = np.concatenate([[0], edge, [len(r)]])
     sizes = np.diff(starts)
-    big = np.flatnonzero(sizes > MATRIX_FROM)
-    small = np.repeat((sizes > 1) & (sizes <= MATRIX_FROM), sizes)
+    group = np.repeat(np.arange(len(sizes)), sizes)
+    near = np.ones(len(r), bool)  # rows that a row with more than OFFERS partners must be held against
+    lefts, rights = [], []
+    ranged = np.zeros(len(sizes), bool)
+    if later_first:
+        # sizes that LONG stands for are unknown: such groups have no ranges
+        ranged = (sizes > RANGES_FROM) & (np.maximum.reduceat(r.n, starts[:-1]) < LONG)
+        at = np.flatnonzero(np.repeat(ranged, sizes))
+        if len(at):
+            x, y, near[at] = _ranged_groups(r.part(at), group[at])
+            lefts.append(at[x])
+            rights.append(at[y])
+    big = np.flatnonzero((sizes > MATRIX_FROM) & ~ranged)
+    small = np.repeat((sizes > 1) & (sizes <= MATRIX_FROM) & ~ranged, sizes)
     at = np.flatnonzero(small)
     x, y = _small_groups(r.part(at), later_first)
-    lefts, rights = [at[x]], [at[y]]
+    lefts.append(at[x])
+    rights.append(at[y])
     for g in big.tolist():
         x, y = _large_group(r, int(starts[g]), int(starts[g + 1]), later_first)
         lefts.append(x)
@@ -221,8 +302,8 @@ def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
     left, right = left[order], right[order]
     new = np.concatenate([[True], right[1:] != right[:-1]])
     rank = np.arange(len(right)) - np.maximum.accumulate(np.where(new, np.arange(len(right)), 0))
-    group = np.repeat(np.arange(len(sizes)), sizes)
-    over = np.unique(group[right[rank >= OFFERS]])
+    more = right[rank >= OFFERS]
+    over = np.unique(group[more])
     keep = rank < OFFERS
     left, right = left[keep], right[keep]
     other = (r.id[left] != r.id[right]) | (r.sub[left] != r.sub[right])
@@ -234,9 +315,11 @@ def _emit(r: _Rows, later_first: bool) -> Iterator[pa.RecordBatch]:
         first = np.ones(len(left), bool)
         first[1:] = (r.id[left][1:] != r.id[left][:-1]) | (r.sub[left][1:] != r.sub[left][:-1]) | (r.id[right][1:] != r.id[right][:-1]) | (r.sub[right][1:] != r.sub[right][:-1])
         left, right = left[first], right[first]
-    rows = np.flatnonzero(np.isin(group, over)) if len(over) else np.zeros(0, int)
+    unsettled = np.full(len(r), not later_first)
+    unsettled[more] = True
+    rows = np.flatnonzero(np.isin(group, over) & (unsettled | near)) if len(over) else np.zeros(0, int)
     both = np.concatenate([left, rows])
-    kind = np.repeat(np.array([0, 1], np.int32), [len(left), len(rows)])
+    kind = np.concatenate([np.zeros(len(left), np.int32), np.where(unsettled[rows], 1, 2).astype(np.int32)])
     id2 = np.concatenate([r.id[right], np.zeros(len(rows), np.int64)])
     sub2 = np.concatenate([r.sub[right], np.zeros(len(rows), np.int64)])
     for a in range(0, len(both), 20_000):
@@ -254,7 +337,8 @@ def candidate_kernel(later_first: bool):
     """For mapInArrow over rows sorted by token: pairs (kind 0) and rows of groups left open (kind 1).
 
     later_first: id2 is the later unit of a pair, and every unit is offered
-    earlier units only; otherwise links have no direction.
+    earlier units only; the rows left open are those with more partners than offered, and
+    kind 2 are the other rows that may be their partners. Otherwise links have no direction.
     """
 
     @trimmed
