@@ -58,3 +58,13 @@ def test_best_vs_width_makes_no_list(spark, monkeypatch):
     monkeypatch.setattr(diffs, "pair_differences", refuse)
     monkeypatch.setattr(best, "pair_differences", refuse)
     against_sql(spark, "best_vs_width")
+
+
+def test_all_pairs_by_blocks(spark, monkeypatch):
+    monkeypatch.setattr(ranges, "BLOCK", 20)
+    p = points(spark).drop("k")
+    for stmt in (Statement(0, None), Statement(None, 0), Statement(-200, 300, "closed"), Statement(-200, 300), Statement(None, None), Statement(3, 3)):
+        want = exact.support_cumulative(p, stmt)
+        assert same(exact.support_all_pairs(p, stmt), want)
+    monkeypatch.setattr("pyspark.sql.classic.dataframe.DataFrame.crossJoin", lambda a, b, f=type(p).crossJoin: f(a, b) if "b_points" in a.columns else refuse())
+    against_sql(spark, "join_nested_loop")
