@@ -68,3 +68,12 @@ def test_all_pairs_by_blocks(spark, monkeypatch):
         assert same(exact.support_all_pairs(p, stmt), want)
     monkeypatch.setattr("pyspark.sql.classic.dataframe.DataFrame.crossJoin", lambda a, b, f=type(p).crossJoin: f(a, b) if "b_points" in a.columns else refuse())
     against_sql(spark, "join_nested_loop")
+
+
+def test_list_of_differences_by_slices(spark, monkeypatch):
+    p = points(spark)
+    want = diffs.pair_differences(p, ["k"])
+    assert same(diffs.difference_list(p, ["k"]), want)
+    assert same(ranges.in_slices(ranges.targets(p, ["k"]), ["k"], lambda d, low, high: d.inside(low, high), "diff long, cnt long", ["diff", "cnt"], most=50), want)
+    monkeypatch.setattr(diffs, "pair_differences", refuse)
+    against_sql(spark, "pair_diffs")
