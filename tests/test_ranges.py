@@ -77,3 +77,9 @@ def test_list_of_differences_by_slices(spark, monkeypatch):
     assert same(ranges.in_slices(ranges.targets(p, ["k"]), ["k"], lambda d, low, high: d.inside(low, high), "diff long, cnt long", ["diff", "cnt"], most=50), want)
     monkeypatch.setattr(diffs, "pair_differences", refuse)
     against_sql(spark, "pair_diffs")
+
+
+def test_best_range_by_nation_makes_no_list(spark, monkeypatch):
+    monkeypatch.setattr(diffs, "pair_differences", refuse)
+    monkeypatch.setattr(best, "pair_differences", refuse)
+    against_sql(spark, "best_range_by_nation")
