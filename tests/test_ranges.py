@@ -83,3 +83,12 @@ def test_best_range_by_nation_makes_no_list(spark, monkeypatch):
     monkeypatch.setattr(diffs, "pair_differences", refuse)
     monkeypatch.setattr(best, "pair_differences", refuse)
     against_sql(spark, "best_range_by_nation")
+
+
+def test_mean_of_ratios_counts_in_windows(spark, monkeypatch):
+    p, lag = points(spark), Lag(5, 40)
+    pairs = constrained.lag_pairs(p, lag, ["k"]).groupBy("k", "id").agg(F.count_if(F.col("e_y") > F.col("y")).alias("h"), F.count("*").alias("n"))
+    want = pairs.groupBy("k").agg(F.count("*").alias("begins"), F.round(F.avg(F.col("h") / F.col("n")), 6).alias("mean_ratio"))
+    assert same(constrained.mean_of_ratios(p, Statement(0, None), lag, ["k"]), want)
+    monkeypatch.setattr(constrained, "lag_pairs", refuse)
+    against_sql(spark, "mean_of_ratios", "/root/testdata/sf0.01")
