@@ -92,3 +92,8 @@ def test_mean_of_ratios_counts_in_windows(spark, monkeypatch):
     assert same(constrained.mean_of_ratios(p, Statement(0, None), lag, ["k"]), want)
     monkeypatch.setattr(constrained, "lag_pairs", refuse)
     against_sql(spark, "mean_of_ratios", "/root/testdata/sf0.01")
+
+
+def test_sup_allpairs_makes_no_rows_of_pairs(spark, monkeypatch):
+    monkeypatch.setattr("pyspark.sql.classic.dataframe.DataFrame.crossJoin", lambda a, b, f=type(spark.range(1)).crossJoin: f(a, b) if "b_points" in a.columns else refuse())
+    against_sql(spark, "sup_allpairs")
