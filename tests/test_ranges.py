@@ -97,3 +97,8 @@ def test_mean_of_ratios_counts_in_windows(spark, monkeypatch):
 def test_sup_allpairs_makes_no_rows_of_pairs(spark, monkeypatch):
     monkeypatch.setattr("pyspark.sql.classic.dataframe.DataFrame.crossJoin", lambda a, b, f=type(spark.range(1)).crossJoin: f(a, b) if "b_points" in a.columns else refuse())
     against_sql(spark, "sup_allpairs")
+
+
+def test_sup_lag_makes_no_pairs_of_large_windows(spark, monkeypatch):
+    monkeypatch.setattr(constrained, "lag_pairs", refuse)
+    against_sql(spark, "sup_lag", "/root/testdata/sf0.01")
