@@ -102,3 +102,11 @@ def test_sup_allpairs_makes_no_rows_of_pairs(spark, monkeypatch):
 def test_sup_lag_makes_no_pairs_of_large_windows(spark, monkeypatch):
     monkeypatch.setattr(constrained, "lag_pairs", refuse)
     against_sql(spark, "sup_lag", "/root/testdata/sf0.01")
+
+
+def test_sorted_pairs_of_points_by_slices(spark, monkeypatch):
+    p = points(spark)
+    for stmt in (Statement(0, None), Statement(None, 0), Statement(-200, 300, "closed")):
+        assert same(exact.support_sorted_pairs(p, stmt, ["k"]), exact.support_all_pairs(p, stmt, ["k"]))
+    monkeypatch.setattr(best, "pair_differences", refuse)
+    against_sql(spark, "sup_sorted_pairs_points")
