@@ -110,3 +110,13 @@ def test_sorted_pairs_of_points_by_slices(spark, monkeypatch):
         assert same(exact.support_sorted_pairs(p, stmt, ["k"]), exact.support_all_pairs(p, stmt, ["k"]))
     monkeypatch.setattr(best, "pair_differences", refuse)
     against_sql(spark, "sup_sorted_pairs_points")
+
+
+def test_scan_filter_makes_no_rows_of_pairs(spark, monkeypatch):
+    p = points(spark).drop("k")
+    for stmt in (Statement(0, None), Statement(-200, 300, "closed"), Statement(3, 3)):
+        assert same(exact.support_cumulative(p, stmt, strategy="scan_filter"), exact.support_cumulative(p, stmt))
+    monkeypatch.setattr(ranges, "block_counts", lambda *a, f=ranges.block_counts: f(*a).withColumn("hits", F.col("hits") + 0))
+    against_sql(spark, "sup_scan_filter")
+    plan = registry.QUERIES["sup_scan_filter"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert "FlatMapGroupsInArrow" in plan
