@@ -120,3 +120,9 @@ def test_scan_filter_makes_no_rows_of_pairs(spark, monkeypatch):
     against_sql(spark, "sup_scan_filter")
     plan = registry.QUERIES["sup_scan_filter"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
     assert "FlatMapGroupsInArrow" in plan
+
+
+def test_tightest_vs_s_makes_no_list(spark, monkeypatch):
+    monkeypatch.setattr(diffs, "pair_differences", refuse)
+    monkeypatch.setattr(best, "pair_differences", refuse)
+    against_sql(spark, "tightest_vs_s")
