@@ -132,3 +132,9 @@ def test_tightest_by_nation_makes_no_list(spark, monkeypatch):
     monkeypatch.setattr(diffs, "pair_differences", refuse)
     monkeypatch.setattr(best, "pair_differences", refuse)
     against_sql(spark, "tightest_by_nation")
+
+
+def test_tightest_makes_no_list(spark, monkeypatch):
+    monkeypatch.setattr(diffs, "pair_differences", refuse)
+    monkeypatch.setattr(best, "pair_differences", refuse)
+    against_sql(spark, "tightest")
