@@ -138,3 +138,9 @@ def test_tightest_makes_no_list(spark, monkeypatch):
     monkeypatch.setattr(diffs, "pair_differences", refuse)
     monkeypatch.setattr(best, "pair_differences", refuse)
     against_sql(spark, "tightest")
+
+
+def test_tightest_offset_makes_no_list(spark, monkeypatch):
+    monkeypatch.setattr(diffs, "pair_differences", refuse)
+    monkeypatch.setattr(best, "pair_differences", refuse)
+    against_sql(spark, "tightest_offset")
