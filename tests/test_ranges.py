@@ -144,3 +144,11 @@ def test_tightest_offset_makes_no_list(spark, monkeypatch):
     monkeypatch.setattr(diffs, "pair_differences", refuse)
     monkeypatch.setattr(best, "pair_differences", refuse)
     against_sql(spark, "tightest_offset")
+
+
+def test_scan_datasource_reads_a_given_table(spark):
+    against_sql(spark, "scan_datasource")
+    against_sql(spark, "scan_datasource", "/root/testdata/sf0.01")
+    sf = "/root/testdata/sf0.001"
+    parts = registry.QUERIES["scan_datasource"](spark, f"file:{sf}")
+    assert parts.collect() == registry.QUERIES["scan_datasource"](spark, sf).collect()
