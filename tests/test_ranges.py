@@ -1,5 +1,7 @@
 """Ranges, lists and counts of pairs made from a key's points, without rows of pairs."""
 
+import re
+
 import duckdb
 import numpy as np
 import pytest
@@ -99,6 +101,37 @@ def test_sup_allpairs_makes_no_rows_of_pairs(spark, monkeypatch):
     against_sql(spark, "sup_allpairs")
 
 
+def test_pairs_that_hold_in_any_type(monkeypatch):
+    monkeypatch.setattr(ranges, "TILE", 40)
+    monkeypatch.setattr(ranges, "TILE_ENDS", 16)
+    rng = np.random.default_rng(3)
+    far = 2**62
+    for spread, shift in ((5, 0), (16_382, -9), (40_000, far), (2**31, 0), (2**40, -far), (1, -(2**63) + 1)):
+        b, e = (rng.integers(-spread, spread, n) + shift for n in (37, 53))
+        b[:2], (wb, we) = rng.integers(-far, far, 2), (rng.integers(1, 99, len(x)) for x in (b, e))
+        for tests in ([], [(np.greater, 0)], [(np.less_equal, 3)], [(np.greater_equal, -spread // 2), (np.less, spread)], [(np.greater, 0.5)]):
+            ok = np.ones((len(b), len(e)), bool)
+            for test, bound in tests:
+                ok &= test(e[None, :], b[:, None] + bound)
+            assert ranges.pairs_that_hold(b, e, tests) == ok.sum()
+            assert ranges.pairs_that_hold(b, e, tests, (wb, we)) == (ok * wb[:, None] * we[None, :]).sum()
+
+
+def test_all_pairs_takes_copies_together_and_deals_blocks_out(spark, monkeypatch):
+    monkeypatch.setattr(ranges, "BLOCK", 20)
+    p = points(spark).drop("k")
+    copies = p.crossJoin(spark.range(5).select(F.col("id").alias("copy"))).withColumn("id", F.col("id") * 5 + F.col("copy")).drop("copy")
+    held = []
+    monkeypatch.setattr(ranges, "block_counts", lambda rows, stmt, f=ranges.block_counts: (held.append(rows.count()), f(rows, stmt))[1])
+    for stmt, splits in ((Statement(0, None), 64), (Statement(-200, 300, "closed"), 0), (Statement(3, 3), 0)):
+        monkeypatch.setattr(ranges, "SPLITS", splits)
+        got = exact.support_all_pairs(copies, stmt)
+        assert same(got, exact.support_cumulative(copies, stmt))
+        assert held[-1] == p.where("y is not null").select("side", "y").distinct().count()
+    parts = re.search(r"hashpartitioning\(b_block#\w+, e_block#\w+, (\d+)\)", got._jdf.queryExecution().executedPlan().toString())
+    assert int(parts[1]) > int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
 def test_sup_lag_makes_no_pairs_of_large_windows(spark, monkeypatch):
     monkeypatch.setattr(constrained, "lag_pairs", refuse)
     against_sql(spark, "sup_lag", "/root/testdata/sf0.01")
